@@ -14,6 +14,7 @@ from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 
 U64 = np.uint64
 _M1, _M2, _M3 = U64(0xBF58476D1CE4E5B9), U64(0x94D049BB133111EB), U64(0x9E3779B97F4A7C15)
@@ -52,7 +53,7 @@ def slices(batch: pa.RecordBatch, column: str, limit: int = 8 << 20) -> Iterator
     if not batch.num_rows:
         return
     arr = batch.column(column)
-    sizes = np.nan_to_num(pa.compute.binary_length(arr).to_numpy(zero_copy_only=False).astype(float))
+    sizes = np.nan_to_num(pc.binary_length(arr).to_numpy(zero_copy_only=False).astype(float))
     total = np.cumsum(sizes)
     at = 0
     while at < batch.num_rows:
@@ -65,7 +66,7 @@ def slices(batch: pa.RecordBatch, column: str, limit: int = 8 << 20) -> Iterator
 def raw(arr: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """Bytes and offsets (one more than rows) of a string column; null counts as empty."""
     if arr.null_count:
-        arr = pa.compute.fill_null(arr, "")
+        arr = pc.fill_null(arr, "")
     width = np.int64 if pa.types.is_large_string(arr.type) or pa.types.is_large_binary(arr.type) else np.int32
     _, offsets, data = arr.buffers()
     if len(arr) == 0:

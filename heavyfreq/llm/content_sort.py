@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bytetext import raw, slices
-from .shared import parts, written
+from .shared import parts, small_batches, written
 
 #: Leading bytes of a text that take part in the range splitters.
 LEAD = 48
@@ -114,6 +114,7 @@ def exact_copies(docs: DataFrame) -> DataFrame:
     Output: ``doc_id, keep_id, group_size, kept, text_sha256``.
     """
     spark = docs.sparkSession
+    small_batches(spark)
     light = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(-(2**63))).alias("doc_id"), F.col("text").cast("string").alias("text"))
     keyed = light.mapInArrow(_normalised, "doc_id long, lead binary, digest binary, body binary")
     order = ["lead", "digest", "body", "doc_id"]
