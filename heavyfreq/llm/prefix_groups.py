@@ -7,12 +7,8 @@ else.  Sets of one size with the same prefix form one group; groups are joined
 by prefix shingle under the length and position bounds, and members are
 verified on their whole sets.
 
-Large families of near copies would pair up quadratically.  They are first tied
-together by stars: each shingle's groups are compared with a few of them, each
-group's members with one of them.  After that only pairs that lie in different
-components are still of interest, and each such pair is looked at.  No link
-between different components can be lost: every pair of sets that share a
-prefix shingle is either in one component by verified links, or verified itself.
+How families of near copies are tied together without comparing all their pairs
+is told in ``candidate_links``.
 """
 
 from __future__ import annotations
@@ -24,13 +20,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .components import components
+from .candidate_links import linked_components
 from .shared import parts, small_batches, written
 from .shingle_frequency import ordered_sets
 
 WIDTH, NUM, DEN = 5, 80, 100
-#: Groups of each shingle that all its other groups are compared with at first.
-STARS = 4
 _NO_ID = -(2**63)
 
 
@@ -83,52 +77,11 @@ def similar_components(docs: DataFrame, width: int = WIDTH, num: int = NUM, den:
     )
     # groups of one size and prefix; gid is the member that stands for it
     named = sets.select("rep", "n", "alone", "prefix", F.xxhash64("n", "prefix").alias("h"))
-    heads = named.groupBy("h", "n", "prefix").agg(F.min("rep").alias("gid"), F.first("alone").alias("alone"))
+    heads = written(named.groupBy("h", "n", "prefix").agg(F.min("rep").alias("gid"), F.first("alone").alias("alone")), "heads")
     members = written(named.join(heads.select("h", "n", "prefix", "gid"), ["h", "n", "prefix"]).select("rep", "gid"), "members")
     entries = written(heads.select("gid", "n", F.posexplode("prefix").alias("pos", "token"), "alone").select("gid", "n", "token", (F.col("alone") + F.col("pos")).alias("at")), "entries")
 
-    # stars: a few groups a shingle, one member a group
-    picks = F.array_distinct(F.array(*[F.min_by("gid", F.xxhash64("gid", F.lit(j))) for j in range(STARS)]))
-    centre = entries.groupBy("token").agg(picks.alias("b"), F.count("*").alias("m")).filter("m > 1").select("token", F.explode("b").alias("b"))
-    stars = entries.join(centre, "token").filter("gid <> b").select(F.greatest("gid", "b").alias("a"), F.least("gid", "b").alias("b"))
-    stars = stars.union(members.filter("rep <> gid").select(F.col("rep").alias("a"), F.col("gid").alias("b"))).distinct()
-    found = written(_verified(stars, sets, num, den), "star-links")
-    tied = written(components(found), "tied")
-
-    # what is left: pairs in different components
-    at = written(members.join(tied, members["rep"] == tied["node"], "left").select("rep", "gid", F.coalesce("component", "rep").alias("comp")), "placed")
-    cells = at.groupBy("gid", "comp").agg(F.count("*").alias("size"))
-    spread = written(entries.join(cells.select("gid", "comp"), "gid"), "spread")
-    main = spread.groupBy("token", "comp").count().groupBy("token").agg(F.max_by("comp", "count").alias("main"), F.count("*").alias("comps")).filter("comps > 1")
-    mixed = spread.join(main.select("token", "main"), "token")
-    # every pair of components at a shingle has a side outside its largest component: that side looks for partners.
-    # Where its shingles list a component's groups more often than there are, all of that component's groups are
-    # taken once; else the lists are followed.
-    lone = mixed.filter("comp <> main")
-    lists = mixed.groupBy("token", "comp").agg(F.count("*").alias("m"))
-    sought = lone.alias("x").join(lists.alias("c"), F.expr("x.token = c.token and x.comp <> c.comp and (c.comp = x.main or x.comp < c.comp)"))
-    sought = written(sought.selectExpr("x.gid", "x.comp", "x.n", "x.at", "x.token", "c.comp as other", "c.m"), "sought")
-    sizes = cells.groupBy("comp").agg(F.count("*").alias("groups")).withColumnRenamed("comp", "other")
-    cost = sought.groupBy("gid", "comp", "n", "other").agg(F.sum("m").alias("listed")).join(sizes, "other")
-    groups = cells.join(heads.select("gid", F.col("n").alias("size_of")), "gid").select(F.col("gid").alias("gb"), F.col("comp").alias("other"), "size_of")
-    near = F.expr(f"{den} * least(n, size_of) >= {num} * greatest(n, size_of)")
-    dense = cost.filter("listed > groups").join(groups, "other").filter(near).selectExpr("gid as ga", "comp as ca", "gb", "other as cb")
-    thin = sought.join(cost.filter("listed <= groups").select("gid", "comp", "other"), ["gid", "comp", "other"]).alias("x")
-    followed = thin.join(mixed.alias("y"), F.expr(f"x.token = y.token and x.other = y.comp and {_bounds(num, den)}"))
-    crossed = dense.union(followed.selectExpr("x.gid", "x.comp", "y.gid", "y.comp"))
-    inner = cells.alias("x").join(cells.alias("y"), F.expr("x.gid = y.gid and x.comp < y.comp")).selectExpr("x.gid as ga", "x.comp as ca", "y.gid as gb", "y.comp as cb")
-    flat = F.expr("(ga, ca) < (gb, cb)")
-    order = [F.when(flat, F.col(p)).otherwise(F.col(q)).alias(p) for p, q in (("ga", "gb"), ("ca", "cb"), ("gb", "ga"), ("cb", "ca"))]
-    cell_pairs = crossed.union(inner).select(*order).distinct()
-    pairs = (
-        cell_pairs.join(at.select(F.col("rep").alias("a"), F.col("gid").alias("ga"), F.col("comp").alias("ca")), ["ga", "ca"])
-        .join(at.select(F.col("rep").alias("b"), F.col("gid").alias("gb"), F.col("comp").alias("cb")), ["gb", "cb"])
-        .select("a", "b")
-        .filter("a <> b")
-        .distinct()
-    )
-    late = written(_verified(pairs, sets, num, den), "cross-links")
-    final = components(found.union(late))
+    final = linked_components(entries, heads.select("gid", F.col("prefix").alias("tokens")), members, lambda pairs: _verified(pairs, sets, num, den), _bounds(num, den))
 
     classes = rows.filter("n > 0").groupBy("sig").agg(F.min("doc_id").alias("rep"))
     classes = classes.join(final, classes["rep"] == final["node"], "left").select("sig", F.coalesce("component", "rep").alias("comp"))

@@ -10,8 +10,12 @@ from .backoff_lm import lm_report
 from .content_sort import exact_copies
 from .decontamination import decontamination_report
 from .language_id import language_report
+from .license_scan import license_report
+from .line_dedup import line_report
+from .preference_format import preference_report
 from .prefix_groups import similar_components
 from .shared import table
+from .toxicity import toxicity_report
 from .word_bpe import encoding_digests
 
 def vocabulary(name: str = "word_bpe_49k.json") -> str:
@@ -24,6 +28,18 @@ def vocabulary(name: str = "word_bpe_49k.json") -> str:
 A_TO_Z = "'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'"
 
 
+def op1_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return license_report(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
+def op2_preference_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return preference_report(table(spark, sf_dir, "conversations", "conv_id", "turn", "role", "text"))
+
+
+def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_report(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op4_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_copies(table(spark, sf_dir, "documents", "doc_id", "text"))
 
@@ -48,16 +64,49 @@ def op9_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return similar_components(table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity_report(table(spark, sf_dir, "documents", "doc_id", "text"), table(spark, sf_dir, "labels", "doc_id", "toxic"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_license_scan": op1_license_scan,
+    "op2_preference_format": op2_preference_format,
+    "op3_line_dedup": op3_line_dedup,
     "op4_exact_dedup": op4_exact_dedup,
     "op5_lm_scoring": op5_lm_scoring,
     "op6_language_id": op6_language_id,
     "op7_bpe": op7_bpe,
     "op8_decontamination": op8_decontamination,
     "op9_jaccard_join": op9_jaccard_join,
+    "op10_toxicity": op10_toxicity,
 }
 
 ORACLE_SQL: dict[str, str] = {
+    "op2_preference_format": """
+        WITH t AS (SELECT conv_id, row_number() OVER (PARTITION BY conv_id ORDER BY turn, coalesce(role, ''), coalesce(text, '')) AS k, coalesce(role, '') AS role, coalesce(text, '') AS text
+                   FROM conversations WHERE conv_id IS NOT NULL),
+        convs AS (SELECT DISTINCT conv_id FROM t),
+        replies AS (SELECT conv_id, count(*) AS m, min(k) AS first_k, max(k) AS last_k FROM t WHERE role = 'assistant' GROUP BY 1),
+        side AS (
+            SELECT 'neighbour' AS kind, CAST(floor(conv_id / 2.0) AS BIGINT) AS pair_id, CASE WHEN conv_id % 2 = 0 THEN 'c' ELSE 'r' END AS s, k, role, text FROM t
+            WHERE conv_id % 2 = 0 AND conv_id + 1 IN (SELECT conv_id FROM convs) OR conv_id % 2 <> 0 AND conv_id - 1 IN (SELECT conv_id FROM convs)
+            UNION ALL SELECT 'stale', conv_id, 'c', k, role, text FROM t JOIN replies USING (conv_id) WHERE m >= 2
+            UNION ALL SELECT 'stale', t.conv_id, 'r', t.k, t.role, CASE WHEN t.k = last_k THEN f.text ELSE t.text END
+                      FROM t JOIN replies USING (conv_id) JOIN t AS f ON f.conv_id = t.conv_id AND f.k = first_k WHERE m >= 2),
+        pairs AS (SELECT DISTINCT kind, pair_id FROM side),
+        met AS (SELECT kind, pair_id, k, count(*) = 2 AND count(DISTINCT role) = 1 AND count(DISTINCT text) = 1 AS same FROM side GROUP BY 1, 2, 3),
+        common AS (SELECT kind, pair_id, coalesce(min(k) FILTER (NOT same) - 1, max(k)) AS n_common FROM met GROUP BY 1, 2),
+        shown AS (SELECT side.*, n_common, '<|' || role || '|>' || chr(10) AS head, '<|' || role || '|>' || chr(10) || text || chr(10) AS whole FROM side JOIN common USING (kind, pair_id)),
+        placed AS (SELECT *, coalesce(sum(length(whole)) OVER (PARTITION BY kind, pair_id, s, k <= n_common ORDER BY k ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) + length(head) AS spot FROM shown),
+        text AS (SELECT kind, pair_id, max(n_common) AS n_common,
+            coalesce(string_agg(whole, '' ORDER BY k) FILTER (s = 'c' AND k <= n_common), '') AS prompt,
+            coalesce(string_agg(whole, '' ORDER BY k) FILTER (s = 'c' AND k > n_common), '') AS chosen,
+            coalesce(string_agg(spot || ':' || (spot + length(text)), ',' ORDER BY k) FILTER (s = 'c' AND k > n_common AND role = 'assistant'), '') AS chosen_mask,
+            coalesce(string_agg(whole, '' ORDER BY k) FILTER (s = 'r' AND k > n_common), '') AS rejected,
+            coalesce(string_agg(spot || ':' || (spot + length(text)), ',' ORDER BY k) FILTER (s = 'r' AND k > n_common AND role = 'assistant'), '') AS rejected_mask
+            FROM placed GROUP BY 1, 2)
+        SELECT * FROM text
+    """,
     "op8_decontamination": f"""
         WITH d AS (SELECT doc_id, coalesce(regexp_extract_all(translate(coalesce(text, ''), {A_TO_Z}), '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+'), []) AS w FROM documents),
         i AS (SELECT item_id, regexp_extract_all(translate(coalesce(text, ''), {A_TO_Z}), '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+') AS w FROM benchmark),

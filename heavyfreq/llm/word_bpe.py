@@ -1,11 +1,12 @@
 """Subword encoding through a table of distinct words.
 
-White space ends every subword of the vocabulary used here, so a text's ids are
-the ids of its white-space words one after another.  Spark gathers the distinct
-words of all texts, the tokenizer encodes each of them once, and texts get
-their ids by looking their words up by position.  The most frequent words, up
-to a fixed number, are sent to every task; words beyond it are encoded in the
-tasks that meet them, once a task.  Decoding looks every id up in the table of
+No subword of the vocabulary used here goes on after white space, nor from an
+ASCII letter to an ASCII digit or mark, so a text's ids are the ids of such
+pieces one after another.  Spark counts the distinct pieces ("words") of all
+texts, the tokenizer encodes the most frequent of them once, up to a fixed
+number that is sent to every task, and texts get their ids by looking their
+words up by position.  The words beyond that number, few of which occur twice,
+are encoded by the tasks that meet them, once a task.  Decoding looks every id up in the table of
 pieces, which is as large as the vocabulary.
 """
 
@@ -19,16 +20,44 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .bytetext import U64, HashIndex, byte_class, raw, runs, slices, split
+from .bytetext import LOWER, U64, HashIndex, Words, byte_class, hash_ranges, raw, runs, slices, split
 from .packing import pack, unpack
 from .shared import small_batches, written
 
 #: Space, tab, line feed and carriage return are white space to every tokenizer; other characters stay inside words.
 BLANK_FREE = byte_class([(0x20, 0x20), (0x09, 0x0A), (0x0D, 0x0D)])
-#: Words sent to all tasks: about 30 MB at most.
-TABLE_WORDS = 1 << 20
+#: Words sent to all tasks: about 8 MB at most.
+TABLE_WORDS = 1 << 18
 #: Distinct words that a task gathers before it hands them on.
-TASK_WORDS = 400_000
+TASK_WORDS = 150_000
+_LETTER = np.zeros(256, dtype=bool)
+_LETTER[65:91] = _LETTER[97:123] = True
+
+
+def pieces_of(body: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, Words]:
+    """The texts' bytes, lower-cased where that cannot matter, and their words.
+
+    A letter before a non-ASCII character keeps its case: composition with an
+    accent comes before lower-casing in the tokenizer. Texts with "<|" are cut
+    at white space only and keep their case, as special tokens do.
+    """
+    n = len(body)
+    if not n:
+        return body, split(body, offsets, BLANK_FREE)
+    after = np.append(body[1:], np.uint8(0))
+    letter = _LETTER[body]
+    special = np.flatnonzero((body == 60) & (after == 124))
+    plain = np.ones(n, dtype=bool)
+    for i in np.unique(np.searchsorted(offsets, special, side="right") - 1).tolist():
+        plain[offsets[i] : offsets[i + 1]] = False
+    low = np.where(letter & plain & (after < 128), LOWER[body], body)
+    w = split(low, offsets, BLANK_FREE, hashed=False)
+    cut = np.flatnonzero(letter[:-1] & plain[:-1] & (after[:-1] > 32) & (after[:-1] < 127) & ~letter[1:]) + 1
+    start = np.union1d(w.start, np.setdiff1d(cut, offsets))
+    stop = np.sort(np.concatenate((w.stop, np.setdiff1d(start, w.start))))
+    first = np.searchsorted(start, offsets)
+    text = np.repeat(np.arange(len(offsets) - 1), np.diff(first))
+    return low, Words(start, stop, text, hash_ranges(low, start, stop), first)
 
 
 def _tokenizer(text: str):
@@ -47,7 +76,7 @@ def _flush(hashes: list, words: list, counts: dict) -> pa.RecordBatch:
 
 
 def distinct_words(docs: DataFrame) -> DataFrame:
-    """``hash, word, other, n`` for every distinct word of column ``text``, by 64-bit hash; word and other differ where tasks met two words of one hash."""
+    """``hash, word, n`` for every distinct word of column ``text``."""
 
     def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counts: dict[int, int] = {}
@@ -56,7 +85,7 @@ def distinct_words(docs: DataFrame) -> DataFrame:
         for big in batches:
             for b in slices(big, "text"):
                 body, offsets = raw(b.column("text"))
-                w = split(body, offsets, BLANK_FREE)
+                body, w = pieces_of(body, offsets)
                 order = np.argsort(w.hash, kind="stable")
                 at = runs(w.hash[order])
                 first = order[at[:-1]]
@@ -75,7 +104,7 @@ def distinct_words(docs: DataFrame) -> DataFrame:
             yield _flush(hashes, words, counts)
 
     found = docs.select("text").mapInArrow(gather, "hash long, word binary, n long")
-    return found.groupBy("hash").agg(F.min("word").alias("word"), F.max("word").alias("other"), F.sum("n").alias("n"))
+    return found.groupBy("hash", "word").agg(F.sum("n").alias("n"))
 
 
 def _encoder(tokenizer):
@@ -89,22 +118,30 @@ def _encoder(tokenizer):
     return run
 
 
-def word_table(docs: DataFrame, tokenizer) -> DataFrame:
-    """``hash, n, ids`` (little-endian 32-bit): each distinct word of ``docs`` encoded once, in the shared folder.
-    Words that share a hash with another are left out; tasks encode them as they meet them."""
-    words = distinct_words(docs).filter("word = other").select("hash", "word", "n")
-    return written(words.mapInArrow(_encoder(tokenizer), "hash long, n long, ids binary"), "word-table")
+def word_table(docs: DataFrame, tokenizer, most: int = TABLE_WORDS) -> DataFrame:
+    """``hash, n, ids`` (little-endian 32-bit): the ``most`` most frequent words of ``docs``, each encoded once."""
+    counted = written(distinct_words(docs), "word-counts")
+    if counted.limit(most + 1).count() > most:
+        # the least count that at most so many words reach
+        sizes = sorted((r[0], r[1]) for r in counted.groupBy(F.least("n", F.lit(1 << 16)).alias("n")).count().collect())
+        over, least = 0, 1 << 16
+        for n, m in reversed(sizes):
+            if over + m > most:
+                break
+            over, least = over + m, n
+        counted = counted.filter(F.col("n") >= least)
+    return counted.mapInArrow(_encoder(tokenizer), "hash long, n long, ids binary")
 
 
-def _top(table: DataFrame, most: int) -> bytes:
-    """The most frequent words' hashes (sorted), id counts and ids, packed."""
-    if table.limit(most + 1).count() > most:
-        table = table.orderBy(F.desc("n"), "hash").limit(most)
+def _packed(table: DataFrame) -> bytes:
+    """The table's hashes (sorted), id counts and ids. Words that share a hash are left out."""
     got = table.select("hash", "ids").toArrow().combine_chunks()
     hashes = got.column("hash").to_numpy().view(U64)
     flat, at = raw(got.column("ids").chunk(0)) if got.num_rows else (np.zeros(0, np.uint8), np.zeros(1, np.int64))
     ids = flat.tobytes()
     order = np.argsort(hashes)
+    at_run = runs(hashes[order])
+    order = order[at_run[:-1][np.diff(at_run) == 1]]
     cells = [ids[at[i] : at[i + 1]] for i in order.tolist()]
     return pack(hashes[order], np.array([len(c) // 4 for c in cells], dtype=np.int32), np.frombuffer(b"".join(cells), dtype="<u4"))
 
@@ -119,13 +156,13 @@ def _looker(tokenizer, packed, pieces_too: bool):
         for big in batches:
             for b in slices(big, "text"):
                 body, offsets = raw(b.column("text"))
-                w = split(body, offsets, BLANK_FREE)
+                body, w = pieces_of(body, offsets)
                 at = known.find(w.hash).astype(np.int64)
                 missing = np.flatnonzero(at < 0)
                 extra_first, extra_size, extra = [], [], []
                 if len(missing):
                     data, local, total = body.tobytes(), {}, len(flat)
-                    if len(late) > 200_000:
+                    if len(late) > 100_000:
                         late.clear()
                     for i in missing.tolist():
                         word = data[w.start[i] : w.stop[i]]
@@ -176,7 +213,7 @@ def encode_texts(docs: DataFrame, tokenizer_path: str, decode: bool = True, tabl
     with open(tokenizer_path, encoding="utf-8") as f:
         tokenizer = spark.sparkContext.broadcast(f.read())
     docs = docs.drop("n_tokens", "ids", "decoded").withColumn("text", F.col("text").cast("string"))
-    packed = spark.sparkContext.broadcast(_top(word_table(docs, tokenizer), table_words))
+    packed = spark.sparkContext.broadcast(_packed(word_table(docs, tokenizer, table_words)))
     kept = [f for f in docs.schema.fields if f.name != "text"]
     schema = docs.select(*[f"`{f.name}`" for f in kept], F.lit(0).cast("long").alias("n_tokens"), F.lit(b"").alias("ids"), *([F.lit("").alias("decoded")] if decode else [])).schema
     return docs.mapInArrow(_looker(tokenizer, packed, decode), schema)
