@@ -23,28 +23,31 @@ from .shared import written
 STARS = 4
 
 
-def linked_components(entries: DataFrame, tokens: DataFrame, members: DataFrame, verify: Callable[[DataFrame], DataFrame], match: str) -> DataFrame:
+def linked_components(entries: DataFrame, tokens: DataFrame, members: DataFrame, verify: Callable[[DataFrame], DataFrame], match: str, plausible: str) -> DataFrame:
     """``node, component`` of every member with a verified link.
 
     ``entries`` (``gid, token`` and what ``match`` needs) has a row for each
     token of each group, ``tokens`` (``gid, tokens``) an array of them in an
-    order that is the same for all groups, ``members`` (``rep, gid``) what
-    belongs to a group. ``verify`` keeps the true links of a table of pairs
-    (``a, b``). ``match`` is a SQL condition on entries x and y that holds, at
-    the first token they have in common, for any two groups with a link.
+    order that is the same for all groups, ``members`` (``rep, gid`` and what
+    ``plausible`` needs) what belongs to a group. ``verify`` keeps the true
+    links of a table of pairs (``a, b``). ``match`` is a SQL condition on
+    entries x and y that holds, at the first token they have in common, for any
+    two groups with a link, ``plausible`` one on members x and y that holds for
+    any two members with a link and is cheaper than ``verify``.
     """
     picks = F.array_distinct(F.array(*[F.min_by("gid", F.xxhash64("gid", F.lit(j))) for j in range(STARS)]))
     centre = entries.groupBy("token").agg(picks.alias("b"), F.count("*").alias("m")).filter("m > 1").select("token", F.explode("b").alias("b"))
-    stars = entries.join(centre, "token").filter("gid <> b").select("gid", "b").distinct()
+    stars = entries.join(centre, "token").filter("gid <> b").select(F.greatest("gid", "b").alias("ga"), F.least("gid", "b").alias("gb")).distinct()
     # a group's head is its smallest member
-    head = members.groupBy("gid").agg(F.min("rep").alias("head"))
-    stars = stars.join(head.select("gid", F.col("head").alias("ha")), "gid").join(head.select(F.col("gid").alias("b"), F.col("head").alias("hb")), "b")
-    stars = stars.select(F.greatest("ha", "hb").alias("a"), F.least("ha", "hb").alias("b"))
-    stars = stars.union(members.join(head, "gid").filter("rep <> head").select(F.col("rep").alias("a"), F.col("head").alias("b"))).distinct()
+    named = members.join(members.groupBy("gid").agg(F.min("rep").alias("head")), "gid")
+    x, y = named.filter("rep = head").alias("x"), named.filter("rep = head").alias("y")
+    stars = stars.join(x, F.expr("ga = x.gid")).join(y, F.expr(f"gb = y.gid and {plausible}")).selectExpr("x.rep as a", "y.rep as b")
+    own = named.filter("rep <> head").alias("x").join(y, F.expr(f"x.gid = y.gid and {plausible}")).selectExpr("x.rep as a", "y.rep as b")
+    stars = stars.union(own).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).filter("a <> b").distinct()
     found = written(verify(stars), "star-links")
     tied = written(components(found), "tied")
 
-    at = written(members.join(tied, members["rep"] == tied["node"], "left").select("rep", "gid", F.coalesce("component", "rep").alias("comp")), "placed")
+    at = written(members.join(tied, members["rep"] == tied["node"], "left").select(*[F.col(c) for c in members.columns], F.coalesce("component", "rep").alias("comp")), "placed")
     cells = at.groupBy("gid", "comp").agg(F.count("*").alias("size"))
     spread = written(entries.join(cells.select("gid", "comp"), "gid"), "spread")
     main = spread.groupBy("token", "comp").count().groupBy("token").agg(F.max_by("comp", "count").alias("main"), F.count("*").alias("comps")).filter("comps > 1")
@@ -54,16 +57,9 @@ def linked_components(entries: DataFrame, tokens: DataFrame, members: DataFrame,
     once = "(y.comp = y.main or (x.gid, x.comp) < (y.gid, y.comp)) and element_at(array_intersect(x.tokens, y.tokens), 1) = x.token"
     crossed = mixed.filter("comp <> main").alias("x").join(mixed.alias("y"), F.expr(f"x.token = y.token and x.comp <> y.comp and {match} and {once}"))
     crossed = crossed.selectExpr("x.gid as ga", "x.comp as ca", "y.gid as gb", "y.comp as cb")
-    inner = cells.alias("x").join(cells.alias("y"), F.expr("x.gid = y.gid and x.comp < y.comp")).selectExpr("x.gid as ga", "x.comp as ca", "y.gid as gb", "y.comp as cb")
-    flat = F.expr("(ga, ca) < (gb, cb)")
-    order = [F.when(flat, F.col(p)).otherwise(F.col(q)).alias(p) for p, q in (("ga", "gb"), ("ca", "cb"), ("gb", "ga"), ("cb", "ca"))]
-    cell_pairs = crossed.union(inner).select(*order)
-    pairs = (
-        cell_pairs.join(at.select(F.col("rep").alias("a"), F.col("gid").alias("ga"), F.col("comp").alias("ca")), ["ga", "ca"])
-        .join(at.select(F.col("rep").alias("b"), F.col("gid").alias("gb"), F.col("comp").alias("cb")), ["gb", "cb"])
-        .select("a", "b")
-        .filter("a <> b")
-        .distinct()
-    )
+    x, y = at.alias("x"), at.alias("y")
+    inner = x.join(y, F.expr(f"x.gid = y.gid and x.comp < y.comp and {plausible}")).selectExpr("x.rep as a", "y.rep as b")
+    sides = crossed.join(x, F.expr("ga = x.gid and ca = x.comp")).join(y, F.expr(f"gb = y.gid and cb = y.comp and {plausible}"))
+    pairs = sides.selectExpr("x.rep as a", "y.rep as b").union(inner).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).filter("a <> b").distinct()
     late = written(verify(pairs), "cross-links")
     return components(found.union(late))

@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 
 from .candidate_links import linked_components
 from .shared import parts, small_batches, written
-from .shingle_frequency import ordered_sets
+from .shingle_frequency import CELLS, ordered_sets
 
 WIDTH, NUM, DEN = 5, 80, 100
 _NO_ID = -(2**63)
@@ -57,6 +57,12 @@ def _bounds(num: int, den: int) -> str:
     )
 
 
+def _plausible(num: int, den: int) -> str:
+    """Bound on what two sets x and y share: shingles that others have too, less those whose bits the other set lacks."""
+    lacks = lambda p, q: " + ".join(f"bit_count({p}.bits[{i}] & ~{q}.bits[{i}])" for i in range(CELLS))
+    return f"least(x.n - x.alone - ({lacks('x', 'y')}), y.n - y.alone - ({lacks('y', 'x')})) * {num + den} >= {num} * (x.n + y.n)"
+
+
 def similar_components(docs: DataFrame, width: int = WIDTH, num: int = NUM, den: int = DEN) -> DataFrame:
     """Per row of ``docs`` (``doc_id`` long, ``text``; further columns are ignored): ``doc_id, n_shingles, component_id``.
 
@@ -72,16 +78,16 @@ def similar_components(docs: DataFrame, width: int = WIDTH, num: int = NUM, den:
     light = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(_NO_ID)).alias("doc_id"), F.col("text").cast("string").alias("text"))
     rows = written(ordered_sets(light, width, num, den, 2 * parts(spark)), "shingle-sets")
     sets = written(
-        rows.filter("prefix is not null").groupBy("sig").agg(F.min("doc_id").alias("rep"), *(F.first(c).alias(c) for c in ("n", "prefix", "alone", "body"))).drop("sig"),
+        rows.filter("prefix is not null").groupBy("sig").agg(F.min("doc_id").alias("rep"), *(F.first(c).alias(c) for c in ("n", "prefix", "alone", "bits", "body"))).drop("sig"),
         "sets",
     )
     # groups of one size and prefix; gid is the member that stands for it
-    named = sets.select("rep", "n", "alone", "prefix", F.xxhash64("n", "prefix").alias("h"))
+    named = sets.select("rep", "n", "alone", "prefix", "bits", F.xxhash64("n", "prefix").alias("h"))
     heads = written(named.groupBy("h", "n", "prefix").agg(F.min("rep").alias("gid"), F.first("alone").alias("alone")), "heads")
-    members = written(named.join(heads.select("h", "n", "prefix", "gid"), ["h", "n", "prefix"]).select("rep", "gid"), "members")
+    members = written(named.join(heads.select("h", "n", "prefix", "gid"), ["h", "n", "prefix"]).select("rep", "gid", "n", "alone", "bits"), "members")
     entries = written(heads.select("gid", "n", F.posexplode("prefix").alias("pos", "token"), "alone").select("gid", "n", "token", (F.col("alone") + F.col("pos")).alias("at")), "entries")
 
-    final = linked_components(entries, heads.select("gid", F.col("prefix").alias("tokens")), members, lambda pairs: _verified(pairs, sets, num, den), _bounds(num, den))
+    final = linked_components(entries, heads.select("gid", F.col("prefix").alias("tokens")), members, lambda pairs: _verified(pairs, sets, num, den), _bounds(num, den), _plausible(num, den))
 
     classes = rows.filter("n > 0").groupBy("sig").agg(F.min("doc_id").alias("rep"))
     classes = classes.join(final, classes["rep"] == final["node"], "left").select("sig", F.coalesce("component", "rep").alias("comp"))

@@ -26,6 +26,8 @@ from pyspark.sql import functions as F
 from .bytetext import LOWER, SPACED_WORD, U64, combine, mix, raw, runs, slices, split
 from .packing import deltas, pack, undeltas, unpack
 
+#: 64-bit cells of a set's bit map.
+CELLS = 16
 #: Texts of one chunk from which on a shingle travels as a number.
 MANY = 24
 _MESSAGE = "kind int, key long, chunk long, cell binary"
@@ -64,6 +66,13 @@ def _lists(ordered: np.ndarray, texts: np.ndarray) -> tuple[np.ndarray, np.ndarr
     return ordered[at[:-1]], np.diff(at)
 
 
+def _bit_map(tokens: np.ndarray) -> np.ndarray:
+    """A set's shingles as bits of ``CELLS`` 64-bit cells: bits of one set that another lacks stand for shingles that it lacks."""
+    out = np.zeros(CELLS * 64, dtype=np.uint8)
+    out[(tokens >> U64(20)).astype(np.int64) % (CELLS * 64)] = 1
+    return np.packbits(out, bitorder="little").view(np.int64)
+
+
 def _send(width: int, ranges: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part, seq = TaskContext.get().partitionId(), 0
@@ -159,7 +168,7 @@ def _order(num: int, den: int):
                 tok.append(np.full(len(texts), t[k]))
                 dfs.append(np.full(len(texts), d[k]))
                 who.append(texts)
-        prefixes, wholes, alone = {}, {}, {}
+        prefixes, wholes, alone, maps = {}, {}, {}, {}
         if tok:
             tok, dfs, who = np.concatenate(tok), np.concatenate(dfs), np.concatenate(who)
             order = np.lexsort((tok, dfs, who))
@@ -174,6 +183,7 @@ def _order(num: int, den: int):
                     prefixes[int(who[a])] = tok[a : a + useful].view(np.int64)
                     wholes[int(who[a])] = np.sort(tok[a:z]).tobytes()
                     alone[int(who[a])] = unshared
+                    maps[int(who[a])] = _bit_map(tok[a:z])
         s = stands.tolist()
         return pa.table(
             {
@@ -182,6 +192,7 @@ def _order(num: int, den: int):
                 "sig": pa.array([signs[20 * i : 20 * i + 20] for i in range(len(ids))], pa.binary()),
                 "prefix": pa.array([prefixes.get(k) for k in s], pa.list_(pa.int64())),
                 "alone": pa.array([alone.get(k) for k in s], pa.int32()),
+                "bits": pa.array([maps.get(k) for k in s], pa.list_(pa.int64())),
                 "body": pa.array([wholes.get(k) for k in s], pa.binary()),
             }
         )
@@ -192,12 +203,12 @@ def _order(num: int, den: int):
 def ordered_sets(docs: DataFrame, width: int, num: int, den: int, ranges: int) -> DataFrame:
     """Per row of ``docs`` (``doc_id`` long, ``text``): set size ``n`` and signature ``sig``; where the set may have
     a partner at a Jaccard similarity of num/den, also the shared shingles of its ``prefix`` from the rarest on, the
-    number of shingles before them that no other set has (``alone``), and all shared shingles (``body``, sorted).
+    number of shingles before them that no other set has (``alone``), all shared shingles (``body``, sorted) and a bit map of them.
 
     Of copies in one chunk only the row with the smallest id carries these. The input must be read from a file or
     table, so that a lost task meets the same chunks again.
     """
     asked = docs.mapInArrow(_send(width, ranges), _MESSAGE)
     answered = asked.groupBy("key").applyInArrow(_answer, "kind int, chunk long, cell binary")
-    schema = "doc_id long, n int, sig binary, prefix array<long>, alone int, body binary"
+    schema = "doc_id long, n int, sig binary, prefix array<long>, alone int, bits array<long>, body binary"
     return answered.groupBy(F.col("chunk")).applyInArrow(_order(num, den), schema)
