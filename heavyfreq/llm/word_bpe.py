@@ -51,10 +51,13 @@ def pieces_of(body: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, Words]
     for i in np.unique(np.searchsorted(offsets, special, side="right") - 1).tolist():
         plain[offsets[i] : offsets[i + 1]] = False
     low = np.where(letter & plain & (after < 128), LOWER[body], body)
-    w = split(low, offsets, BLANK_FREE, hashed=False)
-    cut = np.flatnonzero(letter[:-1] & plain[:-1] & (after[:-1] > 32) & (after[:-1] < 127) & ~letter[1:]) + 1
-    start = np.union1d(w.start, np.setdiff1d(cut, offsets))
-    stop = np.sort(np.concatenate((w.stop, np.setdiff1d(start, w.start))))
+    on = BLANK_FREE[low]
+    edge = offsets[(offsets > 0) & (offsets < n)]
+    goes_on = np.zeros(n, dtype=bool)  # the byte before belongs to the same word
+    goes_on[1:] = on[:-1] & on[1:] & ~(letter[:-1] & plain[:-1] & (low[1:] < 128) & ~letter[1:])
+    goes_on[edge] = False
+    start = np.flatnonzero(on & ~goes_on)
+    stop = np.flatnonzero(on & ~np.append(goes_on[1:], False)) + 1
     first = np.searchsorted(start, offsets)
     text = np.repeat(np.arange(len(offsets) - 1), np.diff(first))
     return low, Words(start, stop, text, hash_ranges(low, start, stop), first)
