@@ -21,6 +21,8 @@ THRESHOLD = 2
 LEAST_CHARS = 20
 #: Lines whose texts are fetched by sending their ids to all tasks (8 bytes each); more of them are fetched by a shuffle.
 SENT_IDS = 2_000_000
+#: Parts of a line that the check before the distance looks for.
+BLOCKS = 8
 _NO_ID = -(2**63)
 
 
@@ -82,6 +84,18 @@ def banded_distance(a: Column, b: Column, k: int) -> Column:
     return F.element_at(F.transform(F.array(start), run), 1)
 
 
+def plausible(k: int) -> str:
+    """Holds for any two lines x and y within ``k`` edits: lengths differ by k at most, and of eight blocks of x all but
+    k stand in y, moved by k places at most. (An edit spoils one block; the others move by the edits before them.)"""
+    found = []
+    for j in range(BLOCKS):
+        start, stop = f"(x.n * {j} div {BLOCKS})", f"(x.n * {j + 1} div {BLOCKS})"
+        low = f"greatest({start} - {k}, 0)"
+        window = f"substring(y.line, cast({low} + 1 as int), cast({stop} + {k} - {low} as int))"
+        found.append(f"if(instr({window}, substring(x.line, cast({start} + 1 as int), cast({stop} - {start} as int))) > 0, 1, 0)")
+    return f"abs(x.n - y.n) <= {k} and {' + '.join(found)} >= {BLOCKS - k}"
+
+
 def lines_of(docs: DataFrame, least: int = LEAST_CHARS) -> DataFrame:
     """``doc_id, line_no`` (from 0), ``line``, ``n`` (characters) of the lines that are long enough."""
     light = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(_NO_ID)).alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
@@ -93,13 +107,14 @@ def line_classes(lines: DataFrame, k: int = THRESHOLD) -> DataFrame:
     """``node, component`` (MD5 of lines, as bytes) of all lines with another line within ``k`` edits."""
     placed = lines.select(F.xxhash64("line").alias("gid"), "n", F.explode(segment_keys(k)).alias("v"))
     keyed = placed.select(F.col("v").bitwiseAND(F.lit(-2)).alias("token"), "gid", "n", F.col("v").bitwiseAND(F.lit(1)).alias("indexed")).repartition("token")
-    live = keyed.groupBy("token").agg(F.min("gid").alias("lo"), F.max("gid").alias("hi"), F.max("indexed").alias("i")).filter("lo <> hi and i = 1").select("token")
+    # asks for all columns, so that both uses of the keys share one shuffle
+    live = keyed.groupBy("token").agg(F.min("gid").alias("lo"), F.max("gid").alias("hi"), F.max("indexed").alias("i"), F.max("n").alias("m")).filter("lo <> hi and i = 1 and m >= 0").select("token")
     entries = written(keyed.join(live, "token").groupBy("token", "gid", "n").agg(F.max("indexed").alias("indexed")), "line-keys")
     wanted = entries.select("gid").distinct()
     if wanted.limit(SENT_IDS + 1).count() <= SENT_IDS:
         wanted = F.broadcast(wanted)
-    texts = lines.select(F.xxhash64("line").alias("gid"), "line").join(wanted, "gid", "left_semi").distinct()
-    texts = written(texts.select(F.unhex(F.md5("line")).alias("rep"), "gid", "line"), "line-texts")
+    texts = lines.select(F.xxhash64("line").alias("gid"), "line", "n").join(wanted, "gid", "left_semi").distinct()
+    texts = written(texts.select(F.unhex(F.md5("line")).alias("rep"), "gid", "line", "n"), "line-texts")
 
     def verify(pairs: DataFrame) -> DataFrame:
         side = lambda c: texts.select(F.col("rep").alias(c), F.col("line").alias("l" + c))
@@ -109,7 +124,7 @@ def line_classes(lines: DataFrame, k: int = THRESHOLD) -> DataFrame:
 
     match = f"abs(x.n - y.n) <= {k} and x.indexed + y.indexed >= 1"
     tokens = entries.groupBy("gid").agg(F.array_sort(F.collect_set("token")).alias("tokens"))  # a fixed number of keys a line
-    return linked_components(entries, tokens, texts.select("rep", "gid"), verify, match)
+    return linked_components(entries, tokens, texts, verify, match, plausible(k))
 
 
 def duplicate_lines(docs: DataFrame, k: int = THRESHOLD, least: int = LEAST_CHARS) -> DataFrame:
