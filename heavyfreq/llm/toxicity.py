@@ -1,7 +1,7 @@
 """Toxicity scores by FTRL-proximal logistic regression.
 
 A text's features are the hashes of its distinct words, neighbouring word pairs
-and pairs that skip one word, in 2**18 cells.  Training goes through a bounded
+and pairs that skip one word, in 2**20 cells.  Training goes through a bounded
 sample of labelled texts, one example after another, with a learning rate of
 its own for every cell and an L1 term that leaves most weights at exactly zero;
 the few others are sent to all tasks.
@@ -19,11 +19,11 @@ from pyspark.sql import functions as F
 from .bytetext import LOWER, PLAIN_WORD, U64, combine, raw, runs, slices, split
 from .shared import fold, small_batches
 
-BITS = 18
+BITS = 20
 #: Labelled texts that take part in training, about.
-TRAIN_TEXTS = 8000
-EPOCHS = 4
-ALPHA, BETA, L1, L2 = 0.1, 1.0, 0.6, 1.0
+TRAIN_TEXTS = 16_000
+EPOCHS = 6
+ALPHA, BETA, L1, L2 = 1.0, 1.0, 20.0, 1.0
 _MASK = U64((1 << BITS) - 1)
 
 
