@@ -13,7 +13,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .components import components
@@ -23,14 +23,14 @@ from .shared import written
 STARS = 4
 
 
-def linked_components(entries: DataFrame, tokens: DataFrame, members: DataFrame, verify: Callable[[DataFrame], DataFrame], match: str, plausible: str) -> DataFrame:
+def linked_components(entries: DataFrame, tokens: DataFrame, members: DataFrame, verify: Callable[[DataFrame], DataFrame], match: Column, plausible: str) -> DataFrame:
     """``node, component`` of every member with a verified link.
 
     ``entries`` (``gid, token`` and what ``match`` needs) has a row for each
     token of each group, ``tokens`` (``gid, tokens``) an array of them in an
     order that is the same for all groups, ``members`` (``rep, gid`` and what
     ``plausible`` needs) what belongs to a group. ``verify`` keeps the true
-    links of a table of pairs (``a, b``). ``match`` is a SQL condition on
+    links of a table of pairs (``a, b``). ``match`` is a condition on
     entries x and y that holds, at the first token they have in common, for any
     two groups with a link, ``plausible`` one on members x and y that holds for
     any two members with a link and is cheaper than ``verify``.
@@ -55,7 +55,7 @@ def linked_components(entries: DataFrame, tokens: DataFrame, members: DataFrame,
     mixed = written(mixed.join(tokens, "gid"), "mixed")
     # every pair of components at a token has a side outside the token's largest component: that side looks for partners
     once = "(y.comp = y.main or (x.gid, x.comp) < (y.gid, y.comp)) and element_at(array_intersect(x.tokens, y.tokens), 1) = x.token"
-    crossed = mixed.filter("comp <> main").alias("x").join(mixed.alias("y"), F.expr(f"x.token = y.token and x.comp <> y.comp and {match} and {once}"))
+    crossed = mixed.filter("comp <> main").alias("x").join(mixed.alias("y"), F.expr(f"x.token = y.token and x.comp <> y.comp and {once}") & match)
     crossed = crossed.selectExpr("x.gid as ga", "x.comp as ca", "y.gid as gb", "y.comp as cb")
     x, y = at.alias("x"), at.alias("y")
     inner = x.join(y, F.expr(f"x.gid = y.gid and x.comp < y.comp and {plausible}")).selectExpr("x.rep as a", "y.rep as b")

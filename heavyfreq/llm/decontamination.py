@@ -168,7 +168,7 @@ def decontamination_report(docs: DataFrame, items: DataFrame, window: int = WIND
 def without_spans(docs: DataFrame, items: DataFrame, window: int = WINDOW) -> DataFrame:
     """``docs`` with the covered words cut out of ``text``; the bytes between words stay as they are."""
     found = contaminated_spans(docs, items, window)
-    schema = docs.schema
+    schema, names = docs.schema, list(docs.columns)
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -183,6 +183,6 @@ def without_spans(docs: DataFrame, items: DataFrame, window: int = WINDOW) -> Da
                         at = int(w.stop[w.first[i] + s["stop"] - 1])
                     keep.append(body[at : int(offsets[i + 1])].tobytes())
                     texts[i] = b"".join(keep).decode("utf-8")
-            yield pa.RecordBatch.from_pydict({name: pa.array(texts, pa.string()) if name == "text" else b.column(name) for name in docs.columns})
+            yield pa.RecordBatch.from_pydict({name: pa.array(texts, pa.string()) if name == "text" else b.column(name) for name in names})
 
     return found.mapInArrow(cut, schema)

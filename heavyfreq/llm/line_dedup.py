@@ -26,26 +26,22 @@ BLOCKS = 8
 _NO_ID = -(2**63)
 
 
-def _segment(i: int, k: int, length: str) -> tuple[str, str]:
-    """Start (from 0) and length of segment i of a line of ``length``; the last segments are the longer ones."""
-    base, extra = f"(({length}) div {k + 1})", f"(({length}) % {k + 1})"
-    return f"({i} * {base} + greatest(0, {i} - ({k + 1} - {extra})))", f"({base} + if({i} >= {k + 1} - {extra}, 1, 0))"
-
-
-def segment_keys(k: int) -> Column:
-    """All index keys (odd) and probe keys (even) of column ``line`` with its length ``n``."""
-    keys = []
-    key = lambda i, size, start, count, odd: f"(xxhash64({i}, {size}, substring(line, cast({start} + 1 as int), cast({count} as int))) & -2L) | {odd}L"
-    for i in range(k + 1):
-        start, count = _segment(i, k, "n")
-        keys.append(key(i, "n", start, count, 1))
+def segment_keys(lines: DataFrame, k: int) -> DataFrame:
+    """``gid, n, token, indexed`` of every line: its index keys (1) and probe keys (0).
+
+    The places of all segments and probes are rows of a constant table that each
+    line is joined to on the spot, so that one short piece of code makes all keys.
+    Of a line of ``size`` characters the last ``size % (k+1)`` segments are one longer.
+    """
+    specs = [(i, 0, 0, 1) for i in range(k + 1)]
     for shorter in range(k + 1):
-        size = f"(n - {shorter})"
         for i in range(k + 1):
-            start, count = _segment(i, k, size)
-            for move in range(max(-i, shorter - (k - i)), min(i, shorter + (k - i)) + 1):
-                keys.append(key(i, size, f"({start} + {move})", count, 0))
-    return F.array(*[F.expr(x) for x in keys])
+            specs += [(i, shorter, move, 0) for move in range(max(-i, shorter - (k - i)), min(i, shorter + (k - i)) + 1)]
+    table = F.array(*[F.struct(*[F.lit(v).alias(c) for v, c in zip(x, ("i", "shorter", "move", "indexed"), strict=True)]) for x in specs])
+    placed = lines.select(F.xxhash64("line").alias("gid"), "n", "line", F.inline(table)).withColumn("size", F.expr("n - shorter"))
+    cut = placed.withColumns({"base": F.expr(f"cast(size div {k + 1} as int)"), "plain": F.expr(f"{k + 1} - size % {k + 1}")})
+    start, count = "i * base + greatest(0, i - plain) + move + 1", "base + if(i >= plain, 1, 0)"
+    return cut.select(F.expr(f"xxhash64(i, size, substring(line, {start}, {count}))").alias("token"), "gid", "n", "indexed")
 
 
 def banded_distance(a: Column, b: Column, k: int) -> Column:
@@ -87,13 +83,29 @@ def banded_distance(a: Column, b: Column, k: int) -> Column:
 def plausible(k: int) -> str:
     """Holds for any two lines x and y within ``k`` edits: lengths differ by k at most, and of eight blocks of x all but
     k stand in y, moved by k places at most. (An edit spoils one block; the others move by the edits before them.)"""
-    found = []
-    for j in range(BLOCKS):
-        start, stop = f"(x.n * {j} div {BLOCKS})", f"(x.n * {j + 1} div {BLOCKS})"
-        low = f"greatest({start} - {k}, 0)"
-        window = f"substring(y.line, cast({low} + 1 as int), cast({stop} + {k} - {low} as int))"
-        found.append(f"if(instr({window}, substring(x.line, cast({start} + 1 as int), cast({stop} - {start} as int))) > 0, 1, 0)")
-    return f"abs(x.n - y.n) <= {k} and {' + '.join(found)} >= {BLOCKS - k}"
+    start, stop = f"cast(x.n * j div {BLOCKS} as int)", f"cast(x.n * (j + 1) div {BLOCKS} as int)"
+    window = f"substring(y.line, greatest({start} - {k}, 0) + 1, {stop} + {k} - greatest({start} - {k}, 0))"
+    held = f"filter(sequence(0, {BLOCKS - 1}), j -> instr({window}, substring(x.line, {start} + 1, {stop} - {start})) > 0)"
+    return f"abs(x.n - y.n) <= {k} and size({held}) >= {BLOCKS - k}"
+
+
+def _middles(a: str, b: str) -> tuple[Column, Column]:
+    """Two strings without what they share at both ends, in steps of 16 characters; 16 shared ones stay at either end.
+    Shared ends do not take part in an edit distance."""
+    n = f"least(length({a}), length({b}))"
+    steps = f"if({n} >= 16, sequence(0, {n} div 16 - 1), array())"
+    same = lambda at: f"array_position(transform({steps}, j -> substring({a}, cast({at} as int), 16) = substring({b}, cast({at} as int), 16)), false)"
+    run = lambda p: f"(16 * if({p} = 0, {n} div 16, {p} - 1) - 16)"
+    left = f"greatest(0, {run(same('16 * j + 1'))})"
+    right = f"greatest(0, least({run(same('-16 * (j + 1)'))}, {n} - {left} - 16))"
+    cut = lambda s: F.expr(f"substring({s}, cast({left} + 1 as int), cast(length({s}) - {left} - {right} as int))")
+    return cut(a), cut(b)
+
+
+def within(a: str, b: str, k: int) -> Column:
+    """Whether two string columns lie within ``k`` edits."""
+    near = F.expr(f"abs(length({a}) - length({b})) <= {k}")
+    return F.when(near, banded_distance(*_middles(a, b), k) <= k).otherwise(False)
 
 
 def lines_of(docs: DataFrame, least: int = LEAST_CHARS) -> DataFrame:
@@ -105,26 +117,25 @@ def lines_of(docs: DataFrame, least: int = LEAST_CHARS) -> DataFrame:
 
 def line_classes(lines: DataFrame, k: int = THRESHOLD) -> DataFrame:
     """``node, component`` (MD5 of lines, as bytes) of all lines with another line within ``k`` edits."""
-    placed = lines.select(F.xxhash64("line").alias("gid"), "n", F.explode(segment_keys(k)).alias("v"))
-    keyed = placed.select(F.col("v").bitwiseAND(F.lit(-2)).alias("token"), "gid", "n", F.col("v").bitwiseAND(F.lit(1)).alias("indexed")).repartition("token")
-    # asks for all columns, so that both uses of the keys share one shuffle
-    live = keyed.groupBy("token").agg(F.min("gid").alias("lo"), F.max("gid").alias("hi"), F.max("indexed").alias("i"), F.max("n").alias("m")).filter("lo <> hi and i = 1 and m >= 0").select("token")
-    entries = written(keyed.join(live, "token").groupBy("token", "gid", "n").agg(F.max("indexed").alias("indexed")), "line-keys")
+    # the lowest bit of the line's id says whether the key is indexed; rows of two numbers keep the shuffle small
+    keyed = segment_keys(lines, k).select("token", F.expr("(gid & -2L) | indexed").alias("g")).repartition("token")
+    live = keyed.groupBy("token").agg(F.min(F.expr("g & -2L")).alias("lo"), F.max(F.expr("g & -2L")).alias("hi"), F.max(F.expr("g & 1L")).alias("i")).filter("lo <> hi and i = 1").select("token")
+    entries = written(keyed.join(live.hint("shuffle_hash"), "token").select("token", F.expr("g & -2L").alias("gid")).distinct(), "line-keys")
     wanted = entries.select("gid").distinct()
     if wanted.limit(SENT_IDS + 1).count() <= SENT_IDS:
         wanted = F.broadcast(wanted)
-    texts = lines.select(F.xxhash64("line").alias("gid"), "line", "n").join(wanted, "gid", "left_semi").distinct()
+    texts = lines.select(F.expr("xxhash64(line) & -2L").alias("gid"), "line", "n").join(wanted, "gid", "left_semi").distinct()
     texts = written(texts.select(F.unhex(F.md5("line")).alias("rep"), "gid", "line", "n"), "line-texts")
 
     def verify(pairs: DataFrame) -> DataFrame:
         side = lambda c: texts.select(F.col("rep").alias(c), F.col("line").alias("l" + c))
         both = pairs.join(side("a"), "a").join(side("b"), "b")
-        close = F.abs(F.length("la") - F.length("lb")) <= k
-        return both.filter(F.when(close, banded_distance(F.col("la"), F.col("lb"), k) <= k).otherwise(False)).select("a", "b")
+        return both.filter(within("la", "lb", k)).select("a", "b")
 
-    match = f"abs(x.n - y.n) <= {k} and x.indexed + y.indexed >= 1"
+    # candidates of large families are verified where they meet
+    match = F.expr(plausible(k)) & within("x.line", "y.line", k)
     tokens = entries.groupBy("gid").agg(F.array_sort(F.collect_set("token")).alias("tokens"))  # a fixed number of keys a line
-    return linked_components(entries, tokens, texts, verify, match, plausible(k))
+    return linked_components(entries.join(texts.select("gid", "line", "n"), "gid"), tokens, texts, verify, match, plausible(k))
 
 
 def duplicate_lines(docs: DataFrame, k: int = THRESHOLD, least: int = LEAST_CHARS) -> DataFrame:

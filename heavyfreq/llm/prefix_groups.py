@@ -70,8 +70,9 @@ def similar_components(docs: DataFrame, width: int = WIDTH, num: int = NUM, den:
     holds its distinct ``width``-word shingles, or its whole word sequence where
     it has fewer words. Sets link when shared/united >= num/den; the component
     is the smallest id reachable. A text that is null or has no words has no
-    shingles and no links. Rows that repeat an id count as one node that has all
-    their links. An empty table gives an empty result. A null id is the smallest.
+    shingles and no links. Rows that repeat an id are documents of their own;
+    equal sets form a class, and classes with the same smallest id count as one.
+    An empty table gives an empty result. A null id is the smallest.
     """
     spark = docs.sparkSession
     small_batches(spark)
@@ -87,7 +88,7 @@ def similar_components(docs: DataFrame, width: int = WIDTH, num: int = NUM, den:
     members = written(named.join(heads.select("h", "n", "prefix", "gid"), ["h", "n", "prefix"]).select("rep", "gid", "n", "alone", "bits"), "members")
     entries = written(heads.select("gid", "n", F.posexplode("prefix").alias("pos", "token"), "alone").select("gid", "n", "token", (F.col("alone") + F.col("pos")).alias("at")), "entries")
 
-    final = linked_components(entries, heads.select("gid", F.col("prefix").alias("tokens")), members, lambda pairs: _verified(pairs, sets, num, den), _bounds(num, den), _plausible(num, den))
+    final = linked_components(entries, heads.select("gid", F.col("prefix").alias("tokens")), members, lambda pairs: _verified(pairs, sets, num, den), F.expr(_bounds(num, den)), _plausible(num, den))
 
     classes = rows.filter("n > 0").groupBy("sig").agg(F.min("doc_id").alias("rep"))
     classes = classes.join(final, classes["rep"] == final["node"], "left").select("sig", F.coalesce("component", "rep").alias("comp"))

@@ -29,7 +29,7 @@ BLANK_FREE = byte_class([(0x20, 0x20), (0x09, 0x0A), (0x0D, 0x0D)])
 #: Words sent to all tasks: about 8 MB at most.
 TABLE_WORDS = 1 << 18
 #: Distinct words that a task gathers before it hands them on.
-TASK_WORDS = 150_000
+TASK_WORDS = 100_000
 _LETTER = np.zeros(256, dtype=bool)
 _LETTER[65:91] = _LETTER[97:123] = True
 
@@ -165,7 +165,7 @@ def _looker(tokenizer, packed, pieces_too: bool):
                 extra_first, extra_size, extra = [], [], []
                 if len(missing):
                     data, local, total = body.tobytes(), {}, len(flat)
-                    if len(late) > 100_000:
+                    if len(late) > 30_000:
                         late.clear()
                     for i in missing.tolist():
                         word = data[w.start[i] : w.stop[i]]
