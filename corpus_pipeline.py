@@ -7,7 +7,7 @@ the text.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from heavyfreq.llm import language_id
@@ -19,8 +19,9 @@ from heavyfreq.llm.shared import table, written
 from heavyfreq.llm.word_bpe import encode_texts
 
 
-def _columns(df: DataFrame, like: DataFrame) -> DataFrame:
-    return df.select(*[f"`{c}`" for c in like.columns])
+def _whole(docs: DataFrame, *more: Column) -> DataFrame:
+    """Rows as one column beside what an operator needs, so that no name of theirs meets one of its own."""
+    return docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), "text", *more)
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -28,9 +29,7 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     models = language_id.fit(docs)
     if models is None:  # nothing to tell languages by
         return docs
-    marked = docs.withColumnsRenamed({"lang": "_lang"})
-    found = language_id.predict(marked, models).filter("not rejected").withColumnsRenamed({"_lang": "lang"})
-    return _columns(found, docs)
+    return language_id.predict(_whole(docs), models).filter("not rejected").select("_row.*")
 
 
 def exact_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -42,13 +41,13 @@ def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each group of near copies the document with the smallest id."""
     found = similar_components(docs.select("doc_id", "text"))
     stay = found.filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("_stay")).distinct()
-    return _columns(docs.join(stay, F.col("doc_id").eqNullSafe(F.col("_stay")), "left_semi"), docs)
+    return docs.join(stay, F.col("doc_id").eqNullSafe(F.col("_stay")), "left_semi")
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without any window of a benchmark item."""
-    found = contaminated_spans(docs, table(spark, sf_dir, "benchmark", "item_id", "text"))
-    return _columns(found.filter(F.size("spans") == 0), docs)
+    found = contaminated_spans(_whole(docs), table(spark, sf_dir, "benchmark", "item_id", "text"))
+    return found.filter(F.size("spans") == 0).select("_row.*")
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -227,7 +227,7 @@ def train(docs: DataFrame, order: int = ORDER, word_limit: int = WORD_LIMIT, gra
                 yield pa.RecordBatch.from_arrays([pa.array(keys.view(np.int64)), pa.array(n[n >= least])], ["word", "n"])
 
     words, counts = _sorted_pairs(counted.select("cell").mapInArrow(frequent, "word long, n long"))
-    begin, texts = len(words), int(counts[words == END][0]) if (words == END).any() else 0
+    begin, texts = len(words), int(counts[words == END][0]) if (words == END).any() else docs.count()
     least = max(2, -(-total // gram_limit))
     levels: list[np.ndarray] = []
     level_counts = [np.append(counts, texts)]  # of each history: how often something follows it
@@ -235,8 +235,7 @@ def train(docs: DataFrame, order: int = ORDER, word_limit: int = WORD_LIMIT, gra
         grams, n = _sorted_pairs(_count_order(docs, words, begin, levels, ranges).groupBy("key").applyInArrow(_sum_grams(least), "gram long, n long"))
         levels.append(grams)
         level_counts.append(n)
-    parts_of = _parts_of(docs, words, begin, levels) if total else [None] * len(levels)
-    return _build(order, total, distinct, words, counts, levels, level_counts, parts_of, begin), counted
+    return _build(order, total, distinct, words, counts, levels, level_counts), counted
 
 
 def _sorted_pairs(df: DataFrame) -> tuple[np.ndarray, np.ndarray]:
@@ -263,11 +262,6 @@ def _count_order(docs: DataFrame, words: np.ndarray, begin: int, levels: list[np
     return _count(docs, keys_of, ranges)
 
 
-def _parts_of(docs: DataFrame, words: np.ndarray, begin: int, levels: list[np.ndarray]) -> list[np.ndarray]:
-    """For each kept n-gram: its history (place in the level below) and last word. Undone from the arc keys."""
-    return [_unmix(x) for x in levels]
-
-
 def _unmix(keys: np.ndarray) -> np.ndarray:
     """The inverse of ``mix``: an arc key gives back its state and word."""
     x = keys
@@ -278,7 +272,7 @@ def _unmix(keys: np.ndarray) -> np.ndarray:
     return x ^ (x >> U64(30)) ^ (x >> U64(60))
 
 
-def _build(order, total, distinct, words, counts, levels, level_counts, parts_of, begin) -> Automaton:
+def _build(order, total, distinct, words, counts, levels, level_counts) -> Automaton:
     """Arcs and failure arcs of all kept n-grams, from short to long."""
     mass = total + ADDED * (distinct + 1)
     bottom = np.log10((counts + ADDED) / mass)
@@ -293,7 +287,7 @@ def _build(order, total, distinct, words, counts, levels, level_counts, parts_of
     for k, grams in enumerate(levels):  # k = 0: two words
         if not len(grams):
             break
-        pair = parts_of[k]
+        pair = _unmix(grams)
         history, word = (pair >> U64(32)).astype(np.int64), (pair & U64(0xFFFFFFFF)).astype(np.int64)
         share = (level_counts[k + 1] - DISCOUNT) / level_counts[k][history]
         left = 1.0 - np.bincount(history, weights=share, minlength=len(level_counts[k]))

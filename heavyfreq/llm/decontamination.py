@@ -9,7 +9,6 @@ occurrences merge into spans.
 
 from __future__ import annotations
 
-import hashlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -17,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .bytetext import LOWER, PLAIN_WORD, HashIndex, raw, runs, slices, split
+from .bytetext import LOWER, PLAIN_WORD, HashIndex, raw, slices, split
 from .fm_index import FMIndex
 from .shared import small_batches
 
@@ -25,8 +24,6 @@ WINDOW = 10
 #: Bytes of benchmark text sent to every task at once; a larger benchmark goes in several passes.
 BLOCK_BYTES = 32 << 20
 
-_ITEMS = "item_id string, text string"
-
 
 class Windows:
     """All windows of some items: words as codes from 1 on, and the items of each distinct window."""
@@ -95,7 +92,6 @@ def _finder(shared, window: int):
         for big in batches:
             for b in slices(big, "text"):
                 w, hits = _shard_hits(*raw(b.column("text")), state["win"])
-                n = b.num_rows
                 words = np.diff(w.first)
                 spans: list[list] = [list(x or []) for x in b.column("spans").to_pylist()]
                 found: list[set] = [set(x or []) for x in b.column("items").to_pylist()]
@@ -110,7 +106,6 @@ def _finder(shared, window: int):
                     "spans": pa.array(merged, pa.list_(pa.struct([("first", pa.int64()), ("stop", pa.int64())]))),
                     "items": pa.array([sorted(x) for x in found], pa.list_(pa.string())),
                 }
-                assert len(merged) == n
                 yield pa.RecordBatch.from_pydict(cols)
 
     return run
@@ -167,8 +162,8 @@ def decontamination_report(docs: DataFrame, items: DataFrame, window: int = WIND
 
 def without_spans(docs: DataFrame, items: DataFrame, window: int = WINDOW) -> DataFrame:
     """``docs`` with the covered words cut out of ``text``; the bytes between words stay as they are."""
-    found = contaminated_spans(docs, items, window)
-    schema, names = docs.schema, list(docs.columns)
+    whole = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), F.col("text").cast("string").alias("text"))
+    found = contaminated_spans(whole, items, window)
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -183,6 +178,7 @@ def without_spans(docs: DataFrame, items: DataFrame, window: int = WINDOW) -> Da
                         at = int(w.stop[w.first[i] + s["stop"] - 1])
                     keep.append(body[at : int(offsets[i + 1])].tobytes())
                     texts[i] = b"".join(keep).decode("utf-8")
-            yield pa.RecordBatch.from_pydict({name: pa.array(texts, pa.string()) if name == "text" else b.column(name) for name in names})
+            yield pa.RecordBatch.from_arrays([b.column("_row"), pa.array(texts, pa.string())], ["_row", "text"])
 
-    return found.mapInArrow(cut, schema)
+    out = found.mapInArrow(cut, whole.schema)
+    return out.select(*[F.col("text") if c == "text" else F.col(f"_row.`{c}`").alias(c) for c in docs.columns])
