@@ -89,23 +89,42 @@ def plausible(k: int) -> str:
     return f"abs(x.n - y.n) <= {k} and size({held}) >= {BLOCKS - k}"
 
 
-def _middles(a: str, b: str) -> tuple[Column, Column]:
-    """Two strings without what they share at both ends, in steps of 16 characters; 16 shared ones stay at either end.
-    Shared ends do not take part in an edit distance."""
-    n = f"least(length({a}), length({b}))"
-    steps = f"if({n} >= 16, sequence(0, {n} div 16 - 1), array())"
-    same = lambda at: f"array_position(transform({steps}, j -> substring({a}, cast({at} as int), 16) = substring({b}, cast({at} as int), 16)), false)"
-    run = lambda p: f"(16 * if({p} = 0, {n} div 16, {p} - 1) - 16)"
-    left = f"greatest(0, {run(same('16 * j + 1'))})"
-    right = f"greatest(0, least({run(same('-16 * (j + 1)'))}, {n} - {left} - 16))"
-    cut = lambda s: F.expr(f"substring({s}, cast({left} + 1 as int), cast(length({s}) - {left} - {right} as int))")
-    return cut(a), cut(b)
+def _let(value: Column, then) -> Column:
+    """``then(value)`` with the value computed once, however often it is used."""
+    return F.element_at(F.transform(F.array(value), then), 1)
+
+
+def _without_shared_ends(a: Column, b: Column, then) -> Column:
+    """``then`` of two strings without what they share at both ends, in steps of 16 characters; 16 shared ones stay at
+    either end. Shared ends do not take part in an edit distance."""
+    step = 16
+    both = F.struct(a.alias("a"), b.alias("b"), F.least(F.length(a), F.length(b)).alias("n"))
+
+    def shared(s: Column, at) -> Column:
+        """Steps until the strings first differ."""
+        steps = F.when(s["n"] >= step, F.sequence(F.lit(0), (s["n"] / step).cast("int") - 1)).otherwise(F.array().cast("array<int>"))
+        differ = F.array_position(F.transform(steps, lambda j: F.substring(s["a"], at(j), F.lit(step)) == F.substring(s["b"], at(j), F.lit(step))), False)
+        return _let(differ, lambda p: F.when(p == 0, (s["n"] / step).cast("int")).otherwise(p.cast("int") - 1))
+
+    def cut(s: Column) -> Column:
+        left = F.greatest(F.lit(0), shared(s, lambda j: j * step + 1) * step - step)
+        right = shared(s, lambda j: (j + 1) * -step) * step - step
+        ends = F.struct(left.alias("l"), right.alias("r"))
+
+        def inner(e: Column) -> Column:
+            gone = e["l"] + F.greatest(F.lit(0), F.least(e["r"], s["n"] - e["l"] - step))
+            middle = lambda x: F.substring(x, e["l"] + 1, F.length(x) - gone)
+            return then(middle(s["a"]), middle(s["b"]))
+
+        return _let(ends, inner)
+
+    return _let(both, cut)
 
 
 def within(a: str, b: str, k: int) -> Column:
     """Whether two string columns lie within ``k`` edits."""
-    near = F.expr(f"abs(length({a}) - length({b})) <= {k}")
-    return F.when(near, banded_distance(*_middles(a, b), k) <= k).otherwise(False)
+    near = F.abs(F.length(a) - F.length(b)) <= k
+    return F.when(near, _without_shared_ends(F.col(a), F.col(b), lambda x, y: banded_distance(x, y, k)) <= k).otherwise(False)
 
 
 def lines_of(docs: DataFrame, least: int = LEAST_CHARS) -> DataFrame:
