@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 from collections.abc import Callable
-from fractions import Fraction
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -46,8 +47,12 @@ def shown(df: DataFrame) -> DataFrame:
 
 def scratch(spark: SparkSession) -> str:
     """A new folder in the shared directory of the session; a temporary one on a single machine."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.gettempdir()
-    return f"{base.rstrip('/')}/heavyfreq-{uuid.uuid4().hex}"
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if base:
+        return f"{base.rstrip('/')}/heavyfreq-{uuid.uuid4().hex}"
+    at = tempfile.mkdtemp(prefix="heavyfreq-")
+    atexit.register(shutil.rmtree, at, ignore_errors=True)
+    return f"file://{at}/data"
 
 
 def _n(stream: DataFrame) -> DataFrame:
@@ -104,7 +109,6 @@ def lossy_incremental_days(spark, d):
     """Five loads of six days each, folded one after another."""
     state = SynopsisState(spark, scratch(spark), P10, "bigint")
     df = tables.read_table(spark, d, "events", "event_id", "ts", "user_id")
-    part = F.least(F.floor((F.dayofyear("ts") - 1) / 6), F.lit(4))
     first = df.agg(F.min("ts")).first()[0]
     part = F.least(F.floor(F.datediff("ts", F.lit(first)) / 6), F.lit(4))
     for k in range(5):
