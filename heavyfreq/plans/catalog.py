@@ -2,10 +2,6 @@
 
 from __future__ import annotations
 
-import atexit
-import shutil
-import tempfile
-import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -14,6 +10,7 @@ from pyspark.sql import functions as F
 from ..functions.text import stop_words, words
 from ..operators import counters, cube, exact, iceberg, itemset_rivals, itemsets, lossy, quantile, rules, sampling, sticky, word_pairs
 from ..params import Params
+from ..scratch import scratch
 from ..sources import tables
 from ..state import SynopsisState
 from ..streaming import landmark
@@ -45,16 +42,6 @@ def shown(df: DataFrame) -> DataFrame:
     return df.withColumns({c: F.array_join(F.col(c).cast("array<string>"), ",") for c, kind in df.dtypes if kind.startswith("array")})
 
 
-def scratch(spark: SparkSession) -> str:
-    """A new folder in the shared directory of the session; a temporary one on a single machine."""
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    if base:
-        return f"{base.rstrip('/')}/heavyfreq-{uuid.uuid4().hex}"
-    at = tempfile.mkdtemp(prefix="heavyfreq-")
-    atexit.register(shutil.rmtree, at, ignore_errors=True)
-    return f"file://{at}/data"
-
-
 def _n(stream: DataFrame) -> DataFrame:
     return stream.agg(F.count("*").alias("n_total"))
 
@@ -457,7 +444,7 @@ def itemsets_interval(spark, d):
 
 
 _RULES = f"""{oracle.exact_sets(oracle.BRANDS, _HALF)}, parts AS (SELECT itemset, n, unnest([itemset[1:1], itemset[2:2], itemset[3:3], itemset[1:2], itemset[2:3], [itemset[1], itemset[3]]]) AS a FROM sets WHERE len(itemset) > 1),
-    valid AS (SELECT DISTINCT itemset, n, a FROM parts WHERE len(a) > 0 AND len(a) < len(itemset) AND NOT list_contains(a, NULL)),
+    valid AS (SELECT DISTINCT itemset, n, a FROM parts WHERE len(a) > 0 AND len(a) < len(itemset)),
     r AS (SELECT v.a, list_filter(v.itemset, lambda x: NOT list_contains(v.a, x)) AS c, v.n * 1.0 / n.n AS s, v.n * 1.0 / m.n AS conf FROM valid v JOIN sets m ON m.itemset = v.a, n)
     SELECT array_to_string(a, ',') AS antecedent, array_to_string(c, ',') AS consequent, round(s, 6) AS support, round(conf, 6) AS confidence FROM r WHERE conf >= 0.1"""
 
@@ -601,16 +588,6 @@ def workload_sizes_over_time(spark, d):
     return workloads.sizes_over_time(spark, tables.part_stream(spark, d), Params("0.1", "0.01", "0.01"), [500, 1000, 2000, 4000])
 
 
-@query("workload_itemset_times", None)
-def workload_itemset_times(spark, d):
-    return workloads.itemset_times(spark, tables.brand_baskets(spark, d), ["0.02", "0.01"], [60_000, 1_000_000], [0.5, 1.0], max_len=2)
-
-
-@query("workload_against_candidates", None)
-def workload_against_candidates(spark, d):
-    return workloads.against_candidates(spark, tables.name_baskets(spark, d), ["0.05", "0.02"], 60_000, 10_000_000, max_len=2)
-
-
 @query("workload_itemset_errors", None)
 def workload_itemset_errors(spark, d):
     return workloads.itemset_errors(spark, tables.brand_baskets(spark, d), Params("0.02", "0.002"), 2)
