@@ -63,7 +63,8 @@ def lossy_counts_batched(stream: DataFrame, params: Params, beta: int, admit: st
         first = (x["batch"] - 1) * beta  # buckets before the batch
         here = F.least(x["batch"] * beta, F.expr(f"n_total div {w}"))  # complete buckets up to its end
         started = F.least(x["batch"] * beta, F.expr(f"(n_total + {w - 1}) div {w}")) - first
-        alive = (s["f"] > 0) & (s["f"] + s["d"] > first)
+        # batches without arrivals in between have tested the entry; the one before tested it or has just admitted it
+        alive = (s["f"] > 0) & ((s["b"] == x["batch"] - 1) | (s["f"] + s["d"] > first))
         f = F.when(alive, s["f"] + x["c"]).otherwise(x["c"])
         d = F.when(alive, s["d"]).otherwise(first)
         ends = F.when((x["batch"] == last) & F.lit(final_prune), F.expr(f"{num} * n_total div {den}")).otherwise(here)
@@ -180,5 +181,7 @@ def entries_trace(stream: DataFrame, params: Params, at: list[int]) -> DataFrame
     # it ends at the first bucket end that f + delta does not exceed
     spans = spans.select("born", ((F.col("f") + F.col("b") - 1) * w).alias("died"))
     probes = stream.sparkSession.createDataFrame([(int(p),) for p in at], "pos long")
-    hit = F.broadcast(probes).join(spans, F.expr("born <= pos and pos < died"), "left")
+    # a position beyond the end sees what the end saw
+    probes = probes.crossJoin(F.broadcast(total(stream))).select("pos", F.least("pos", "n_total").alias("seen"))
+    hit = F.broadcast(probes).join(spans, F.expr("born <= seen and seen < died"), "left")
     return hit.groupBy("pos").agg(F.count("born").alias("entries"))

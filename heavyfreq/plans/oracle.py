@@ -55,7 +55,7 @@ def lossy_batched(stream: str, p: Params, beta: int, admit: str, final: bool) ->
     first, started = f"((o.b - 1) * {beta})", f"(least(o.b * {beta}, (n + {w - 1}) // {w}) - (o.b - 1) * {beta})"
     ends = f"(CASE WHEN {str(final).lower()} AND o.b = (n - 1) // {wide} + 1 THEN {num} * n // {den} ELSE least(o.b * {beta}, n // {w}) END)"
     enter = f"(o.k {'>=' if admit == 'ge' else '>'} {started}" + (f" AND (o.b < (n - 1) // {wide} + 1 OR o.k + {first} > {ends})" if final else "") + ")"
-    alive = f"(walk.f > 0 AND walk.f + walk.d > {first})"
+    alive = f"(walk.f > 0 AND (walk.b = o.b - 1 OR walk.f + walk.d > {first}))"
     rest = f"{num} * n // {den}" if final else f"n // {w}"
     return f"""WITH RECURSIVE s AS ({stream}), n AS (SELECT count(*) AS n FROM s),
         c AS (SELECT item, (pos - 1) // {wide} + 1 AS b, count(*) AS k FROM s GROUP BY ALL),

@@ -40,15 +40,20 @@ def exact_stream_counts(source: DataFrame, item: str, name: str, checkpoint: str
     return counted.writeStream.outputMode("complete").format("memory").queryName(name).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
+def _timed(source: DataFrame, time: str) -> DataFrame:
+    """Watermarks want times with a zone; a stream's times without one are read in the session's."""
+    return source.withColumn(time, F.col(time).cast("timestamp")) if source.isStreaming else source
+
+
 def windowed_counts(source: DataFrame, item: str, time: str, width: str, late: str, slide: str | None = None) -> DataFrame:
     """Exact counts of event-time windows behind a watermark: input of window synopses; later rows are dropped."""
     window = F.window(time, width, slide) if slide else F.window(time, width)
-    return source.withWatermark(time, late).groupBy(window.alias("window"), F.col(item).alias("item")).agg(F.count("*").alias("n"))
+    return _timed(source, time).withWatermark(time, late).groupBy(window.alias("window"), F.col(item).alias("item")).agg(F.count("*").alias("n"))
 
 
 def deduplicated(source: DataFrame, key: str, time: str, late: str) -> DataFrame:
     """Each key once within the watermark."""
-    return source.withWatermark(time, late).dropDuplicatesWithinWatermark([key])
+    return _timed(source, time).withWatermark(time, late).dropDuplicatesWithinWatermark([key])
 
 
 def sessions(source: DataFrame, user: str, item: str, time: str, gap: str) -> DataFrame:
@@ -75,5 +80,5 @@ def enriched(source: DataFrame, dimension: DataFrame, key: str) -> DataFrame:
 
 def matched(left: DataFrame, right: DataFrame, key: str, left_time: str, right_time: str, within: str, late: str) -> DataFrame:
     """Pairs of two streams' rows with one key and at most ``within`` between their times (state is dropped behind the watermarks)."""
-    a, b = left.withWatermark(left_time, late).alias("a"), right.withWatermark(right_time, late).alias("b")
+    a, b = _timed(left, left_time).withWatermark(left_time, late).alias("a"), _timed(right, right_time).withWatermark(right_time, late).alias("b")
     return a.join(b, F.expr(f"a.{key} = b.{key} and b.{right_time} between a.{left_time} and a.{left_time} + interval {within}"))

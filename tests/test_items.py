@@ -9,6 +9,7 @@ from heavyfreq.plans import measures
 
 from . import reference as ref
 
+_R = {k: random.Random(k) for k in range(10)}
 P = Params("0.5", "0.25")  # four arrivals a bucket
 P8 = Params("0.4", "0.125")
 
@@ -49,19 +50,19 @@ def test_batched(spark, admit):
 
 
 def test_batches_of_one_bucket_are_the_item_rule(spark):
-    stream = [random.Random(1).choice("aaabcdefg") for _ in range(48)]
+    stream = [_R[1].choice("aaabcdefg") for _ in range(48)]
     assert entries(lossy.lossy_counts_batched(frame(spark, stream), P, 1, "gt")) == ref.lossy(stream, 4)
 
 
 def test_final_pruning_keeps_the_answers(spark):
-    stream = [random.Random(2).choice("aaaaaabcdefg") for _ in range(61)]
+    stream = [_R[2].choice("aaaaaabcdefg") for _ in range(61)]
     kept = entries(lossy.lossy_counts_batched(frame(spark, stream), P, 2, "ge", final_prune=True))
     assert {x for x in set(stream) if stream.count(x) > 0.5 * 61} <= set(kept)
     assert all(f <= stream.count(x) <= f + d for x, (f, d) in kept.items())
 
 
 def test_shards_merge_within_bounds(spark):
-    stream = [random.Random(3).choice("aaaaabbbcdefghijklm") for _ in range(101)]
+    stream = [_R[3].choice("aaaaabbbcdefghijklm") for _ in range(101)]
     df = frame(spark, stream)
     for shards in (1, 2, 7):
         parts, totals = lossy.lossy_counts_sharded(df, P8, F.pmod("pos", F.lit(shards)))
@@ -102,7 +103,7 @@ def test_null_items_do_not_count(spark):
 
 
 def test_sticky_guarantees_over_seeds(spark):
-    stream = [random.Random(4).choice(["a"] * 20 + ["b"] * 10 + [f"x{i}" for i in range(70)]) for _ in range(3000)]
+    stream = [_R[4].choice(["a"] * 20 + ["b"] * 10 + [f"x{i}" for i in range(70)]) for _ in range(3000)]
     p = Params("0.15", "0.05", "0.05")
     df = frame(spark, stream).cache()
     truth, n = exact.exact_counts(df), df.agg(F.count("*").alias("n_total"))
@@ -141,7 +142,7 @@ def test_fixed_counters():
 
 
 def test_samples(spark):
-    df = frame(spark, [random.Random(6).choice("aaab") for _ in range(400)])
+    df = frame(spark, [_R[6].choice("aaab") for _ in range(400)])
     assert sum(r["f"] for r in sampling.reservoir_counts(df, 50).collect()) == 50
     assert sampling.concise_counts(df, 2).count() == 2
     got = {r["item"]: r["estimate"] for r in sampling.sampled_counts(df, 200).collect()}
