@@ -38,10 +38,13 @@ def segment_keys(lines: DataFrame, k: int) -> DataFrame:
         for i in range(k + 1):
             specs += [(i, shorter, move, 0) for move in range(max(-i, shorter - (k - i)), min(i, shorter + (k - i)) + 1)]
     table = F.array(*[F.struct(*[F.lit(v).alias(c) for v, c in zip(x, ("i", "shorter", "move", "indexed"), strict=True)]) for x in specs])
-    placed = lines.select(F.xxhash64("line").alias("gid"), "n", "line", F.inline(table)).withColumn("size", F.expr("n - shorter"))
+    # bytes are cut faster than characters, and are the same in lines of ASCII only
+    bare = F.when(F.octet_length("line") == F.col("n"), F.col("line").cast("binary"))
+    known = lines.select(F.xxhash64("line").alias("gid"), "n", "line", bare.alias("bare"))
+    placed = known.select("gid", "n", "line", "bare", F.inline(table)).withColumn("size", F.expr("n - shorter"))
     cut = placed.withColumns({"base": F.expr(f"cast(size div {k + 1} as int)"), "plain": F.expr(f"{k + 1} - size % {k + 1}")})
     start, count = "i * base + greatest(0, i - plain) + move + 1", "base + if(i >= plain, 1, 0)"
-    return cut.select(F.expr(f"xxhash64(i, size, substring(line, {start}, {count}))").alias("token"), "gid", "n", "indexed")
+    return cut.select(F.expr(f"if(bare is null, xxhash64(i, size, substring(line, {start}, {count})), xxhash64(i, size, substring(bare, {start}, {count})))").alias("token"), "gid", "n", "indexed")
 
 
 def banded_distance(a: Column, b: Column, k: int) -> Column:
@@ -170,8 +173,10 @@ def duplicate_lines(docs: DataFrame, k: int = THRESHOLD, least: int = LEAST_CHAR
     classes = line_classes(lines, k)
     places = lines.select("doc_id", "line_no", F.unhex(F.md5("line")).alias("id"))
     placed = places.join(classes, places["id"] == classes["node"], "left").select("doc_id", "line_no", F.coalesce("component", "id").alias("class"))
-    first = placed.groupBy("class").agg(F.min(F.struct("doc_id", "line_no")).alias("first"), F.count("*").alias("m")).filter("m > 1").select("class", "first")
-    return placed.join(first, "class").filter("struct(doc_id, line_no) > first").select("doc_id", "line_no")
+    # place as one number, so that the minimum is a hash aggregate
+    placed = placed.withColumn("place", F.expr("cast(doc_id as decimal(20, 0)) * cast(4294967296 as decimal(10, 0)) + line_no"))
+    first = placed.groupBy("class").agg(F.min("place").alias("first"), F.count("*").alias("m")).filter("m > 1").select("class", "first")
+    return placed.join(first, "class").filter("place > first").select("doc_id", "line_no")
 
 
 def line_report(docs: DataFrame, k: int = THRESHOLD) -> DataFrame:
