@@ -1,23 +1,24 @@
-"""Language-model scores by a weighted backoff automaton.
-
-Training counts every token, and every n-gram whose parts are frequent, over
-all training texts.  N-grams that make up at least ``2**-20`` of the tokens
-(and occur twice) become arcs, so that the automaton has a proven size bound
-whatever the corpus: at most 2**20 arcs an order.  A state stands for the
-longest kept history; its failure arc leads to the next shorter one at the
-weight that absolute discounting leaves for it.  Texts are traversed from left
-to right, many at once; each step follows arcs or failure arcs and adds up
-log-probabilities.
-
-The bottom of the model is the add-0.1 unigram distribution of *all* training
-tokens.  Frequent words' counts travel in the automaton.  The other words are
-asked for from the full count table, packed by hash range: each chunk of texts
-sends its distinct rare words and gets their counts back.
+"""Language-model scores by weighted back-off.
+
+The model is that of all training texts: every word, and every n-gram that
+occurs ``LEAST`` times, however large the corpus.  A history passes the weight
+that absolute discounting leaves for it on to the next shorter one; at the
+bottom lies the add-0.1 unigram distribution of all training tokens.
+
+No task holds the model.  The texts are worked off in chunks, from short to
+long n-grams.  In each round a chunk sends its distinct histories, each with the
+words that follow it and how often training texts hold them, to the hash ranges
+of the histories.  A range adds up what all chunks sent, which makes it the
+model's table of these histories, and answers every chunk from it: the count of
+each n-gram, and of each history the number and the counts of its kept
+continuations.  A place is asked for in the next round only where its history is
+kept, so longer n-grams cost as much as there are.  Between rounds only answers
+are kept; the chunks are cut again from the texts.
 """
 
 from __future__ import annotations
 
-from collections.abc import Callable, Iterator
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -26,20 +27,25 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .bytetext import LOWER, SPACED_WORD, U64, HashIndex, mix, raw, runs, slices, sorted_counts, split
+from .bytetext import LOWER, SPACED_WORD, U64, combine, mix, raw, runs, slices, split
 from .packing import deltas, pack, undeltas, unpack
 from .shared import fold, parts, small_batches, written
 
 ORDER = 3
-#: At most so many words, and so many n-grams of each order, are sent to all tasks.
-WORD_LIMIT = 1 << 19
-GRAM_LIMIT = 1 << 20
+#: N-grams of two words and more are kept from so many occurrences on, at every size of the corpus.
+LEAST = 2
+#: About so many tokens of the corpus are counted in one hash range; a larger corpus has more ranges.
+WORD_LIMIT = 1 << 22
 DISCOUNT = 0.75
 ADDED = 0.1
-#: The end of a text, counted as a token.
-END = U64(0xE4D0F7E87A5C1D3B)
-_GATHERED = 4 << 20
-_LANE = 64
+#: The end of a text, counted as a token, and the history of its first token.
+END, BEGIN = U64(0xE4D0F7E87A5C1D3B), U64(0x5B1F3C9A27D4E681)
+_CHUNK_BYTES = 12 << 20
+_FIELDS = "kind int, key long, chunk long, cell binary, ids array<long>, held array<boolean>, asked array<boolean>"
+_KINDS = (pa.int32(), pa.int64(), pa.int64(), pa.binary(), pa.list_(pa.int64()), pa.list_(pa.bool_()), pa.list_(pa.bool_()))
+_NAMES = ["kind", "key", "chunk", "cell", "ids", "held", "asked"]
+#: Kinds of rows: a range's totals, and whole chunks; the number of a round marks its asked histories and their answers.
+_TOTAL, _OWN = 0, 1
 
 
 def _tokens(b: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
@@ -58,362 +64,268 @@ def _ranges(keys: np.ndarray, ranges: int) -> np.ndarray:
     return np.searchsorted(where, np.arange(ranges + 1, dtype=U64))
 
 
-def _count(docs: DataFrame, keys_of: Callable[[pa.RecordBatch], np.ndarray], ranges: int) -> DataFrame:
-    """Packed partial counts of 64-bit keys: ``key`` (hash range), ``cell``."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[np.ndarray] = []
-
-        def flush() -> pa.RecordBatch:
-            keys, n = sorted_counts(np.concatenate(held))
-            held.clear()
-            cut = _ranges(keys, ranges)
-            rows = [(r, pack(deltas(keys[cut[r] : cut[r + 1]]), n[cut[r] : cut[r + 1]].astype(np.uint32))) for r in range(ranges) if cut[r] < cut[r + 1]]
-            return pa.RecordBatch.from_arrays([pa.array([x[0] for x in rows], pa.int64()), pa.array([x[1] for x in rows], pa.binary())], ["key", "cell"])
-
-        for big in batches:
-            for b in slices(big, "text"):
-                held.append(keys_of(b))
-                if sum(map(len, held)) >= _GATHERED:
-                    yield flush()
-        if sum(map(len, held)):
-            yield flush()
+def _unmix(keys: np.ndarray) -> np.ndarray:
+    """The inverse of ``mix``."""
+    x = keys
+    x = x ^ (x >> U64(31)) ^ (x >> U64(62))
+    x = x * U64(pow(0x94D049BB133111EB, -1, 1 << 64))
+    x = x ^ (x >> U64(27)) ^ (x >> U64(54))
+    x = x * U64(pow(0xBF58476D1CE4E5B9, -1, 1 << 64))
+    return x ^ (x >> U64(30)) ^ (x >> U64(60))
 
-    return docs.select("text").mapInArrow(run, "key long, cell binary")
 
+@dataclass
+class _Chunk:
+    """Some texts between two rounds: what is summed up of each, and the places whose probability is still open."""
+
+    size: np.ndarray
+    learn: np.ndarray
+    known: np.ndarray
+    base: np.ndarray
+    score: np.ndarray
+    #: Distinct tokens and distinct histories, in order, and how often training texts hold each history (0s in the first round).
+    words: np.ndarray
+    hist: np.ndarray
+    times: np.ndarray
+    #: Open places in order: token, its word, its history, whether the n-gram can be kept, and its probability so far.
+    at: np.ndarray
+    word: np.ndarray
+    before: np.ndarray
+    full: np.ndarray
+    p: np.ndarray
+
+    @staticmethod
+    def of(size: np.ndarray, learn: np.ndarray, words: np.ndarray, word: np.ndarray) -> _Chunk:
+        hist = np.unique(np.append(words, BEGIN))
+        before = np.concatenate(([0], np.searchsorted(hist, words)[word][:-1]))
+        before[np.cumsum(size) - size] = np.searchsorted(hist, BEGIN)
+        n, places = len(size), len(word)
+        return _Chunk(
+            size, learn, np.zeros(n, np.int64), np.zeros(n), np.zeros(n), words, hist, np.zeros(len(hist), np.int64),
+            np.arange(places, dtype=np.int32), word, before.astype(np.int32), np.ones(places, np.uint8), np.zeros(places),
+        )
 
-def _summed(cells: pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
-    found = [unpack(c.as_py()) for c in cells]
-    keys = np.concatenate([undeltas(f[0]) for f in found])
-    n = np.concatenate([f[1] for f in found]).astype(np.int64)
-    order = np.argsort(keys, kind="stable")
-    at = runs(keys[order])
-    return keys[order][at[:-1]], np.add.reduceat(n[order], at[:-1])
+    @staticmethod
+    def cut(b: pa.RecordBatch) -> _Chunk:
+        tokens, first = _tokens(b)
+        words, word = np.unique(tokens, return_inverse=True)
+        return _Chunk.of(np.diff(first).astype(np.int32), np.array(b.column("learn").to_pylist(), dtype=np.uint8), words, word.reshape(-1).astype(np.int32))
 
+    def pack(self) -> bytes:
+        """The chunk as it is before the first round."""
+        return pack(self.size, self.learn, deltas(self.words), self.word)
 
-def _sum_words(key: tuple, table: pa.Table) -> pa.Table:
-    keys, n = _summed(table.column("cell"))
-    sizes = np.bincount(np.floor(np.log2(n)).astype(np.int64), minlength=64)
-    return pa.table({"key": pa.array([key[0].as_py()], pa.int64()), "distinct": pa.array([len(keys)], pa.int64()), "total": pa.array([int(n.sum())], pa.int64()), "sizes": pa.array([sizes.tolist()], pa.list_(pa.int64())), "cell": pa.array([pack(deltas(keys), n)], pa.binary())})
+    @staticmethod
+    def unpack(cell: bytes) -> _Chunk:
+        size, learn, words, word = unpack(cell)
+        return _Chunk.of(size, learn, undeltas(words), word)
 
+    @property
+    def text(self) -> np.ndarray:
+        """The text of each open place."""
+        return np.repeat(np.arange(len(self.size)), self.size)[self.at]
+
+    def grams(self) -> tuple[np.ndarray, np.ndarray]:
+        """Distinct n-grams that can be kept, by history and word, and which of them each full place has."""
+        on = self.full > 0
+        found, which = np.unique(self.before[on].astype(np.int64) * len(self.words) + self.word[on], return_inverse=True)
+        return found, which.reshape(-1)
+
+    def asks(self, k: int, own: np.ndarray, ranges: int, chunk: int) -> list[tuple]:
+        """Asked histories of round ``k`` by hash range; ``own`` says how often this chunk's training texts hold each."""
+        found, which = self.grams()
+        history, word = found // max(1, len(self.words)), found % max(1, len(self.words))
+        learn = self.learn[self.text[self.full > 0]] > 0
+        n = np.bincount(which[learn], minlength=len(found)).astype(np.uint32)
+        cut = _ranges(self.hist, ranges)
+        edge = np.searchsorted(history, cut)
+        rows = []
+        for r in range(ranges):
+            lo, hi, a, z = cut[r], cut[r + 1], edge[r], edge[r + 1]
+            if lo < hi:
+                near, local = np.unique(word[a:z], return_inverse=True)
+                follow = np.bincount(history[a:z] - lo, minlength=hi - lo).astype(np.uint32)
+                rows.append((k, r, chunk, pack(deltas(self.hist[lo:hi]), own[lo:hi], follow, deltas(self.words[near]), local.reshape(-1).astype(np.uint32), n[a:z]), None, None, None))
+        return rows
+
+    def settle(self, k: int, order: int, answers: list[np.ndarray], mass: float) -> None:
+        """Probabilities after round ``k``: places that stay open are those after a kept n-gram, whose history that n-gram is."""
+        n, own, sum_after, kinds_after = answers
+        text, texts = self.text, len(self.size)
+        if k == 2:
+            self.times = own
+            count = own[np.searchsorted(self.hist, self.words)][self.word]
+            self.p = (count + ADDED) / mass
+            self.base = np.bincount(text, weights=np.log10(self.p), minlength=texts)
+            self.known = np.bincount(text[count > 0], minlength=texts)
+        found, which = self.grams()
+        if len(n) != len(found) or len(own) != len(self.hist):
+            raise RuntimeError("a chunk met other texts than in the round before: read the input from files or a table")
+        got = np.zeros(len(self.at), dtype=np.int64)
+        got[self.full > 0] = n[which]
+        times = np.maximum(self.times, 1)
+        left = np.maximum(1.0 - (sum_after - DISCOUNT * kinds_after) / times, 1e-12)
+        self.p = np.where(got > 0, got - DISCOUNT, 0.0) / times[self.before] + left[self.before] * self.p
+        start = np.zeros(int(self.size.sum()) + 1, dtype=bool)
+        start[np.cumsum(self.size) - self.size] = True
+        again = np.zeros(len(self.at), dtype=bool)
+        if k < order:
+            again[1:] = (np.diff(self.at) == 1) & (got[:-1] > 0) & ~start[self.at[1:]]
+        self.score = self.score + np.bincount(text[~again], weights=np.log10(self.p[~again]), minlength=texts)
+        last = np.flatnonzero(again) - 1
+        hist, before = np.unique(combine([self.hist[self.before[last]], self.words[self.word[last]]], salt=k), return_inverse=True)
+        self.times = np.zeros(len(hist), dtype=np.int64)
+        self.times[before.reshape(-1)] = got[last]
+        self.hist, self.before = hist, before.reshape(-1).astype(np.int32)
+        self.at, self.word, self.full, self.p = self.at[again], self.word[again], (got[again] > 0).astype(np.uint8), self.p[again]
+
+
+def _table(rows: list[tuple]) -> pa.Table:
+    return pa.table({name: pa.array([x[j] for x in rows], kind) for j, (name, kind) in enumerate(zip(_NAMES, _KINDS, strict=True))})
+
+
+def _cut(ranges: int, whole: bool):
+    """The first round's asks of all texts, or the chunks themselves."""
+
+    def gathered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, size = [], 0
+        for big in batches:
+            for b in slices(big, "text"):
+                held.append(b)
+                size += b.column("text").nbytes
+                if size >= _CHUNK_BYTES:
+                    yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+                    held, size = [], 0
+        if held:
+            yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
 
-def _sum_grams(least: int):
-    def run(key: tuple, table: pa.Table) -> pa.Table:
-        keys, n = _summed(table.column("cell"))
-        on = n >= least
-        return pa.table({"gram": pa.array(keys[on].view(np.int64)), "n": pa.array(n[on])})
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        part = TaskContext.get().partitionId()
+        for seq, b in enumerate(gathered(batches)):
+            chunk = int(mix(np.array([part << 32 | seq], dtype=U64))[0] >> U64(1))
+            c = _Chunk.cut(b)
+            if whole:
+                rows = [(_OWN, chunk % ranges, chunk, c.pack(), b.column("doc_id").to_pylist(), b.column("held_out").to_pylist(), b.column("asked").to_pylist())]
+            else:
+                own = np.zeros(len(c.hist), dtype=np.int64)
+                own[np.searchsorted(c.hist, c.words)] = np.bincount(c.word[c.learn[c.text] > 0], minlength=len(c.words))
+                own[np.searchsorted(c.hist, BEGIN)] = np.count_nonzero(c.learn)
+                rows = c.asks(2, own, ranges, chunk)
+            yield from _table(rows).to_batches()
 
     return run
 
 
-@dataclass
-class Automaton:
-    """Words and arcs in sorted hash arrays. State 0 has no history; state 1 + w is the word w; deeper states follow."""
-
-    order: int
-    total: int
-    distinct: int
-    words: np.ndarray
-    counts: np.ndarray
-    levels: list[np.ndarray]
-    #: First state of the histories of each level (0: words).
-    base: list[int]
-    arc_keys: np.ndarray
-    arc_logs: np.ndarray
-    arc_next: np.ndarray
-    fail: np.ndarray
-    fail_log: np.ndarray
-
-    def open(self) -> Automaton:
-        self.word_at = HashIndex(self.words)
-        self.arc_at = HashIndex(self.arc_keys)
-        self.bottom = np.log10((self.counts + ADDED) / self.mass)
-        return self
-
-    @property
-    def mass(self) -> float:
-        return self.total + ADDED * (self.distinct + 1)
-
-    @property
-    def begin(self) -> int:
-        """State at the beginning of a text."""
-        return 1 + len(self.words)
-
-    def step(self, state: np.ndarray, word: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Next states and log10 weights; a rare word (-1) gives the failure weights down to the bottom only."""
-        log = np.zeros(len(state))
-        out = np.zeros(len(state), dtype=np.int64)
-        open_ = np.arange(len(state))
-        at = state.copy()
-        while len(open_):
-            s, w = at[open_], word[open_]
-            bottom = s == 0
-            if bottom.any():
-                done, known = open_[bottom], w[bottom] >= 0
-                log[done[known]] += self.bottom[w[bottom][known]]
-                out[done[known]] = 1 + w[bottom][known]
-                open_, s, w = open_[~bottom], s[~bottom], w[~bottom]
-            arc = np.where(w >= 0, self.arc_at.find(_arc(s, w)), -1)
-            hit = arc >= 0
-            log[open_[hit]] += self.arc_logs[arc[hit]]
-            out[open_[hit]] = self.arc_next[arc[hit]]
-            open_, s = open_[~hit], s[~hit]
-            log[open_] += self.fail_log[s]
-            at[open_] = self.fail[s]
-        return out, log
-
-    def score(self, word: np.ndarray, first: np.ndarray) -> np.ndarray:
-        """Sum of the log10 weights of each text, from one traversal; long texts go as pieces that begin order-1 tokens early."""
-        size = np.diff(first)
-        pieces = -(-size // _LANE)
-        text = np.repeat(np.arange(len(size)), pieces)
-        nth = np.arange(len(text)) - np.repeat(np.cumsum(pieces) - pieces, pieces)
-        start = first[:-1][text] + nth * _LANE
-        stop = np.minimum(start + _LANE, first[1:][text])
-        early = np.where(nth > 0, self.order - 1, 0)
-        state = np.where(nth > 0, 0, self.begin)
-        at = start - early
-        sums = np.zeros(len(text))
-        live = np.arange(len(text))
-        while len(live):
-            state[live], log = self.step(state[live], word[at[live]])
-            counted = at[live] >= start[live]
-            sums[live[counted]] += log[counted]
-            at[live] += 1
-            live = live[at[live] < stop[live]]
-        return np.bincount(text, weights=sums, minlength=len(size))
-
-
-def _arc(state: np.ndarray, word: np.ndarray) -> np.ndarray:
-    return mix((state.astype(U64) << U64(32)) | word.astype(np.int64).astype(np.uint32).astype(U64))
-
-
-def _histories(words: HashIndex, begin: int, levels: list[HashIndex], tokens: np.ndarray, first: np.ndarray):
-    """Word ids, and for each level the place of the n-gram that ends at each token (level 1: the word's own id)."""
-    word = words.find(tokens).astype(np.int64)
-    start = np.zeros(len(tokens), dtype=bool)
-    start[first[:-1]] = True
-    before = np.concatenate(([-1], word[:-1]))
-    before[start] = begin
-    ends = [word]
-    for index in levels:
-        ok = (before >= 0) & (word >= 0)
-        found = np.full(len(tokens), -1, dtype=np.int64)
-        found[ok] = index.find(_arc(before[ok], word[ok]))
-        ends.append(found)
-        before = np.concatenate(([-1], found[:-1]))
-        before[start] = -1
-    return word, start, ends, before
-
-
-def train(docs: DataFrame, order: int = ORDER, word_limit: int = WORD_LIMIT, gram_limit: int = GRAM_LIMIT) -> tuple[Automaton, DataFrame]:
-    """The automaton of all texts of ``docs``, and the full word-count table (``key`` hash range, ``cell``)."""
-    spark = docs.sparkSession
-    small_batches(spark)
-    ranges = 2 * parts(spark)
-    counted = _count(docs, lambda b: _tokens(b)[0], ranges).groupBy("key").applyInArrow(_sum_words, "key long, distinct long, total long, sizes array<long>, cell binary")
-    counted = written(counted, "word-counts")
-    stats = counted.select("distinct", "total", "sizes").collect()  # three numbers and 64 sizes a hash range
-    distinct, total = sum(r[0] for r in stats), sum(r[1] for r in stats)
-    sizes = np.sum([r[2] for r in stats], axis=0) if stats else np.zeros(64, np.int64)
-    over = np.cumsum(sizes[::-1])[::-1]
-    least = 1 << int(np.argmax(over <= word_limit))
-
-    def frequent(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            for c in b.column("cell").to_pylist():
-                keys, n = unpack(c)
-                keys = undeltas(keys)[n >= least]
-                yield pa.RecordBatch.from_arrays([pa.array(keys.view(np.int64)), pa.array(n[n >= least])], ["word", "n"])
-
-    words, counts = _sorted_pairs(counted.select("cell").mapInArrow(frequent, "word long, n long"))
-    begin, texts = len(words), int(counts[words == END][0]) if (words == END).any() else docs.count()
-    least = max(2, -(-total // gram_limit))
-    levels: list[np.ndarray] = []
-    level_counts = [np.append(counts, texts)]  # of each history: how often something follows it
-    for k in range(2, order + 1):
-        grams, n = _sorted_pairs(_count_order(docs, words, begin, levels, ranges).groupBy("key").applyInArrow(_sum_grams(least), "gram long, n long"))
-        levels.append(grams)
-        level_counts.append(n)
-    return _build(order, total, distinct, words, counts, levels, level_counts), counted
-
-
-def _sorted_pairs(df: DataFrame) -> tuple[np.ndarray, np.ndarray]:
-    got = df.toArrow()
-    keys, n = got.column(0).to_numpy().view(U64), got.column(1).to_numpy()
-    order = np.argsort(keys)
-    return keys[order], n[order]
-
-
-def _count_order(docs: DataFrame, words: np.ndarray, begin: int, levels: list[np.ndarray], ranges: int) -> DataFrame:
-    """Partial counts of n-grams one longer than the last level, where the shorter ones at both ends are kept."""
-    shared = docs.sparkSession.sparkContext.broadcast((words, levels))
-    opened: list = []
-
-    def keys_of(b: pa.RecordBatch) -> np.ndarray:
-        if not opened:
-            w, ls = shared.value
-            opened.extend((HashIndex(w), [HashIndex(x) for x in ls]))
-        tokens, first = _tokens(b)
-        word, start, ends, before = _histories(opened[0], begin, opened[1], tokens, first)
-        ok = (before >= 0) & (word >= 0) & (ends[-1] >= 0)
-        return _arc(before[ok], word[ok])
-
-    return _count(docs, keys_of, ranges)
+def _answer(k: int):
+    """Counts of the asked histories of one hash range and their n-grams of ``k`` words, and the range's totals."""
 
+    def run(key: tuple, table: pa.Table) -> pa.Table:
+        cells = table.column("cell").to_pylist()
+        got = [unpack(c) for c in cells]
+        total = distinct = 0
+        if got:
+            follow = np.concatenate([g[2] for g in got])
+            names, which = np.unique(np.concatenate([undeltas(g[0]) for g in got]), return_inverse=True)
+            which = which.reshape(-1)
+            own = np.zeros(len(names), dtype=np.int64)
+            np.add.at(own, which, np.concatenate([g[1] for g in got]))
+            history = np.repeat(which, follow)
+            gram = combine([names[history], np.concatenate([undeltas(g[3])[g[4]] for g in got])], salt=k)
+            o = np.argsort(gram, kind="stable")
+            cut = runs(gram[o])
+            count = np.add.reduceat(np.concatenate([g[5] for g in got]).astype(np.int64)[o], cut[:-1]) if len(o) else np.zeros(0, np.int64)
+            count[count < LEAST] = 0
+            n = np.empty(len(gram), dtype=np.int64)
+            n[o] = np.repeat(count, np.diff(cut)) if len(o) else 0
+            kept = count > 0
+            of = history[o[cut[:-1]]][kept]
+            kinds_after = np.bincount(of, minlength=len(names))
+            sum_after = np.bincount(of, weights=count[kept], minlength=len(names)).astype(np.int64)
+            word = names != BEGIN
+            total, distinct = int(own[word].sum()), int(np.count_nonzero(own[word]))
+            h = g0 = 0
+            for i, g in enumerate(got):
+                mine = which[h : h + len(g[0])]
+                cells[i] = pack(n[g0 : g0 + len(g[4])], own[mine], sum_after[mine], kinds_after[mine])
+                h, g0 = h + len(g[0]), g0 + len(g[4])
+        chunks = table.column("chunk").to_pylist()
+        return _table([(k, key[0].as_py(), x, c, None, None, None) for x, c in zip(chunks, cells, strict=True)] + [(_TOTAL, key[0].as_py(), None, pack(np.array([total, distinct])), None, None, None)])
 
-def _unmix(keys: np.ndarray) -> np.ndarray:
-    """The inverse of ``mix``: an arc key gives back its state and word."""
-    x = keys
-    x = x ^ (x >> U64(31)) ^ (x >> U64(62))
-    x = x * U64(pow(0x94D049BB133111EB, -1, 1 << 64))
-    x = x ^ (x >> U64(27)) ^ (x >> U64(54))
-    x = x * U64(pow(0xBF58476D1CE4E5B9, -1, 1 << 64))
-    return x ^ (x >> U64(30)) ^ (x >> U64(60))
+    return run
 
 
-def _build(order, total, distinct, words, counts, levels, level_counts) -> Automaton:
-    """Arcs and failure arcs of all kept n-grams, from short to long."""
+def _advance(k: int, order: int, total: int, distinct: int, ranges: int):
+    """A chunk with the answers of all rounds up to ``k``: what the next round asks, or after the last one the scores of the asked texts."""
     mass = total + ADDED * (distinct + 1)
-    bottom = np.log10((counts + ADDED) / mass)
-    base = [1]
-    states = 2 + len(words)  # no history, words, beginning of a text
-    for x in levels[: order - 2]:
-        base.append(states)
-        states += len(x)
-    fail, fail_log = np.zeros(states, dtype=np.int64), np.zeros(states)
-    keys, logs, nexts = [], [], []
-    lower_index, lower_logs, lower_next = None, None, None
-    for k, grams in enumerate(levels):  # k = 0: two words
-        if not len(grams):
-            break
-        pair = _unmix(grams)
-        history, word = (pair >> U64(32)).astype(np.int64), (pair & U64(0xFFFFFFFF)).astype(np.int64)
-        share = (level_counts[k + 1] - DISCOUNT) / level_counts[k][history]
-        left = 1.0 - np.bincount(history, weights=share, minlength=len(level_counts[k]))
-        state = base[k] + history
-        s = base[k]
-        fail_log[s : s + len(left)] = np.log10(np.maximum(left, 1e-12))
-        # the weight of the same word after the next shorter history
-        if k == 0:
-            short = bottom[word]
-        else:
-            f = fail[state]
-            arc = lower_index.find(_arc(f, word))
-            short = np.where(arc >= 0, lower_logs[np.maximum(arc, 0)], fail_log[f] + bottom[word])
-        log = np.log10(share + left[history] * 10.0**short)
-        if k + 1 < len(base):
-            nxt = base[k + 1] + np.arange(len(grams))
-            # a history fails to itself without its first word
-            if k == 0:
-                fail[nxt] = 1 + word
-            else:
-                fail[nxt] = lower_next[lower_index.find(_arc(fail[state], word))]
-        elif k == 0:
-            nxt = 1 + word
-        else:
-            arc = lower_index.find(_arc(fail[state], word))
-            nxt = np.where(arc >= 0, lower_next[np.maximum(arc, 0)], 1 + word)
-        key = _arc(state, word)
-        o = np.argsort(key)
-        lower_index, lower_logs, lower_next = HashIndex(key[o]), log[o], nxt[o]
-        keys.append(key)
-        logs.append(log)
-        nexts.append(nxt)
-    key = np.concatenate(keys) if keys else np.zeros(0, U64)
-    o = np.argsort(key)
-    join = lambda x, kind: (np.concatenate(x) if x else np.zeros(0))[o].astype(kind)
-    return Automaton(order, total, distinct, words, counts, levels, base, key[o], join(logs, np.float64), join(nexts, np.int64), fail, fail_log)
-
-
-def _scorer(shared, ranges: int):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model = shared.value.open()
-        part, seq = TaskContext.get().partitionId(), 0
-        for big in batches:
-            for b in slices(big, "text"):
-                chunk = int(mix(np.array([part << 32 | seq], dtype=U64))[0] >> U64(1))
-                seq += 1
-                tokens, first = _tokens(b)
-                word = model.word_at.find(tokens).astype(np.int64)
-                text = np.repeat(np.arange(b.num_rows), np.diff(first))
-                known = word >= 0
-                base = np.bincount(text[known], weights=model.bottom[word[known]], minlength=b.num_rows)
-                rare, rare_text = tokens[~known], text[~known]
-                asked, which = np.unique(rare, return_inverse=True)
-                about = pack(
-                    np.diff(first), np.bincount(text[known], minlength=b.num_rows), base, model.score(word, first),
-                    rare_text.astype(np.int32), which.astype(np.int32).reshape(-1), np.array([len(asked)]),
-                )
-                side = pa.array([x if x is not None else None for x in b.column("doc_id").to_pylist()], pa.int64())
-                cut = _ranges(asked, ranges)
-                rows = [(0, r, chunk, pack(deltas(asked[cut[r] : cut[r + 1]])), None, None) for r in range(ranges) if cut[r] < cut[r + 1]]
-                rows.append((1, chunk % ranges, chunk, about, side.to_pylist(), b.column("held_out").to_pylist()))
-                kinds = (pa.int32(), pa.int64(), pa.int64(), pa.binary(), pa.list_(pa.int64()), pa.list_(pa.bool_()))
-                yield pa.RecordBatch.from_arrays([pa.array([x[k] for x in rows], t) for k, t in enumerate(kinds)], ["kind", "key", "chunk", "cell", "ids", "held"])
-
-    return run
 
-
-def _look_up(key: tuple, asks: pa.Table, table: pa.Table) -> pa.Table:
-    """Counts of the asked words of one hash range; rows about whole chunks pass through."""
-    rows = asks.num_rows
-    keys, n = (np.zeros(0, U64), np.zeros(0, np.int64))
-    if table.num_rows:
-        keys, n = unpack(table.column("cell")[0].as_py())
-        keys = undeltas(keys)
-    kinds, cells = asks.column("kind").to_pylist(), []
-    for i in range(rows):
-        cell = asks.column("cell")[i].as_py()
-        if kinds[i] == 0:
-            (want,) = unpack(cell)
-            want = undeltas(want)
-            at = np.minimum(np.searchsorted(keys, want), max(0, len(keys) - 1))
-            cell = pack(np.where(keys[at] == want, n[at], 0) if len(keys) else np.zeros(len(want), np.int64))
-        cells.append(cell)
-    return pa.table({"kind": asks.column("kind"), "range": asks.column("key"), "chunk": asks.column("chunk"), "cell": pa.array(cells, pa.binary()), "ids": asks.column("ids"), "held": asks.column("held")})
-
-
-def _finish(total: int, mass: float):
     def run(key: tuple, table: pa.Table) -> pa.Table:
-        kinds, where = table.column("kind").to_numpy(), table.column("range").to_numpy()
-        own = int(np.flatnonzero(kinds == 1)[0])
-        size, known, base, score, text, which, _ = unpack(table.column("cell")[own].as_py())
-        answers = sorted((int(where[i]), i) for i in np.flatnonzero(kinds == 0).tolist())
-        n = np.concatenate([unpack(table.column("cell")[i].as_py())[0] for _, i in answers]) if answers else np.zeros(0, np.int64)
-        count = n[which]
-        rare = np.bincount(text, weights=np.log10((count + ADDED) / mass), minlength=len(size))
-        seen = np.bincount(text[count > 0], minlength=len(size))
-        return pa.table(
+        kinds, where = table.column("kind").to_numpy(), table.column("key").to_numpy()
+        own = int(np.flatnonzero(kinds == _OWN)[0])
+        c = _Chunk.unpack(table.column("cell")[own].as_py())
+        for j in range(2, k + 1):
+            got = [unpack(table.column("cell")[i].as_py()) for _, i in sorted((int(where[i]), i) for i in np.flatnonzero(kinds == j).tolist())]
+            c.settle(j, order, [np.concatenate([g[x] for g in got]) if got else np.zeros(0, np.int64) for x in range(4)], mass)
+        if k < order:
+            return _table(c.asks(k + 1, np.zeros(len(c.hist), np.int64), ranges, key[0].as_py()))
+        ids, held, asked = (table.column(x)[own].values for x in ("ids", "held", "asked"))
+        out = pa.table(
             {
-                "doc_id": table.column("ids")[own].values, "held_out": table.column("held")[own].values,
-                "n_tokens": pa.array(size, pa.int64()), "n_known": pa.array(known + seen, pa.int64()), "train_tokens": pa.array(np.full(len(size), total), pa.int64()),
-                "base_score": pa.array(base + rare), "score": pa.array(score + rare),
+                "doc_id": ids, "held_out": held, "n_tokens": pa.array(c.size, pa.int64()), "n_known": pa.array(c.known, pa.int64()),
+                "train_tokens": pa.array(np.full(len(c.size), total), pa.int64()), "base_score": pa.array(c.base), "score": pa.array(c.score),
             }
         )
+        return out.filter(asked)
 
     return run
 
 
-def score_texts(docs: DataFrame, model: Automaton, counted: DataFrame) -> DataFrame:
+@dataclass
+class Model:
+    """How texts are counted: the longest n-gram and the tokens of a hash range. The counts are made where they are asked for."""
+
+    order: int
+    word_limit: int
+
+
+def train(docs: DataFrame, order: int = ORDER, word_limit: int = WORD_LIMIT) -> tuple[Model, DataFrame]:
+    """The model's settings, and the training texts that ``score_texts`` counts."""
+    return Model(order, word_limit), docs.select(F.col("text").cast("string").alias("text"))
+
+
+def score_texts(docs: DataFrame, model: Model, learned: DataFrame) -> DataFrame:
     """``doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score`` per row of ``docs`` (``doc_id, held_out, text``).
 
     A null text is empty and scores its end token. The input must be read from a
     file or table, so that a lost task meets the same chunks again.
     """
-    spark = docs.sparkSession
+    asked = docs.select("doc_id", "held_out", "text", F.lit(False).alias("learn"), F.lit(True).alias("asked"))
+    others = learned.select(F.lit(None).cast("long").alias("doc_id"), F.lit(None).cast("boolean").alias("held_out"), "text", F.lit(True).alias("learn"), F.lit(False).alias("asked"))
+    return _scores(asked.unionByName(others), model)
+
+
+def _scores(rows: DataFrame, model: Model) -> DataFrame:
+    """Scores of the ``asked`` rows in the model of the rows to ``learn`` from, which may be the same ones."""
+    spark = rows.sparkSession
     small_batches(spark)
-    ranges = 2 * parts(spark)
-    shared = spark.sparkContext.broadcast(model)
-    asks = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "held_out", F.col("text").cast("string").alias("text"))
-    asks = asks.mapInArrow(_scorer(shared, ranges), "kind int, key long, chunk long, cell binary, ids array<long>, held array<boolean>")
-    answers = asks.groupBy("key").cogroup(counted.select("key", "cell").groupBy("key")).applyInArrow(_look_up, "kind int, range long, chunk long, cell binary, ids array<long>, held array<boolean>")
-    schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
-    return answers.groupBy("chunk").applyInArrow(_finish(model.total, model.mass), schema)
+    rows = rows.select(F.col("doc_id").cast("long").alias("doc_id"), "held_out", F.col("text").cast("string").alias("text"), "learn", "asked")
+    size = rows.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
+    ranges = max(2 * parts(spark), -(-int(size) // (6 * model.word_limit)))
+    asks, chunks = (rows.mapInArrow(_cut(ranges, whole), _FIELDS) for whole in (False, True))
+    total = distinct = 0
+    for k in range(2, model.order + 1):
+        answers = asks.groupBy("key").applyInArrow(_answer(k), _FIELDS)
+        if k < model.order or k == 2:
+            answers = written(answers, "lm-answers")
+        if k == 2:
+            sums = [unpack(r[0])[0] for r in answers.filter(F.col("kind") == _TOTAL).select("cell").collect()]  # two numbers a hash range
+            total, distinct = sum(int(x[0]) for x in sums), sum(int(x[1]) for x in sums)
+        chunks = chunks.unionByName(answers.filter(F.col("kind") != _TOTAL))
+        schema = _FIELDS if k < model.order else "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
+        asks = chunks.groupBy("chunk").applyInArrow(_advance(k, model.order, total, distinct, ranges), schema)
+    return asks
 
 
 def lm_report(docs: DataFrame, order: int = ORDER) -> DataFrame:
     """Scores of all ``docs`` (``doc_id``, ``text``), learned where crc32(doc_id) mod 10 is not 0."""
-    rows = docs.select("doc_id", (fold(10) == 0).alias("held_out"), "text")
-    model, counted = train(rows.filter("not held_out"), order)
-    return score_texts(rows, model, counted)
+    held_out = fold(10) == 0
+    return _scores(docs.select("doc_id", held_out.alias("held_out"), "text", (~held_out).alias("learn"), F.lit(True).alias("asked")), Model(order, WORD_LIMIT))

@@ -86,6 +86,17 @@ def test_language_model(spark, order, words):
             assert got[i]["score"] < 0
 
 
+def test_language_model_keeps_all_ngrams_at_any_size(spark):
+    """Few tokens a hash range, many words: what occurs twice is kept whatever the limit."""
+    r = random.Random(6)
+    train = [" ".join(f"w{int(r.paretovariate(0.6)) % 400}" for _ in range(80)) for _ in range(60)]
+    frame = h.docs(spark, train, False).selectExpr("doc_id", "false as held_out", "text")
+    model, learned = backoff_lm.train(frame, 3, word_limit=16)
+    got = {x["doc_id"]: x["score"] for x in backoff_lm.score_texts(frame, model, learned).collect()}
+    *_, score = ngram_model(train, 3, 2)
+    assert all(got[i] == pytest.approx(score(t)) for i, t in enumerate(train))
+
+
 def test_language_model_without_training(spark):
     none = h.docs(spark, ["a"], False).selectExpr("doc_id", "false as held_out", "text")
     model, counted = backoff_lm.train(none.limit(0))
