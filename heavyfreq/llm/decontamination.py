@@ -42,7 +42,7 @@ class Windows:
                 size = min(window, len(c))
                 for j in range(len(c) - size + 1):
                     groups.setdefault(size, {}).setdefault(tuple(c[j : j + size].tolist()), set()).add(item)
-        self.phrases = {size: (np.array(list(g), dtype=np.int64), [sorted(x) for x in g.values()]) for size, g in groups.items()}
+        self.phrases = {size: (np.array(list(g), dtype=np.int64), [list(x) for x in g.values()]) for size, g in groups.items()}
         self.shortest = min(self.phrases, default=0)
 
 
@@ -104,7 +104,7 @@ def _finder(shared, window: int):
                 cols |= {
                     "n_words": pa.array(words, pa.int64()),
                     "spans": pa.array(merged, pa.list_(pa.struct([("first", pa.int64()), ("stop", pa.int64())]))),
-                    "items": pa.array([sorted(x) for x in found], pa.list_(pa.string())),
+                    "items": pa.array([sorted(x, key=lambda v: (v is None, v or "")) for x in found], pa.list_(pa.string())),
                 }
                 yield pa.RecordBatch.from_pydict(cols)
 
@@ -129,7 +129,8 @@ def contaminated_spans(docs: DataFrame, items: DataFrame, window: int = WINDOW,
 
     Words are runs of ASCII letters and digits and non-ASCII characters, A-Z lower-cased. A window is ``window``
     consecutive words of an item; an item of fewer words, but not none, is one window. A null text has no words;
-    items without words are never found; equal items are all reported; an empty table of either kind gives no spans.
+    items without words are never found; items without an id are searched like all others and stand in ``items`` as one
+    null, last; equal items are all reported; an empty table of either kind gives no spans.
     Columns of ``docs`` named n_words, spans or items are replaced; its other columns stay.
 
     The benchmark is measured first and sent to the tasks in blocks of at most ``block_bytes`` (one item at least);
@@ -137,7 +138,7 @@ def contaminated_spans(docs: DataFrame, items: DataFrame, window: int = WINDOW,
     """
     spark = docs.sparkSession
     small_batches(spark)
-    listed = items.select(F.col("item_id").cast("string").alias("item_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).filter("text <> '' and item_id is not null")
+    listed = items.select(F.col("item_id").cast("string").alias("item_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).filter("text <> ''")
     total = listed.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
     blocks = max(1, -(-int(total) // max(1, block_bytes)))
     kind = "array<struct<first: bigint, stop: bigint>>"

@@ -1,3 +1,4 @@
+import hashlib
 import random
 
 import pytest
@@ -57,6 +58,13 @@ def test_decontamination(spark, block_bytes):
     assert decontamination_report(df.limit(0), table).count() == 0
 
 
+def test_items_without_an_id_contaminate(spark):
+    items = spark.createDataFrame([(None, "one two three"), ("b", "three four"), (None, "five")], "item_id string, text string")
+    got = {r["doc_id"]: r for r in decontamination_report(h.docs(spark, ["x one two three four", "five", "six"], False), items).collect()}
+    assert [(got[i]["n_hit"], got[i]["n_items"], got[i]["contaminated"]) for i in range(3)] == [(4, 2, True), (1, 1, True), (0, 0, False)]
+    assert got[0]["items_sha256"] == hashlib.sha256(b"b").hexdigest() and got[1]["items_sha256"] == hashlib.sha256(b"").hexdigest()
+
+
 def test_licences(spark):
     noise = "the of and this under a text of no licence at all " * 5
     mit = TEMPLATES["MIT"]
