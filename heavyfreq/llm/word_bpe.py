@@ -2,12 +2,11 @@
 
 No subword of the vocabulary used here goes on after white space, nor from an
 ASCII letter to an ASCII digit or mark, so a text's ids are the ids of such
-pieces one after another.  Spark counts the distinct pieces ("words") of all
-texts, the tokenizer encodes the most frequent of them once, up to a fixed
-number that is sent to every task, and texts get their ids by looking their
-words up by position.  The words beyond that number, few of which occur twice,
-are encoded by the tasks that meet them, once a task.  Decoding looks every id up in the table of
-pieces, which is as large as the vocabulary.
+pieces ("words") one after another.  Texts are cut in chunks.  A chunk sends its
+distinct words to hash ranges, each of which holds its part of the table of all
+distinct words, encodes every one of them once, and answers every chunk with the
+ids of its words; the chunk joins them back by position.  No table is sent to
+all tasks but that of the vocabulary's pieces, through which ids are decoded.
 """
 
 from __future__ import annotations
@@ -17,21 +16,26 @@ from operator import itemgetter
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import BinaryType, IntegerType, LongType, StringType, StructField, StructType
 
-from .bytetext import LOWER, U64, HashIndex, Words, byte_class, hash_ranges, raw, runs, slices, split
+from .bytetext import LOWER, U64, Words, byte_class, hash_ranges, mix, raw, slices, split
 from .packing import pack, unpack
-from .shared import small_batches, written
+from .shared import parts, small_batches
 
 #: Space, tab, line feed and carriage return are white space to every tokenizer; other characters stay inside words.
 BLANK_FREE = byte_class([(0x20, 0x20), (0x09, 0x0A), (0x0D, 0x0D)])
-#: Words sent to all tasks: about 8 MB at most.
-TABLE_WORDS = 1 << 18
-#: Distinct words that a task gathers before it hands them on.
-TASK_WORDS = 100_000
+#: Bytes of text of a chunk, about (one text at least), and of the texts whose words meet in one hash range.
+CHUNK_BYTES = 8 << 20
+RANGE_BYTES = 64 << 20
+#: Words that the tokenizer takes at once: what it returns is large.
+AT_ONCE = 4_000
 _LETTER = np.zeros(256, dtype=bool)
 _LETTER[65:91] = _LETTER[97:123] = True
+#: Kinds of rows: a chunk's words for one hash range, or the ids of these; and what the chunk keeps.
+_WORDS, _OWN = 0, 1
 
 
 def pieces_of(body: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, Words]:
@@ -72,154 +76,154 @@ def _tokenizer(text: str):
     return tok
 
 
-def _flush(hashes: list, words: list, counts: dict) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays(
-        [pa.array(np.array(hashes, dtype=U64).view(np.int64)), pa.array(words, pa.binary()), pa.array([counts[h] for h in hashes], pa.int64())], ["hash", "word", "n"]
-    )
-
-
-def distinct_words(docs: DataFrame) -> DataFrame:
-    """``hash, word, n`` for every distinct word of column ``text``."""
-
-    def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counts: dict[int, int] = {}
-        hashes: list[int] = []
-        words: list[bytes] = []
-        for big in batches:
-            for b in slices(big, "text"):
-                body, offsets = raw(b.column("text"))
-                body, w = pieces_of(body, offsets)
-                order = np.argsort(w.hash, kind="stable")
-                at = runs(w.hash[order])
-                first = order[at[:-1]]
-                data = body.tobytes()
-                for h, n, s, e in zip(w.hash[first].tolist(), np.diff(at).tolist(), w.start[first].tolist(), w.stop[first].tolist(), strict=True):
-                    if h in counts:
-                        counts[h] += n
-                    else:
-                        counts[h] = n
-                        hashes.append(h)
-                        words.append(data[s:e])
-                if len(hashes) >= TASK_WORDS:
-                    yield _flush(hashes, words, counts)
-                    counts, hashes, words = {}, [], []
-        if hashes:
-            yield _flush(hashes, words, counts)
-
-    found = docs.select("text").mapInArrow(gather, "hash long, word binary, n long")
-    return found.groupBy("hash", "word").agg(F.sum("n").alias("n"))
-
-
-def _encoder(tokenizer):
+def _pick(data: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """The cells of each range [start, start + size), one range after another."""
+    end = np.cumsum(size)
+    return data[np.repeat(start - (end - size), size) + np.arange(int(end[-1]) if len(end) else 0)]
+
+
+def chunks(batches: Iterator[pa.RecordBatch], column: str, limit: int) -> Iterator[pa.RecordBatch]:
+    """Rows whose texts hold about ``limit`` bytes, gathered from smaller batches and cut from larger ones."""
+    held, size = [], 0
+    for big in batches:
+        for b in slices(big, column, limit):
+            held.append(b)
+            size += b.column(column).nbytes
+            if size >= limit:
+                yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+                held, size = [], 0
+    if held:
+        yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+
+
+def _cut(ranges: int, chunk_bytes: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tok = _tokenizer(tokenizer.value)
-        for b in batches:
-            words = [x.decode("utf-8", "replace") for x in b.column("word").to_pylist()]
-            ids = [e.ids for e in tok.encode_batch(words, add_special_tokens=False)]
-            yield pa.RecordBatch.from_arrays([b.column("hash"), b.column("n"), pa.array([np.array(x, dtype="<u4").tobytes() for x in ids], pa.binary())], ["hash", "n", "ids"])
+        part = TaskContext.get().partitionId()
+        for seq, b in enumerate(chunks(batches, "text", chunk_bytes)):
+            chunk = int(mix(np.array([part << 32 | seq], dtype=U64))[0] >> U64(1))
+            body, w = pieces_of(*raw(b.column("text")))
+            names, head, which, times = np.unique(w.hash, return_index=True, return_inverse=True, return_counts=True)
+            # words are numbered from the most frequent one on: small numbers pack well
+            order = np.argsort(-times, kind="stable").astype(np.int32)
+            number = np.empty(len(order), dtype=np.int32)
+            number[order] = np.arange(len(order), dtype=np.int32)
+            start, size = w.start[head], (w.stop - w.start)[head]
+            edge = np.searchsorted(((names >> U64(32)) * U64(ranges)) >> U64(32), np.arange(ranges + 1, dtype=U64))
+            rows = [(_WORDS, r, pack(size[x:y].astype(np.uint32), _pick(body, start[x:y], size[x:y]))) for r, (x, y) in enumerate(zip(edge[:-1].tolist(), edge[1:].tolist(), strict=True)) if x < y]
+            rows.append((_OWN, chunk % ranges, pack(order, np.diff(w.first).astype(np.uint32), number[which.reshape(-1)])))
+            docs = b.column("_row")
+            at = pa.array([0] * len(rows) + [len(docs)], pa.int32())
+            yield pa.RecordBatch.from_arrays(
+                [pa.array([x[0] for x in rows], pa.int32()), pa.array([x[1] for x in rows], pa.int64()), pa.array([chunk] * len(rows), pa.int64()), pa.array([x[2] for x in rows], pa.binary()), pa.ListArray.from_arrays(at, docs)],
+                ["kind", "key", "chunk", "cell", "rows"],
+            )
 
     return run
 
 
-def word_table(docs: DataFrame, tokenizer, most: int = TABLE_WORDS) -> DataFrame:
-    """``hash, n, ids`` (little-endian 32-bit): the ``most`` most frequent words of ``docs``, each encoded once."""
-    counted = written(distinct_words(docs), "word-counts")
-    if counted.limit(most + 1).count() > most:
-        # the least count that at most so many words reach
-        sizes = sorted((r[0], r[1]) for r in counted.groupBy(F.least("n", F.lit(1 << 16)).alias("n")).count().collect())
-        over, least = 0, 1 << 16
-        for n, m in reversed(sizes):
-            if over + m > most:
-                break
-            over, least = over + m, n
-        counted = counted.filter(F.col("n") >= least)
-    return counted.mapInArrow(_encoder(tokenizer), "hash long, n long, ids binary")
-
-
-def _packed(table: DataFrame) -> bytes:
-    """The table's hashes (sorted), id counts and ids. Words that share a hash are left out."""
-    got = table.select("hash", "ids").toArrow().combine_chunks()
-    hashes = got.column("hash").to_numpy().view(U64)
-    flat, at = raw(got.column("ids").chunk(0)) if got.num_rows else (np.zeros(0, np.uint8), np.zeros(1, np.int64))
-    ids = flat.tobytes()
-    order = np.argsort(hashes)
-    at_run = runs(hashes[order])
-    order = order[at_run[:-1][np.diff(at_run) == 1]]
-    cells = [ids[at[i] : at[i + 1]] for i in order.tolist()]
-    return pack(hashes[order], np.array([len(c) // 4 for c in cells], dtype=np.int32), np.frombuffer(b"".join(cells), dtype="<u4"))
-
-
-def _looker(tokenizer, packed, pieces_too: bool):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hashes, sizes, flat = unpack(packed.value)
-        known, first = HashIndex(hashes), np.concatenate(([0], np.cumsum(sizes, dtype=np.int64)))
-        tok = _tokenizer(tokenizer.value)
-        pieces = [tok.id_to_token(i).encode() if tok.id_to_token(i) is not None else b"" for i in range(tok.get_vocab_size(with_added_tokens=True))]
-        late: dict[bytes, list[int]] = {}
-        for big in batches:
-            for b in slices(big, "text"):
-                body, offsets = raw(b.column("text"))
-                body, w = pieces_of(body, offsets)
-                at = known.find(w.hash).astype(np.int64)
-                missing = np.flatnonzero(at < 0)
-                extra_first, extra_size, extra = [], [], []
-                if len(missing):
-                    data, local, total = body.tobytes(), {}, len(flat)
-                    if len(late) > 30_000:
-                        late.clear()
-                    for i in missing.tolist():
-                        word = data[w.start[i] : w.stop[i]]
-                        if word not in local:
-                            if word not in late:
-                                late[word] = tok.encode(word.decode("utf-8", "replace"), add_special_tokens=False).ids
-                            local[word] = len(extra_first)
-                            extra_first.append(total)
-                            extra_size.append(len(late[word]))
-                            extra += late[word]
-                            total += len(late[word])
-                        at[i] = len(sizes) + local[word]
-                    all_first = np.concatenate((first[:-1], np.array(extra_first, dtype=np.int64)))
-                    all_size = np.concatenate((sizes, np.array(extra_size, dtype=np.int32)))
-                    source = np.concatenate((flat, np.array(extra, dtype="<u4")))
-                else:
-                    all_first, all_size, source = first[:-1], sizes, flat
-                size = all_size[at].astype(np.int64)
-                end = np.cumsum(size)
-                ids = source[np.repeat(all_first[at] - (end - size), size) + np.arange(int(end[-1]) if len(end) else 0)]
-                edge = np.concatenate(([0], end))[w.first]
-                cells = [ids[edge[i] : edge[i + 1]] for i in range(b.num_rows)]
-                out = [b.column(k) for k in b.schema.names if k != "text"]
-                names = [k for k in b.schema.names if k != "text"]
-                out += [pa.array(np.diff(edge), pa.int64()), pa.array([c.tobytes() for c in cells], pa.binary())]
-                names += ["n_tokens", "ids"]
-                if pieces_too:
-                    texts = [b" ".join(itemgetter(*c.tolist())(pieces)) if len(c) > 1 else (pieces[int(c[0])] if len(c) else b"") for c in cells]
-                    out.append(pa.array(texts, pa.binary()).cast(pa.string()))
-                    names.append("decoded")
-                yield pa.RecordBatch.from_arrays(out, names)
+def _tokenizer(text: str):
+    from tokenizers import Tokenizer
+
+    tok = Tokenizer.from_str(text)
+    tok.no_truncation()
+    tok.no_padding()
+    return tok
+
+
+def _encode(tokenizer):
+    """One hash range: each distinct word is encoded once, and every chunk gets number and ids of its words, in its own order."""
+    held: dict = {}
+
+    def run(key: tuple, table: pa.Table) -> pa.Table:
+        if "tok" not in held:
+            held["tok"] = _tokenizer(tokenizer.value)
+        kinds, cells = table.column("kind").to_numpy(), table.column("cell").to_pylist()
+        asked = np.flatnonzero(kinds == _WORDS).tolist()
+        got = [unpack(cells[i]) for i in asked]
+        if got:
+            body = np.concatenate([g[1] for g in got])
+            size = np.concatenate([g[0] for g in got]).astype(np.int64)
+            stop = np.cumsum(size)
+            _, head, which = np.unique(hash_ranges(body, stop - size, stop), return_index=True, return_inverse=True)
+            which, data = which.reshape(-1), body.tobytes()
+            words = [data[s:e].decode("utf-8", "replace") for s, e in zip((stop - size)[head].tolist(), stop[head].tolist(), strict=True)]
+            ids, many = [], np.empty(len(words), dtype=np.int64)
+            for i in range(0, len(words), AT_ONCE):
+                found = [e.ids for e in held["tok"].encode_batch(words[i : i + AT_ONCE], add_special_tokens=False)]
+                many[i : i + len(found)] = [len(x) for x in found]
+                ids.append(np.array([x for f in found for x in f], dtype=np.uint32))
+            flat, first = np.concatenate(ids), np.cumsum(many) - many
+            at = 0
+            for i, g in zip(asked, got, strict=True):
+                mine = which[at : at + len(g[0])]
+                cells[i] = pack(many[mine].astype(np.uint32), _pick(flat, first[mine], many[mine]))
+                at += len(g[0])
+        return table.set_column(table.schema.get_field_index("cell"), "cell", pa.array(cells, pa.binary()))
+
+    return run
+
+
+def _assemble(tokenizer, decode: bool):
+    """One chunk: ids by position from the answers of all ranges, and the pieces that they stand for."""
+    held: dict = {}
+
+    def run(key: tuple, table: pa.Table) -> pa.Table:
+        if decode and "pieces" not in held:
+            tok = _tokenizer(tokenizer.value)
+            named = [tok.id_to_token(i) for i in range(tok.get_vocab_size(with_added_tokens=True))]
+            held["pieces"] = [(x or "").encode() for x in named]
+        kinds, where = table.column("kind").to_numpy(), table.column("key").to_numpy()
+        own = int(np.flatnonzero(kinds == _OWN)[0])
+        order, words, number = unpack(table.column("cell")[own].as_py())
+        got = [unpack(table.column("cell")[i].as_py()) for _, i in sorted((int(where[i]), i) for i in np.flatnonzero(kinds == _WORDS).tolist())]
+        many = np.concatenate([g[0] for g in got]).astype(np.int64) if got else np.zeros(0, np.int64)
+        flat = np.concatenate([g[1] for g in got]) if got else np.zeros(0, np.uint32)
+        if len(many) != len(order):
+            raise RuntimeError("a chunk met other texts than when its words were sent: read the input from files or a table")
+        first, at = np.cumsum(many) - many, order[number]
+        size = many[at]
+        ids = _pick(flat, first[at], size).astype("<u4")
+        edge = np.concatenate(([0], np.cumsum(size)))[np.concatenate(([0], np.cumsum(words, dtype=np.int64)))]
+        cells = [ids[x:y] for x, y in zip(edge[:-1].tolist(), edge[1:].tolist(), strict=True)]
+        out = {"_row": table.column("rows").chunk(0)[own].values if table.column("rows").num_chunks == 1 else table.column("rows")[own].values}
+        out |= {"n_tokens": pa.array(np.diff(edge), pa.int64()), "ids": pa.array([c.tobytes() for c in cells], pa.binary())}
+        if decode:
+            pieces = held["pieces"]
+            texts = [b" ".join(itemgetter(*c.tolist())(pieces)) if len(c) > 1 else (pieces[int(c[0])] if len(c) else b"") for c in cells]
+            out["decoded"] = pa.array(texts, pa.binary()).cast(pa.string())
+        return pa.table(out)
 
     return run
 
 
-def encode_texts(docs: DataFrame, tokenizer_path: str, decode: bool = True, table_words: int = TABLE_WORDS) -> DataFrame:
+def encode_texts(docs: DataFrame, tokenizer_path: str, decode: bool = True, chunk_bytes: int = CHUNK_BYTES, range_bytes: int = RANGE_BYTES) -> DataFrame:
     """``docs`` without ``text``, with ``n_tokens`` long, ``ids`` (little-endian unsigned 32-bit) and, if asked, ``decoded``.
 
     Ids equal those of the tokenizer on the whole text without added special
     tokens; decoding joins the ids' pieces by one space. A null or blank text
     has no ids and decodes to an empty text; an empty table gives an empty
-    result; rows that repeat are encoded alike. Columns of ``docs`` named like
-    an output column are replaced, its other columns stay. The tokenizer must
-    end subwords at white space (its pieces are joined by spaces).
+    result; rows that repeat are encoded alike; a text longer than
+    ``chunk_bytes`` is a chunk of its own. Columns of ``docs`` named like an
+    output column are replaced, its other columns stay. The tokenizer must end
+    subwords at white space (its pieces are joined by spaces). The input must be
+    read from files or a table, so that a lost task meets the same chunks again.
     """
     spark = docs.sparkSession
     small_batches(spark)
     with open(tokenizer_path, encoding="utf-8") as f:
         tokenizer = spark.sparkContext.broadcast(f.read())
-    docs = docs.drop("n_tokens", "ids", "decoded").withColumn("text", F.col("text").cast("string"))
-    packed = spark.sparkContext.broadcast(_packed(word_table(docs, tokenizer, table_words)))
-    kept = [f for f in docs.schema.fields if f.name != "text"]
-    schema = docs.select(*[f"`{f.name}`" for f in kept], F.lit(0).cast("long").alias("n_tokens"), F.lit(b"").alias("ids"), *([F.lit("").alias("decoded")] if decode else [])).schema
-    return docs.mapInArrow(_looker(tokenizer, packed, decode), schema)
+    kept = [c for c in docs.columns if c not in ("text", "n_tokens", "ids", "decoded")]
+    rows = docs.select(F.struct(F.lit(0).alias("_"), *[F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(kept)]).alias("_row"), F.col("text").cast("string").alias("text"))
+    size = rows.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
+    ranges = max(2 * parts(spark), -(-int(size) // range_bytes))
+    row = rows.schema["_row"]
+    listed = rows.select(F.array("_row").alias("rows")).schema["rows"]
+    cells = StructType([StructField("kind", IntegerType()), StructField("key", LongType()), StructField("chunk", LongType()), StructField("cell", BinaryType()), listed])
+    asked = rows.mapInArrow(_cut(ranges, chunk_bytes), cells)
+    answered = asked.groupBy("key").applyInArrow(_encode(tokenizer), cells)
+    shown = StructType([row, StructField("n_tokens", LongType()), StructField("ids", BinaryType()), *([StructField("decoded", StringType())] if decode else [])])
+    out = answered.groupBy("chunk").applyInArrow(_assemble(tokenizer, decode), shown)
+    return out.select(*[F.col(f"_row.c{i}").alias(c) for i, c in enumerate(kept)], *shown.names[1:])
 
 
 def encoding_digests(docs: DataFrame, tokenizer_path: str) -> DataFrame:

@@ -2,6 +2,7 @@ import collections
 import hashlib
 import math
 import random
+import re
 import zlib
 
 import duckdb
@@ -15,23 +16,23 @@ from heavyfreq.llm.word_bpe import encode_texts, encoding_digests
 from . import helpers as h
 
 
-@pytest.mark.parametrize("table_words", [1 << 18, 5, 0])
-def test_bpe_equals_the_tokenizer(spark, table_words):
+@pytest.mark.parametrize("chunk_bytes,range_bytes", [(1 << 20, 1 << 20), (300, 200)])
+def test_bpe_equals_the_tokenizer(spark, chunk_bytes, range_bytes):
     from tokenizers import Tokenizer
 
     r = random.Random(3)
     alphabet = list("aAbJI'sdlve <|>endoftext12.,!?-\n\t") + ["́", "̌", "̇", "É", "ß", "Σ", "日", "—", " ", "<|endoftext|>", "'s", "İ"]
-    texts = [*h.ODD, *["".join(r.choice(alphabet) for _ in range(r.randrange(60))) for _ in range(300)]]
+    texts = [*h.ODD, "é日" * 6000, "q" * 10_000, *["".join(r.choice(alphabet) for _ in range(r.randrange(60))) for _ in range(300)]]
     tok = Tokenizer.from_file(vocabulary())
     tok.no_truncation()
     tok.no_padding()
     df = h.docs(spark, texts)
-    got = {x["doc_id"]: x for x in encode_texts(df, vocabulary(), table_words=table_words).collect()}
+    got = {x["doc_id"]: x for x in encode_texts(df, vocabulary(), chunk_bytes=chunk_bytes, range_bytes=range_bytes).collect()}
     for i, t in enumerate(texts):
         ids = tok.encode(t or "", add_special_tokens=False).ids
         assert np.frombuffer(got[i]["ids"], "<u4").tolist() == ids, t
         assert got[i]["n_tokens"] == len(ids) and got[i]["decoded"] == tok.decode(ids, skip_special_tokens=False) and got[i]["spans"] == "x"
-    if table_words == 5:
+    if chunk_bytes == 300:
         d = {x["doc_id"]: x for x in encoding_digests(df, vocabulary()).collect()}
         assert all(d[i]["ids_sha256"] == hashlib.sha256(got[i]["ids"]).hexdigest() for i in got)
         assert encode_texts(df.limit(0), vocabulary()).count() == 0
@@ -125,20 +126,77 @@ def test_language_id(spark):
     assert got[1004]["rejected"] and all(0 <= r["score"] <= 1 for r in got.values())
 
 
-def test_kneser_ney_sums_to_one():
-    words = ["banana", "bandana", "nab", "a"]
-    models = language_id.Models(["x"], [language_id.fit_language(words, np.array([5, 2, 1, 9]))], 30, 5).open()
-    # all continuations of a word's beginning: letters or the end
-    for start in ("ban", "", "zz"):
-        letters = [chr(97 + i) for i in range(26)]
-        longer, _ = models.word_scores([start + c for c in letters] + [start])
-        ends, _ = models.word_scores([start])
-        assert np.exp(ends[0, 0]) < 1
-    shares = language_id.fit_language(words, np.array([5, 2, 1, 9]))
-    for gram, share, context, passed in shares:
+def kneser_ney(words, counts, order, alphabet):
+    """Natural-log probability of a word by the definition of interpolated Kneser-Ney."""
+    seen = [collections.Counter() for _ in range(order + 1)]
+    for w, c in zip(words, counts, strict=True):
+        t = ["<", *w, ">"]
+        for k in range(1, order + 1):
+            for i in range(int(k == 1), len(t) - k + 1):
+                seen[k][tuple(t[i : i + k])] += c
+    kept, off = [{} for _ in range(order + 1)], [0.0] * (order + 1)
+    for k in range(1, order + 1):
+        for g, c in seen[k].items():
+            n = c if k == order or g[0] == "<" else sum(u[1:] == g for u in seen[k + 1])
+            if n:
+                kept[k][g] = n
+        a, b = (sum(v == x for v in kept[k].values()) for x in (1, 2))
+        off[k] = a / (a + 2 * b) if a and b else 0.5
+
+    def p(context, c):
+        k = len(context) + 1
+        low = p(context[1:], c) if context else 1 / (alphabet + 1)
+        after = {g: v for g, v in kept[k].items() if g[:-1] == context}
+        if not after:
+            return low
+        return (max(after.get((*context, c), 0) - off[k], 0) + sum(min(v, off[k]) for v in after.values()) * low) / sum(after.values())
+
+    def word(w):
+        t = ("<", *w, ">")
+        return sum(math.log(p(t[max(0, i - order + 1) : i], t[i])) for i in range(1, len(t)))
+
+    return word
+
+
+def test_kneser_ney_by_definition():
+    words, counts = ["banana", "bandana", "nab", "a", "日本語", "çà"], [5, 2, 1, 9, 2, 1]
+    models = language_id.Models(["x"], [language_id.fit_language(words, np.array(counts))], 12, 5).open()
+    want = kneser_ney(words, counts, 5, 12)
+    ask = ["banana", "ban", "zz", "nabandanab", "a", "日本", "x" * 70 + "banana", "BANANA"]
+    got, size = models.word_scores(ask)
+    assert got[:, 0] == pytest.approx([want(w.lower()) for w in ask], rel=1e-5) and size.tolist() == [len(w) + 1 for w in ask]
+    for gram, share, context, passed in language_id.fit_language(words, np.array(counts)):
         assert share.sum() + passed.sum() == pytest.approx(len(context))
 
 
+def test_language_scores_by_definition(spark):
+    """Predictions of whole texts against entropies from word scores; a long word counts whole."""
+    rows = labelled(120)
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    models = language_id.fit(docs)
+    ask = ["ba lu mi", "baba " + "torkenzik" * 200, "çéôu" * 300 + " ba", "— " * 150, "☃" * 400, "1 2 3", "", None, "É"]
+    frame = spark.createDataFrame([(i, t, 0.5) for i, t in enumerate(ask)], "doc_id long, text string, score double")
+    got = {r["doc_id"]: r for r in language_id.predict(frame, models).collect()}
+    models.open()
+    for i, t in enumerate(ask):
+        words = re.findall(r"[A-Za-z\u0080-\U0010ffff]+", t or "")
+        if not any(c.isalpha() for c in t or ""):
+            assert (got[i]["lang_pred"], got[i]["score"], got[i]["rejected"]) == ("und", 0.0, True)
+            continue
+        score, size = models.word_scores(words)
+        entropy = -score.sum(axis=0) / size.sum()
+        weight = np.exp(-(entropy - entropy.min()) * language_id.EVIDENCE * math.sqrt(size.sum()))
+        assert got[i]["lang_pred"] == models.languages[int(entropy.argmin())] and got[i]["score"] == pytest.approx(1 / weight.sum())
+    assert [got[i]["lang_pred"] for i in range(3)] == ["aa", "bb", "cc"]
+
+
+def test_rare_languages_are_not_rejected_unmeasured(spark):
+    rows = labelled(200) + [(5000 + i, "wex vox wix", "dd") for i in range(2)]
+    got = {r["doc_id"]: r for r in language_id.predict(spark.createDataFrame(rows, "doc_id long, text string, lang string"), language_id.fit(spark.createDataFrame(rows, "doc_id long, text string, lang string"))).collect()}
+    assert all(got[5000 + i]["lang_pred"] == "dd" and not got[5000 + i]["rejected"] for i in range(2))
+    assert not any(got[i]["rejected"] for i in range(200))
+
+
 def test_language_id_without_labels(spark):
     rows = spark.createDataFrame([(1, "abc", None), (2, None, None)], "doc_id long, text string, lang string")
     assert {r["lang_pred"] for r in language_id.language_report(rows).collect()} == {"und"}
