@@ -1,11 +1,12 @@
 """Licence notices in texts, by patience alignment with templates.
 
-A text is cut into regions around the words that a template uses; a region is
-aligned with the template by anchoring on words that occur once in either,
-keeping the longest increasing run of anchors, and aligning the gaps between
-them in the same way.  Coverage is the share of the template's words that are
-aligned.  Regions whose words could not reach the wanted coverage in any order
-are left out before alignment, which cannot lose a match.
+A text is cut into regions around the words that a template uses, and a region
+into windows where a notice may stand; a window is aligned with the template by
+anchoring on words that occur once in either, keeping the longest increasing run
+of anchors, and aligning the gaps between them in the same way.  Coverage is the
+share of the template's words that are aligned.  Regions and windows whose words
+could not reach the wanted coverage in any order are left out before alignment,
+which cannot lose a match.
 """
 
 from __future__ import annotations
@@ -154,13 +155,11 @@ def _scan(templates: dict[str, str], coverage: float, gap: int):
                         i = int(w.text[first])
                         first, stop = max(int(w.first[i]), first - gap), min(int(w.first[i + 1]), stop + gap)
                         inside = code[first:stop].tolist()
-                        if sum(min(n, counts[c]) for c, n in Counter(inside).items() if c in counts) < need:
+                        if _reach(inside, counts) < need:
                             continue
-                        for lo, hi in _pieces(inside, words):
-                            pairs = patience(inside[lo:hi], words)
-                            if len(pairs) >= need:
-                                at = first - int(w.first[i]) + lo
-                                found[i].append({"license": name, "coverage": len(pairs) / len(words), "first": at + pairs[0][0], "stop": at + pairs[-1][0] + 1})
+                        at = first - int(w.first[i])
+                        for lo, hi, aligned in notices(inside, words, need):
+                            found[i].append({"license": name, "coverage": aligned / len(words), "first": at + lo, "stop": at + hi})
                 cols = [b.column(n) for n in b.schema.names if n != "matches"]
                 names = [n for n in b.schema.names if n != "matches"]
                 kind = pa.list_(pa.struct([("license", pa.string()), ("coverage", pa.float64()), ("first", pa.int64()), ("stop", pa.int64())]))
@@ -175,15 +174,43 @@ def _lowered(arr: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return LOWER[body], offsets
 
 
-def _pieces(inside: list[int], words: list[int]) -> list[tuple[int, int]]:
-    """A region that holds a notice several times is cut before each repeat of its first telling word."""
-    repeats = Counter(c for c in inside if c in set(words))
-    once = [c for c in dict.fromkeys(words) if repeats.get(c)]
-    if not once or max(repeats[c] for c in once) == 1 or all(repeats[c] <= words.count(c) for c in once):
-        return [(0, len(inside))]
-    lead = min(once, key=lambda c: (abs(repeats[c] - max(1, min(repeats[x] for x in once))), words.index(c)))
-    starts = [max(0, i - words.index(lead)) for i, c in enumerate(inside) if c == lead]
-    return [(a, z) for a, z in zip(starts, [*starts[1:], len(inside)], strict=True) if a < z]
+def _reach(inside: list[int], counts: Counter) -> int:
+    """How many words of the template could be aligned if order did not matter."""
+    return sum(min(n, counts[c]) for c, n in Counter(inside).items() if c in counts)
+
+
+def notices(inside: list[int], words: list[int], need: int) -> list[tuple[int, int, int]]:
+    """Word ranges of a region that align with at least ``need`` words of a template, and how many: none overlaps another.
+
+    Of any ``len(words) - need + 1`` words of the template a match holds one in its place; the ones that are rarest in
+    the region say where windows may begin. A window is as long as the template, and as long again on both sides where
+    words were put in or left out; narrow windows come first, so that a notice that repeats is found each time.
+    """
+    m, n = len(words), len(inside)
+    counts = Counter(words)
+    places: dict[int, list[int]] = {}
+    for i, c in enumerate(inside):
+        if c in counts:
+            places.setdefault(c, []).append(i)
+    rare = sorted(range(m), key=lambda j: (len(places.get(words[j], ())), j))[: m - need + 1]
+    starts = sorted({i - j for j in rare for i in places.get(words[j], ())})
+    found: dict[tuple[int, int], int] = {}
+    for slack in sorted({0, 1 + m // 8, m}):
+        seen = set()
+        for s in starts:
+            lo, hi = max(0, s - slack), min(n, s + m + slack)
+            if (lo, hi) in seen or any(a <= s + m // 2 < z for a, z in found) or _reach(inside[lo:hi], counts) < need:
+                continue
+            seen.add((lo, hi))
+            pairs = patience(inside[lo:hi], words)
+            if len(pairs) >= need:
+                at = (lo + pairs[0][0], lo + pairs[-1][0] + 1)
+                found[at] = max(found.get(at, 0), len(pairs))
+    out: list[tuple[int, int, int]] = []
+    for (a, z), k in sorted(found.items(), key=lambda x: (-x[1], x[0][1] - x[0][0], x[0])):
+        if all(z <= x or y <= a for x, y, _ in out):
+            out.append((a, z, k))
+    return sorted(out)
 
 
 def license_matches(docs: DataFrame, templates: dict[str, str] | None = None, coverage: float = COVERAGE, gap: int = GAP) -> DataFrame:
@@ -191,7 +218,11 @@ def license_matches(docs: DataFrame, templates: dict[str, str] | None = None, co
 
     Words are runs of ASCII letters and digits and non-ASCII characters, A-Z
     lower-cased. A null text has no words and no matches; an empty table gives
-    an empty result; a notice that repeats is reported each time. Columns of
+    an empty result; a notice that repeats is reported each time, rows that
+    repeat are scanned alike. Texts of any length are scanned whole, some
+    megabytes at a time. Of overlapping matches of one template that with more
+    aligned words is reported, then the shorter, then the first. A region ends
+    after ``gap`` words without a telling word of the template. Columns of
     ``docs`` named n_words or matches are replaced; its other columns stay.
     """
     small_batches(docs.sparkSession)

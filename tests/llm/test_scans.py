@@ -2,9 +2,10 @@ import hashlib
 import random
 
 import pytest
+from pyspark.sql import functions as F
 
 from heavyfreq.llm.decontamination import contaminated_spans, decontamination_report, without_spans
-from heavyfreq.llm.license_scan import TEMPLATES, license_matches, license_report
+from heavyfreq.llm.license_scan import TEMPLATES, license_matches, license_report, notices
 from heavyfreq.llm.preference_format import conversations, neighbour_pairs, preference_records, preference_report, stale_reply_pairs
 
 from . import helpers as h
@@ -78,6 +79,45 @@ def test_licences(spark):
     assert license_report(h.docs(spark, texts).limit(0)).count() == 0
 
 
+def longest_common(a, b):
+    row = [0] * (len(b) + 1)
+    for x in a:
+        before = 0
+        for j, y in enumerate(b, 1):
+            before, row[j] = row[j], before + 1 if x == y else max(row[j], row[j - 1])
+    return row[-1]
+
+
+def test_notices_against_full_alignment():
+    """Planted notices are found, and no report says more than a full alignment of its range would."""
+    r = random.Random(11)
+    words = [r.randrange(25) for _ in range(18)]
+    for _ in range(150):
+        text, spots = [], []
+        for _ in range(r.randrange(4)):
+            text += [r.choice([-1, -1, *words[:3], 30]) for _ in range(r.randrange(14))]
+            copy = list(words)
+            for _ in range(r.randrange(3)):
+                copy[r.randrange(len(copy))] = -1
+            spots.append((len(text), len(text) + len(copy)))
+            text += copy
+        text += [r.choice([-1, 30, words[5]]) for _ in range(r.randrange(30))]
+        got = notices(text, words, 15)
+        assert all(15 <= k <= longest_common(text[a:z], words) for a, z, k in got)
+        assert all(a[1] <= b[0] for a, b in zip(got, got[1:], strict=False))
+        assert all(any(a < z2 and a2 < z for a2, z2, _ in got) for a, z in spots)
+        if not any(longest_common(text[i : i + 54], words) >= 15 for i in range(len(text))):
+            assert not got
+
+
+def test_notice_with_other_words_around(spark):
+    top = "This document is licensed under the GNU General Public License, version 3. In this report the general reader finds this and that of the work, and the public version of it."
+    far = "word " * 20_000
+    got = {x["doc_id"]: x for x in license_matches(spark.createDataFrame([(0, top, "m"), (1, far + top + far, "m"), (2, far, None), (2, far, None)], "doc_id long, text string, matches string")).collect()}
+    assert [m["license"] for m in got[0]["matches"]] == ["GPL-3.0 notice"] and [(m["license"], m["first"]) for m in got[1]["matches"]] == [("GPL-3.0 notice", 20_000)]
+    assert got[2]["matches"] == [] and got[2]["n_words"] == 20_000
+
+
 def test_preferences(spark):
     turns = [(0, 0, "user", "hi"), (0, 1, "assistant", "hello"), (0, 2, "user", "bye"), (1, 0, "user", "hi"), (1, 1, "assistant", "hey"), (2, 0, "user", "alone"), (None, 0, "user", "lost"), (4, 0, None, None), (5, 0, None, None)]
     turns += [(7, k, r, t) for k, (r, t) in enumerate((("user", "q"), ("assistant", "one"), ("user", "q2"), ("assistant", "two")))]
@@ -95,3 +135,13 @@ def test_preferences(spark):
     stale = preference_records(stale_reply_pairs(convs)).collect()
     assert [(x["pair_id"], x["n_common"]) for x in stale] == [(7, 3)] and stale[0]["rejected"].endswith("one\n") and stale[0]["chosen"].endswith("two\n")
     assert preference_report(df.limit(0)).count() == 0
+
+
+def test_long_conversations(spark):
+    turns = [(c, k, ("user", "assistant")[k % 2], f"turn {k}" if k < 1500 or c == 8 else f"other {k}") for c in (8, 9) for k in range(2000)]
+    df = spark.createDataFrame(turns, "conv_id long, turn long, role string, text string").withColumn("prompt", F.lit("x"))
+    got = preference_records(neighbour_pairs(conversations(df))).first()
+    assert got["n_common"] == 1500 and got["prompt"].count("<|") == 1500
+    for side, name in (("chosen", "turn"), ("rejected", "other")):
+        spans = [tuple(map(int, x.split(":"))) for x in got[f"{side}_mask"].split(",")]
+        assert [got[side][a:b] for a, b in spans] == [f"{name} {k}" for k in range(1501, 2000, 2)]
