@@ -83,8 +83,9 @@ def fit(docs: DataFrame, labels: DataFrame, most: int = TRAIN_TEXTS) -> np.ndarr
     """Weights of all cells and the bias, from texts of ``docs`` (``doc_id, text``) that ``labels`` (``doc_id, toxic``) marks.
 
     About ``most`` labelled texts take part, chosen by a hash of the id; a text
-    with several labels counts as toxic if one says so. Without labelled texts
-    all weights are zero.
+    with several labels counts as toxic if one says so; null texts count as
+    empty, whole texts take part however long, rows that repeat are examples of
+    their own. Without labelled texts all weights are zero.
     """
     small_batches(docs.sparkSession)
     marked = labels.filter("doc_id is not null and toxic is not null").groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
@@ -107,15 +108,21 @@ def _scorer(shared):
         for big in batches:
             for b in slices(big, "text"):
                 at, first = features(*raw(b.column("text")))
-                sums = np.concatenate(([0.0], np.cumsum(w[at])))
-                score = 1.0 / (1.0 + np.exp(-np.clip(sums[first[1:]] - sums[first[:-1]] + w[-1], -35, 35)))
+                some, sums = first[1:] > first[:-1], np.zeros(b.num_rows)
+                if len(at):
+                    sums[some] = np.add.reduceat(w[at], first[:-1][some])
+                score = 1.0 / (1.0 + np.exp(-np.clip(sums + w[-1], -35, 35)))
                 yield pa.RecordBatch.from_arrays([*b.columns, pa.array(score)], [*b.schema.names, "score"])
 
     return run
 
 
 def score_texts(docs: DataFrame, weights: np.ndarray) -> DataFrame:
-    """``docs`` with ``score`` (0 to 1), from column ``text`` alone. A null text scores as an empty one."""
+    """``docs`` with ``score`` (0 to 1), from column ``text`` alone.
+
+    A null text scores as an empty one, by the bias alone; long texts count whole, each feature once. Rows that repeat
+    score alike; an empty table gives an empty result. A column of ``docs`` named score is replaced, the others stay.
+    """
     small_batches(docs.sparkSession)
     docs = docs.drop("score").withColumn("text", F.col("text").cast("string"))
     on = np.flatnonzero(weights)

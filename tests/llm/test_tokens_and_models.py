@@ -8,6 +8,7 @@ import zlib
 import duckdb
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from heavyfreq.llm import backoff_lm, language_id, toxicity
 from heavyfreq.llm.queries import ORACLE_SQL, QUERIES, vocabulary
@@ -221,6 +222,42 @@ def test_toxicity(spark):
     assert toxicity.toxicity_report(docs, marks.limit(0)).count() == len(rows) and toxicity.toxicity_report(docs.limit(0), marks).count() == 0
 
 
+def plain_ftrl(texts, labels, epochs):
+    """Weights by feature, one example after another, from the update rule."""
+    z, n = collections.defaultdict(float), collections.defaultdict(float)
+
+    def weight(c):
+        l1 = 0.0 if c == "bias" else toxicity.L1
+        return 0.0 if abs(z[c]) <= l1 else (math.copysign(l1, z[c]) - z[c]) / ((toxicity.BETA + math.sqrt(n[c])) / toxicity.ALPHA + toxicity.L2)
+
+    def cells(t):
+        w = h.plain(t)
+        return {*w, *zip(w, w[1:], strict=False), *((a, None, b) for a, b in zip(w, w[2:], strict=False)), "bias"}
+
+    for _ in range(epochs):
+        for t, y in zip(texts, labels, strict=True):
+            on = sorted(cells(t), key=str)
+            old = {c: weight(c) for c in on}
+            g = 1 / (1 + math.exp(-sum(old.values()))) - y
+            for c in on:
+                step = (math.sqrt(n[c] + g * g) - math.sqrt(n[c])) / toxicity.ALPHA
+                z[c] += g - step * old[c]
+                n[c] += g * g
+    return lambda t: 1 / (1 + math.exp(-sum(weight(c) for c in cells(t))))
+
+
+def test_toxicity_by_definition(spark):
+    r = random.Random(12)
+    texts = [" ".join(r.choice(["good", "bad", "fine", "vile", f"w{r.randrange(9)}"]) for _ in range(r.randrange(12))) for _ in range(150)]
+    labels = [int("vile" in t) for t in texts]
+    docs = spark.createDataFrame([(i, t, "s") for i, t in enumerate(texts)] + [(900, None, "s"), (901, "vile " * 30_000, "s")], "doc_id long, text string, score string")
+    weights = toxicity.fit(docs, spark.createDataFrame([(i, y) for i, y in enumerate(labels)], "doc_id long, toxic int"))
+    order = [x["doc_id"] for x in docs.filter("doc_id < 900").orderBy(F.pmod(F.xxhash64("doc_id", F.lit("toxicity")), F.lit(1 << 30)), "text").collect()]
+    score = plain_ftrl([texts[i] for i in order], [labels[i] for i in order], toxicity.EPOCHS)
+    got = {x["doc_id"]: x["score"] for x in toxicity.score_texts(docs, weights).collect()}
+    assert all(got[i] == pytest.approx(score(t), rel=1e-6) for i, t in [*enumerate(texts), (900, ""), (901, "vile " * 3)])
+
+
 TABLES = "documents benchmark conversations labels".split()
 
 
