@@ -16,38 +16,50 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .bytetext import LOWER, PLAIN_WORD, HashIndex, raw, slices, split
+from .bytetext import LOWER, PLAIN_WORD, HashIndex, combine, raw, slices, split
 from .fm_index import FMIndex
 from .shared import small_batches
 
 WINDOW = 10
 #: Bytes of benchmark text sent to every task at once; a larger benchmark goes in several passes.
-BLOCK_BYTES = 32 << 20
+BLOCK_BYTES = 8 << 20
+#: Windows searched at once.
+AT_ONCE = 1 << 17
 
 
 class Windows:
-    """All windows of some items: words as codes from 1 on, and the items of each distinct window."""
+    """All windows of some items, as places in the items' word codes (from 1 on), and the items of each distinct window."""
 
     def __init__(self, items: list[tuple[str, str]], window: int):
-        texts = pa.array([t or "" for _, t in items], pa.large_string())
-        body, offsets = raw(texts)
+        body, offsets = raw(pa.array([t or "" for _, t in items], pa.large_string()))
         w = split(LOWER[body], offsets, PLAIN_WORD)
-        vocabulary = np.unique(w.hash)
-        self.words = HashIndex(vocabulary)
-        codes = np.searchsorted(vocabulary, w.hash) + 1
-        groups: dict[int, dict[tuple, set]] = {}
-        for i, (item, _) in enumerate(items):
-            c = codes[w.first[i] : w.first[i + 1]]
-            if len(c):
-                size = min(window, len(c))
-                for j in range(len(c) - size + 1):
-                    groups.setdefault(size, {}).setdefault(tuple(c[j : j + size].tolist()), set()).add(item)
-        self.phrases = {size: (np.array(list(g), dtype=np.int64), [list(x) for x in g.values()]) for size, g in groups.items()}
-        self.shortest = min(self.phrases, default=0)
-
-
-def _shard_hits(body: np.ndarray, offsets: np.ndarray, win: Windows) -> tuple[object, list[tuple[int, int, int, list[str]]]]:
-    """The shard's words, and occurrences as (text, first word, number of words, items)."""
+        vocabulary, codes = np.unique(w.hash, return_inverse=True)
+        self.vocabulary, self.codes = vocabulary, (codes.reshape(-1) + 1).astype(np.int32)
+        self.names = [name for name, _ in items]
+        count = np.diff(w.first)
+        #: Per window size: first word of each distinct window, and its items as a list of lists laid end to end.
+        self.sizes: dict[int, tuple[np.ndarray, np.ndarray, np.ndarray]] = {}
+        for size in np.unique(np.minimum(count[count > 0], window)).tolist():
+            of = np.flatnonzero(count == size) if size < window else np.flatnonzero(count >= window)
+            many = count[of] - size + 1
+            start = np.repeat(w.first[of] - (np.cumsum(many) - many), many) + np.arange(int(many.sum()))
+            item = np.repeat(of, many)
+            key = combine([w.hash[start + j] for j in range(size)], salt=size)
+            order = np.lexsort((item, key))
+            key, item = key[order], item[order]
+            fresh = np.concatenate(([True], key[1:] != key[:-1]))
+            once = fresh | np.concatenate(([True], item[1:] != item[:-1]))
+            first = np.append(np.flatnonzero(fresh[once]), np.count_nonzero(once))
+            self.sizes[size] = (start[order][fresh].astype(np.int32), first.astype(np.int32), item[once].astype(np.int32))
+        self.shortest = min(self.sizes, default=0)
+
+    def open(self) -> Windows:
+        self.words = HashIndex(self.vocabulary)
+        return self
+
+
+def _shard_hits(body: np.ndarray, offsets: np.ndarray, win: Windows) -> tuple[object, list[tuple[int, int, int, np.ndarray]]]:
+    """The shard's words, and occurrences as (text, first word, number of words, numbers of the items)."""
     w = split(LOWER[body], offsets, PLAIN_WORD)
     if not win.shortest or not len(w.hash):
         return w, []
@@ -70,35 +82,41 @@ def _shard_hits(body: np.ndarray, offsets: np.ndarray, win: Windows) -> tuple[ob
     text = np.where(where >= 0, code[np.maximum(where, 0)], 0).astype(np.int64)
     index = FMIndex(text)
     hits = []
-    for size, (phrases, items) in win.phrases.items():
-        lo, hi = index.search(phrases)
-        found = np.flatnonzero(hi > lo)
-        many = (hi - lo)[found]
-        if not len(found):
-            continue
-        rows = np.repeat(lo[found] - (np.cumsum(many) - many), many) + np.arange(int(many.sum()))
-        at = where[index.locate(rows)]
-        which = np.repeat(found, many)
-        hits += [(int(w.text[a]), int(a), size, items[k]) for a, k in zip(at.tolist(), which.tolist(), strict=True)]
+    present = np.zeros(len(win.vocabulary) + 1, dtype=bool)
+    present[text] = True
+    for size, (starts, first, items) in win.sizes.items():
+        for k in range(0, len(starts), AT_ONCE):
+            phrases = win.codes[starts[k : k + AT_ONCE, None] + np.arange(size, dtype=np.int32)]
+            can = np.flatnonzero(present[phrases].all(axis=1))
+            lo, hi = index.search(phrases[can].astype(np.int64))
+            found = np.flatnonzero(hi > lo)
+            if not len(found):
+                continue
+            many = (hi - lo)[found]
+            rows = np.repeat(lo[found] - (np.cumsum(many) - many), many) + np.arange(int(many.sum()))
+            at = where[index.locate(rows)]
+            which = np.repeat(can[found] + k, many)
+            hits += [(int(w.text[a]), int(a), size, items[first[x] : first[x + 1]]) for a, x in zip(at.tolist(), which.tolist(), strict=True)]
     return w, hits
 
 
-def _finder(shared, window: int):
+def _finder(shared):
     state: dict = {}
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         if "win" not in state:
-            state["win"] = Windows(shared.value, window)
+            state["win"] = shared.value.open()
         for big in batches:
             for b in slices(big, "text"):
                 w, hits = _shard_hits(*raw(b.column("text")), state["win"])
+                names = state["win"].names
                 words = np.diff(w.first)
                 spans: list[list] = [list(x or []) for x in b.column("spans").to_pylist()]
                 found: list[set] = [set(x or []) for x in b.column("items").to_pylist()]
                 for t, first, size, items in hits:
                     a = first - int(w.first[t])
                     spans[t].append({"first": a, "stop": a + size})
-                    found[t].update(items)
+                    found[t].update(names[k] for k in items.tolist())
                 merged = [_merge(s) for s in spans]
                 cols = {name: b.column(name) for name in b.schema.names}
                 cols |= {
@@ -131,6 +149,7 @@ def contaminated_spans(docs: DataFrame, items: DataFrame, window: int = WINDOW,
     consecutive words of an item; an item of fewer words, but not none, is one window. A null text has no words;
     items without words are never found; items without an id are searched like all others and stand in ``items`` as one
     null, last; equal items are all reported; an empty table of either kind gives no spans.
+    Texts of any length are searched whole; rows that repeat are searched alike.
     Columns of ``docs`` named n_words, spans or items are replaced; its other columns stay.
 
     The benchmark is measured first and sent to the tasks in blocks of at most ``block_bytes`` (one item at least);
@@ -146,8 +165,8 @@ def contaminated_spans(docs: DataFrame, items: DataFrame, window: int = WINDOW,
     schema = out.schema
     for k in range(blocks):
         part = listed if blocks == 1 else listed.filter(F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks)) == k)
-        block = spark.sparkContext.broadcast([(r[0], r[1]) for r in part.collect()])
-        out = out.mapInArrow(_finder(block, window), schema)
+        block = spark.sparkContext.broadcast(Windows([(r[0], r[1]) for r in part.collect()], window))
+        out = out.mapInArrow(_finder(block), schema)
     return out
 
 

@@ -4,7 +4,7 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
-from heavyfreq.llm.decontamination import contaminated_spans, decontamination_report, without_spans
+from heavyfreq.llm.decontamination import Windows, contaminated_spans, decontamination_report, without_spans
 from heavyfreq.llm.license_scan import TEMPLATES, license_matches, license_report, notices
 from heavyfreq.llm.preference_format import conversations, neighbour_pairs, preference_records, preference_report, stale_reply_pairs
 
@@ -79,6 +79,19 @@ def test_licences(spark):
     assert license_report(h.docs(spark, texts).limit(0)).count() == 0
 
 
+def test_windows_stay_small():
+    import tracemalloc
+
+    r = random.Random(5)
+    items = [(str(k), " ".join(f"w{r.randrange(9000)}" for _ in range(1000))) for k in range(170)]
+    size = sum(len(t) for _, t in items)
+    tracemalloc.start()
+    win = Windows(items, 10)
+    held, peak = tracemalloc.get_traced_memory()
+    tracemalloc.stop()
+    assert held < 5 * size and peak < 50 * size and len(win.sizes[10][0]) == 170 * 991
+
+
 def longest_common(a, b):
     row = [0] * (len(b) + 1)
     for x in a:
