@@ -25,6 +25,8 @@ from .shared import parts, small_batches, written
 from .shingle_frequency import CELLS, ordered_sets
 
 WIDTH, NUM, DEN = 5, 80, 100
+#: Bytes of text whose shingles meet in one hash range, about: a larger corpus has more ranges.
+RANGE_BYTES = 16 << 20
 _NO_ID = -(2**63)
 
 
@@ -77,7 +79,9 @@ def similar_components(docs: DataFrame, width: int = WIDTH, num: int = NUM, den:
     spark = docs.sparkSession
     small_batches(spark)
     light = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(_NO_ID)).alias("doc_id"), F.col("text").cast("string").alias("text"))
-    rows = written(ordered_sets(light, width, num, den, 2 * parts(spark)), "shingle-sets")
+    size = light.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
+    ranges = max(2 * parts(spark), -(-int(size) // RANGE_BYTES))
+    rows = written(ordered_sets(light, width, num, den, ranges), "shingle-sets")
     sets = written(
         rows.filter("prefix is not null").groupBy("sig").agg(F.min("doc_id").alias("rep"), *(F.first(c).alias(c) for c in ("n", "prefix", "alone", "bits", "body"))).drop("sig"),
         "sets",
