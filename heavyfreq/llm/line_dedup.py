@@ -14,10 +14,10 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .candidate_links import linked_components
-from .shared import written
+from .shared import parts, written
 
 THRESHOLD = 2
-#: Shorter lines are never taken for duplicates.
+#: Shorter lines are duplicates of equal lines only; blank ones never are.
 LEAST_CHARS = 20
 #: Lines whose texts are fetched by sending their ids to all tasks (8 bytes each); more of them are fetched by a shuffle.
 SENT_IDS = 2_000_000
@@ -131,10 +131,10 @@ def within(a: str, b: str, k: int) -> Column:
 
 
 def lines_of(docs: DataFrame, least: int = LEAST_CHARS) -> DataFrame:
-    """``doc_id, line_no`` (from 0), ``line``, ``n`` (characters) of the lines that are long enough."""
+    """``doc_id, line_no`` (from 0), ``line``, ``n`` (characters) of the lines of ``least`` characters or more that are not blank."""
     light = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(_NO_ID)).alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     lines = light.select("doc_id", F.posexplode(F.split("text", "\n")).alias("line_no", "line"))
-    return lines.withColumn("n", F.length("line")).filter(F.col("n") >= least)
+    return lines.withColumn("n", F.length("line")).filter((F.col("n") >= least) & (F.trim("line", F.lit(" \t\r")) != ""))
 
 
 def line_classes(lines: DataFrame, k: int = THRESHOLD) -> DataFrame:
@@ -165,18 +165,33 @@ def duplicate_lines(docs: DataFrame, k: int = THRESHOLD, least: int = LEAST_CHAR
 
     Lines are cut at line feeds. Two lines of ``least`` characters or more are
     near duplicates within ``k`` edits of single characters, and classes are
-    the connected components of that relation. A null text has one empty line.
-    Rows that repeat an id share its lines; of one place in equal rows none is
-    a duplicate of the other.
+    the connected components of that relation; shorter lines are in one class
+    when they are equal. Blank lines (of spaces, tabs and carriage returns only)
+    are never dropped. A null text has one empty line. Rows that repeat an id
+    share its lines; of one place in equal rows none is a duplicate of the other.
+    Lines and texts of any length count whole; an empty table gives an empty
+    result; further columns are ignored.
     """
-    lines = lines_of(docs, least)
-    classes = line_classes(lines, k)
-    places = lines.select("doc_id", "line_no", F.unhex(F.md5("line")).alias("id"))
-    placed = places.join(classes, places["id"] == classes["node"], "left").select("doc_id", "line_no", F.coalesce("component", "id").alias("class"))
+    classes = line_classes(lines_of(docs, least), k)
     # place as one number, so that the minimum is a hash aggregate
-    placed = placed.withColumn("place", F.expr("cast(doc_id as decimal(20, 0)) * cast(4294967296 as decimal(10, 0)) + line_no"))
-    first = placed.groupBy("class").agg(F.min("place").alias("first"), F.count("*").alias("m")).filter("m > 1").select("class", "first")
-    return placed.join(first, "class").filter("place > first").select("doc_id", "line_no")
+    place = F.expr("cast(doc_id as decimal(20, 0)) * cast(4294967296 as decimal(10, 0)) + line_no")
+    at = lines_of(docs, 1).select("doc_id", "line_no", F.unhex(F.md5("line")).alias("id"), place.alias("place"))
+    # copies of a line are added up before they meet, so that a line of a third of all rows is one row a task
+    each = at.groupBy("id").agg(F.min("place").alias("lo"), F.count("*").alias("m"))
+    each = each.join(classes, each["id"] == classes["node"], "left").select("id", "lo", "m", F.coalesce("component", "id").alias("class"))
+    first = each.groupBy("class").agg(F.min("lo").alias("first"), F.sum("m").alias("all")).filter("all > 1").select("class", "first")
+    again = written(each.join(first, "class").select("id", "m", "first"), "line-classes")
+    # rows of the most frequent lines are dealt over several tasks; as many lines as this are in the list at most
+    spark = docs.sparkSession
+    share = 4 * parts(spark)
+    total = again.agg(F.coalesce(F.sum("m"), F.lit(0)).alias("t")).first()[0]
+    hot = again.filter(F.col("m") * share > total).select("id")
+    dealt = F.when(F.col("hot").isNotNull(), F.expr(f"cast(pmod(xxhash64(place), {share}) as int)")).otherwise(0)
+    mark = F.broadcast(hot.select(F.col("id").alias("hot")))
+    rows = at.join(mark, F.col("id") == F.col("hot"), "left").select("doc_id", "line_no", "id", "place", dealt.alias("deal"))
+    each_deal = F.when(F.col("hot").isNotNull(), F.sequence(F.lit(0), F.lit(share - 1))).otherwise(F.array(F.lit(0)))
+    firsts = again.join(mark, F.col("id") == F.col("hot"), "left").select("id", "first", F.explode(each_deal).alias("deal"))
+    return rows.join(firsts, ["id", "deal"]).filter("place > first").select("doc_id", "line_no")
 
 
 def line_report(docs: DataFrame, k: int = THRESHOLD) -> DataFrame:

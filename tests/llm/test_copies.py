@@ -55,7 +55,8 @@ def test_components(spark):
 def line_texts():
     base = "The quick brown fox jumps over the lazy dog number {}"
     lines = [base.format(i) for i in (1, 2, 10, 100)] + ["Quite another line of good length", "Quite another line of good lengths!", "uite another line of good lengt", "short", "short"]
-    return ["\n".join(lines[:5]), "\n".join(lines[3:]), "\n".join(reversed(lines)), None, "", "Quite another line of good length", "ünïcödé line with accents: äöü ß", "unïcödé line with accents: äöü s"]
+    common = "Read more\n \t\n\nRead more\n" + "This line stands in every text of the site\n" * 3
+    return [common, "Read more", common + "Read  more\n ", "\n".join(lines[:5]), "\n".join(lines[3:]), "\n".join(reversed(lines)), None, "", "Quite another line of good length", "ünïcödé line with accents: äöü ß", "unïcödé line with accents: äöü s"]
 
 
 def test_near_lines(spark):
@@ -63,7 +64,7 @@ def test_near_lines(spark):
     at = {}
     for i, t in enumerate(texts):
         for k, x in enumerate((t or "").split("\n")):
-            if len(x) >= 20:
+            if x.strip(" \t\r"):
                 at.setdefault(x, []).append((i, k))
     names = list(at)
     up = {x: x for x in names}
@@ -75,7 +76,7 @@ def test_near_lines(spark):
 
     for i, a in enumerate(names):
         for b in names[:i]:
-            if h.near(a, b, 2):
+            if len(a) >= 20 and len(b) >= 20 and h.near(a, b, 2):
                 up[root(a)] = root(b)
     first = {}
     for x in names:
@@ -87,7 +88,7 @@ def test_near_lines(spark):
         want = sorted(k for j, k in gone if j == i)
         assert got[i]["dropped"] == ",".join(map(str, want)) and got[i]["n_lines"] == len((t or "").split("\n"))
     cut = {r["doc_id"]: r["text"] for r in without_duplicate_lines(df).collect()}
-    assert cut[3] is None and cut[5] == "" and cut[0] is not None
+    assert cut[6] is None and cut[8] == "" and cut[1] == "" and cut[0].startswith("Read more\n \t\n\nThis")
     assert line_report(df.limit(0)).count() == 0
 
 
