@@ -178,10 +178,3 @@ class HashIndex:
             go = ~hit & (at + 1 < end)
             who, at, end, want = who[go], at[go] + 1, end[go], want[go]
         return out
-
-
-def crc32_fold(ids: list, modulus: int) -> np.ndarray:
-    """crc32 of each id as decimal text, modulo; a null id counts as empty text."""
-    import zlib
-
-    return np.array([zlib.crc32(b"" if x is None else str(x).encode()) % modulus for x in ids], dtype=np.int64)

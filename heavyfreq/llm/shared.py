@@ -15,10 +15,12 @@ _WRITTEN: list[str] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir`` of the session; where it is unset (tests on one machine), a temporary folder until exit."""
+    """``spark.checkpoint.dir`` of the session. Where it is unset, as in tests, a temporary folder until exit; a cluster must set it."""
     at = spark.conf.get("spark.checkpoint.dir", None)
     if at:
         return at.rstrip("/")
+    if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+        raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
     if not _OWN:
         _OWN.append(tempfile.mkdtemp(prefix="heavyfreq-"))
         atexit.register(shutil.rmtree, _OWN[0], ignore_errors=True)
@@ -34,15 +36,24 @@ def written(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def release(spark: SparkSession) -> None:
-    """Deletes all tables that ``written`` made in this process. Results that still read them must be done with."""
-    while _WRITTEN:
-        path = spark._jvm.org.apache.hadoop.fs.Path(_WRITTEN.pop())
-        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+def mark() -> int:
+    """How many tables ``written`` has made and not yet deleted: for ``release``."""
+    return len(_WRITTEN)
+
+
+def release(spark: SparkSession, since: int = 0, keep: str | None = None) -> None:
+    """Deletes the tables that ``written`` has made from number ``since`` on, but for those whose path holds ``keep``.
+    Results that still read them must be done with."""
+    for at in _WRITTEN[since:]:
+        if keep is None or keep not in at:
+            path = spark._jvm.org.apache.hadoop.fs.Path(at)
+            path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+            _WRITTEN.remove(at)
 
 
 def small_batches(spark: SparkSession) -> None:
-    """Rows reach Python two megabytes at a time, however long their texts: bounds the memory of every operator here."""
+    """Rows reach Python two megabytes at a time, however long their texts: bounds the memory of every operator here.
+    Spark has no other place for these two settings than the session; they change no result."""
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "500")
     spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(2 << 20))
 
