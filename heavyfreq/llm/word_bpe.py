@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.types import BinaryType, IntegerType, LongType, StringType, StructField, StructType
+from pyspark.sql.types import BinaryType, LongType, StringType, StructField, StructType
 
 from .bytetext import LOWER, U64, Words, byte_class, hash_ranges, mix, raw, slices, split
 from .packing import pack, unpack
@@ -28,14 +28,14 @@ from .shared import parts, small_batches
 #: Space, tab, line feed and carriage return are white space to every tokenizer; other characters stay inside words.
 BLANK_FREE = byte_class([(0x20, 0x20), (0x09, 0x0A), (0x0D, 0x0D)])
 #: Bytes of text of a chunk, about (one text at least), and of the texts whose words meet in one hash range.
-CHUNK_BYTES = 8 << 20
-RANGE_BYTES = 64 << 20
+CHUNK_BYTES = 4 << 20
+RANGE_BYTES = 32 << 20
 #: Words that the tokenizer takes at once: what it returns is large.
 AT_ONCE = 4_000
 _LETTER = np.zeros(256, dtype=bool)
 _LETTER[65:91] = _LETTER[97:123] = True
-#: Kinds of rows: a chunk's words for one hash range, or the ids of these; and what the chunk keeps.
-_WORDS, _OWN = 0, 1
+#: In place of a hash range's number: what a chunk keeps.
+_OWN = -1
 
 
 def pieces_of(body: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, Words]:
@@ -67,15 +67,6 @@ def pieces_of(body: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, Words]
     return low, Words(start, stop, text, hash_ranges(low, start, stop), first)
 
 
-def _tokenizer(text: str):
-    from tokenizers import Tokenizer
-
-    tok = Tokenizer.from_str(text)
-    tok.no_truncation()
-    tok.no_padding()
-    return tok
-
-
 def _pick(data: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.ndarray:
     """The cells of each range [start, start + size), one range after another."""
     end = np.cumsum(size)
@@ -96,27 +87,29 @@ def chunks(batches: Iterator[pa.RecordBatch], column: str, limit: int) -> Iterat
         yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
 
 
-def _cut(ranges: int, chunk_bytes: int):
+def _cut(ranges: int, chunk_bytes: int, own: bool):
+    """Each chunk's distinct words by hash range, or what the chunk keeps."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part = TaskContext.get().partitionId()
         for seq, b in enumerate(chunks(batches, "text", chunk_bytes)):
             chunk = int(mix(np.array([part << 32 | seq], dtype=U64))[0] >> U64(1))
             body, w = pieces_of(*raw(b.column("text")))
-            names, head, which, times = np.unique(w.hash, return_index=True, return_inverse=True, return_counts=True)
-            # words are numbered from the most frequent one on: small numbers pack well
-            order = np.argsort(-times, kind="stable").astype(np.int32)
-            number = np.empty(len(order), dtype=np.int32)
-            number[order] = np.arange(len(order), dtype=np.int32)
-            start, size = w.start[head], (w.stop - w.start)[head]
-            edge = np.searchsorted(((names >> U64(32)) * U64(ranges)) >> U64(32), np.arange(ranges + 1, dtype=U64))
-            rows = [(_WORDS, r, pack(size[x:y].astype(np.uint32), _pick(body, start[x:y], size[x:y]))) for r, (x, y) in enumerate(zip(edge[:-1].tolist(), edge[1:].tolist(), strict=True)) if x < y]
-            rows.append((_OWN, chunk % ranges, pack(order, np.diff(w.first).astype(np.uint32), number[which.reshape(-1)])))
-            docs = b.column("_row")
-            at = pa.array([0] * len(rows) + [len(docs)], pa.int32())
-            yield pa.RecordBatch.from_arrays(
-                [pa.array([x[0] for x in rows], pa.int32()), pa.array([x[1] for x in rows], pa.int64()), pa.array([chunk] * len(rows), pa.int64()), pa.array([x[2] for x in rows], pa.binary()), pa.ListArray.from_arrays(at, docs)],
-                ["kind", "key", "chunk", "cell", "rows"],
-            )
+            if own:
+                names, which, times = np.unique(w.hash, return_inverse=True, return_counts=True)
+                # words are numbered from the most frequent one on: small numbers pack well
+                order = np.argsort(-times, kind="stable").astype(np.int32)
+                number = np.empty(len(order), dtype=np.int32)
+                number[order] = np.arange(len(order), dtype=np.int32)
+                rows = [(_OWN, pack(order, np.diff(w.first).astype(np.uint32), number[which.reshape(-1)]))]
+                docs = pa.ListArray.from_arrays(pa.array([0, b.num_rows], pa.int32()), b.column("_row"))
+            else:
+                names, head = np.unique(w.hash, return_index=True)
+                start, size = w.start[head], (w.stop - w.start)[head]
+                edge = np.searchsorted(((names >> U64(32)) * U64(ranges)) >> U64(32), np.arange(ranges + 1, dtype=U64)).tolist()
+                rows = [(r, pack(size[x:y].astype(np.uint32), _pick(body, start[x:y], size[x:y]))) for r, (x, y) in enumerate(zip(edge[:-1], edge[1:], strict=True)) if x < y]
+                docs = pa.ListArray.from_arrays(pa.array([0] * (len(rows) + 1), pa.int32()), b.column("_row").slice(0, 0))
+            yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in rows], pa.int64()), pa.array([chunk] * len(rows), pa.int64()), pa.array([x[1] for x in rows], pa.binary()), docs], ["key", "chunk", "cell", "rows"])
 
     return run
 
@@ -137,27 +130,24 @@ def _encode(tokenizer):
     def run(key: tuple, table: pa.Table) -> pa.Table:
         if "tok" not in held:
             held["tok"] = _tokenizer(tokenizer.value)
-        kinds, cells = table.column("kind").to_numpy(), table.column("cell").to_pylist()
-        asked = np.flatnonzero(kinds == _WORDS).tolist()
-        got = [unpack(cells[i]) for i in asked]
-        if got:
-            body = np.concatenate([g[1] for g in got])
-            size = np.concatenate([g[0] for g in got]).astype(np.int64)
-            stop = np.cumsum(size)
-            _, head, which = np.unique(hash_ranges(body, stop - size, stop), return_index=True, return_inverse=True)
-            which, data = which.reshape(-1), body.tobytes()
-            words = [data[s:e].decode("utf-8", "replace") for s, e in zip((stop - size)[head].tolist(), stop[head].tolist(), strict=True)]
-            ids, many = [], np.empty(len(words), dtype=np.int64)
-            for i in range(0, len(words), AT_ONCE):
-                found = [e.ids for e in held["tok"].encode_batch(words[i : i + AT_ONCE], add_special_tokens=False)]
-                many[i : i + len(found)] = [len(x) for x in found]
-                ids.append(np.array([x for f in found for x in f], dtype=np.uint32))
-            flat, first = np.concatenate(ids), np.cumsum(many) - many
-            at = 0
-            for i, g in zip(asked, got, strict=True):
-                mine = which[at : at + len(g[0])]
-                cells[i] = pack(many[mine].astype(np.uint32), _pick(flat, first[mine], many[mine]))
-                at += len(g[0])
+        got = [unpack(c) for c in table.column("cell").to_pylist()]
+        body = np.concatenate([g[1] for g in got])
+        size = np.concatenate([g[0] for g in got]).astype(np.int64)
+        stop = np.cumsum(size)
+        _, head, which = np.unique(hash_ranges(body, stop - size, stop), return_index=True, return_inverse=True)
+        which, data = which.reshape(-1), body.tobytes()
+        words = [data[s:e].decode("utf-8", "replace") for s, e in zip((stop - size)[head].tolist(), stop[head].tolist(), strict=True)]
+        ids, many = [], np.empty(len(words), dtype=np.int64)
+        for i in range(0, len(words), AT_ONCE):
+            found = [e.ids for e in held["tok"].encode_batch(words[i : i + AT_ONCE], add_special_tokens=False)]
+            many[i : i + len(found)] = [len(x) for x in found]
+            ids.append(np.array([x for f in found for x in f], dtype=np.uint32))
+        flat, first = np.concatenate(ids), np.cumsum(many) - many
+        cells, at = [], 0
+        for g in got:
+            mine = which[at : at + len(g[0])]
+            cells.append(pack(many[mine].astype(np.uint32), _pick(flat, first[mine], many[mine])))
+            at += len(g[0])
         return table.set_column(table.schema.get_field_index("cell"), "cell", pa.array(cells, pa.binary()))
 
     return run
@@ -172,10 +162,10 @@ def _assemble(tokenizer, decode: bool):
             tok = _tokenizer(tokenizer.value)
             named = [tok.id_to_token(i) for i in range(tok.get_vocab_size(with_added_tokens=True))]
             held["pieces"] = [(x or "").encode() for x in named]
-        kinds, where = table.column("kind").to_numpy(), table.column("key").to_numpy()
-        own = int(np.flatnonzero(kinds == _OWN)[0])
+        where = table.column("key").to_numpy()
+        own = int(np.flatnonzero(where == _OWN)[0])
         order, words, number = unpack(table.column("cell")[own].as_py())
-        got = [unpack(table.column("cell")[i].as_py()) for _, i in sorted((int(where[i]), i) for i in np.flatnonzero(kinds == _WORDS).tolist())]
+        got = [unpack(table.column("cell")[i].as_py()) for _, i in sorted((int(where[i]), i) for i in np.flatnonzero(where != _OWN).tolist())]
         many = np.concatenate([g[0] for g in got]).astype(np.int64) if got else np.zeros(0, np.int64)
         flat = np.concatenate([g[1] for g in got]) if got else np.zeros(0, np.uint32)
         if len(many) != len(order):
@@ -218,11 +208,12 @@ def encode_texts(docs: DataFrame, tokenizer_path: str, decode: bool = True, chun
     ranges = max(2 * parts(spark), -(-int(size) // range_bytes))
     row = rows.schema["_row"]
     listed = rows.select(F.array("_row").alias("rows")).schema["rows"]
-    cells = StructType([StructField("kind", IntegerType()), StructField("key", LongType()), StructField("chunk", LongType()), StructField("cell", BinaryType()), listed])
-    asked = rows.mapInArrow(_cut(ranges, chunk_bytes), cells)
+    cells = StructType([StructField("key", LongType()), StructField("chunk", LongType()), StructField("cell", BinaryType()), listed])
+    asked, own = (rows.mapInArrow(_cut(ranges, chunk_bytes, own), cells) for own in (False, True))
     answered = asked.groupBy("key").applyInArrow(_encode(tokenizer), cells)
     shown = StructType([row, StructField("n_tokens", LongType()), StructField("ids", BinaryType()), *([StructField("decoded", StringType())] if decode else [])])
-    out = answered.groupBy("chunk").applyInArrow(_assemble(tokenizer, decode), shown)
+    # chunks are named by the number of their task, which a union leaves as it is only in its first table
+    out = own.unionByName(answered).groupBy("chunk").applyInArrow(_assemble(tokenizer, decode), shown)
     return out.select(*[F.col(f"_row.c{i}").alias(c) for i, c in enumerate(kept)], *shown.names[1:])
 
 
