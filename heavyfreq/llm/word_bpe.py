@@ -11,6 +11,7 @@ all tasks but that of the vocabulary's pieces, through which ids are decoded.
 
 from __future__ import annotations
 
+import os
 from collections.abc import Iterator
 from operator import itemgetter
 
@@ -29,9 +30,9 @@ from .shared import parts, small_batches
 BLANK_FREE = byte_class([(0x20, 0x20), (0x09, 0x0A), (0x0D, 0x0D)])
 #: Bytes of text of a chunk, about (one text at least), and of the texts whose words meet in one hash range.
 CHUNK_BYTES = 4 << 20
-RANGE_BYTES = 32 << 20
+RANGE_BYTES = 16 << 20
 #: Words that the tokenizer takes at once: what it returns is large.
-AT_ONCE = 4_000
+AT_ONCE = 1_000
 _LETTER = np.zeros(256, dtype=bool)
 _LETTER[65:91] = _LETTER[97:123] = True
 #: In place of a hash range's number: what a chunk keeps.
@@ -115,6 +116,8 @@ def _cut(ranges: int, chunk_bytes: int, own: bool):
 
 
 def _tokenizer(text: str):
+    # a task has one core; further threads would only hold memory of their own
+    os.environ["TOKENIZERS_PARALLELISM"] = "false"
     from tokenizers import Tokenizer
 
     tok = Tokenizer.from_str(text)
@@ -136,10 +139,11 @@ def _encode(tokenizer):
         stop = np.cumsum(size)
         _, head, which = np.unique(hash_ranges(body, stop - size, stop), return_index=True, return_inverse=True)
         which, data = which.reshape(-1), body.tobytes()
-        words = [data[s:e].decode("utf-8", "replace") for s, e in zip((stop - size)[head].tolist(), stop[head].tolist(), strict=True)]
-        ids, many = [], np.empty(len(words), dtype=np.int64)
-        for i in range(0, len(words), AT_ONCE):
-            found = [e.ids for e in held["tok"].encode_batch(words[i : i + AT_ONCE], add_special_tokens=False)]
+        begin, end = (stop - size)[head].tolist(), stop[head].tolist()
+        ids, many = [], np.empty(len(head), dtype=np.int64)
+        for i in range(0, len(head), AT_ONCE):
+            words = [data[x:y].decode("utf-8", "replace") for x, y in zip(begin[i : i + AT_ONCE], end[i : i + AT_ONCE], strict=True)]
+            found = [e.ids for e in held["tok"].encode_batch(words, add_special_tokens=False)]
             many[i : i + len(found)] = [len(x) for x in found]
             ids.append(np.array([x for f in found for x in f], dtype=np.uint32))
         flat, first = np.concatenate(ids), np.cumsum(many) - many
