@@ -29,7 +29,7 @@ def strip_html(html: str | Column) -> Column:
 
 
 def page_words(html: str | Column) -> Column:
-    return words(strip_html(html), ascii_only=True)
+    return words(strip_html(html))
 
 
 def stop_words(spark, *languages: str) -> DataFrame:

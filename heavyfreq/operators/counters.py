@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from ..functions.sets import combinations
 from .exact import exact_counts
+from .lossy import value_counts
 
 
 class Counters:
@@ -58,14 +59,17 @@ def fixed_counters(stream: DataFrame, k: int, item: str = "item") -> DataFrame:
     kind = stream.schema[item].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, field = Counters(k), None
+        held, field = {}, None
         for b in batches:
             field = b.schema.field(0).type
-            for x in b.column(0).to_pylist():
-                if x is not None:
-                    held.add(tuple(x) if isinstance(x, list) else x)
+            # a batch is counted exactly and merged like any other counters
+            for x, c in value_counts(b.column(0).drop_null()):
+                held[x] = held.get(x, 0) + c
+            if len(held) > k:
+                cut = sorted(held.values(), reverse=True)[k]
+                held = {x: c - cut for x, c in held.items() if c > cut}
         if field is not None:
-            rows = held.items()
+            rows = list(held.items())
             yield pa.RecordBatch.from_arrays([pa.array([list(r[0]) if isinstance(r[0], tuple) else r[0] for r in rows], field), pa.array([r[1] for r in rows], pa.int64())], ["item", "f"])
 
     parts = stream.select(F.col(item)).mapInArrow(run, f"item {kind}, f long")

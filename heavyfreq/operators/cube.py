@@ -8,6 +8,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..params import Params
+from ..scratch import settled
 from .itemsets import lossy_itemsets
 
 
@@ -27,31 +28,39 @@ def _cells(items: Column, dims: list[str]) -> list[Column]:
     for i, d in enumerate(dims):
         mark = f"{i}="
         hit = F.filter(items, _begins(mark))
-        out.append(F.when(F.size(hit) > 0, F.substring(F.element_at(hit, 1), len(mark) + 1, 1 << 20)).alias(d))
+        out.append(F.when(F.size(hit) > 0, F.element_at(hit, 1).substr(F.lit(len(mark) + 1), F.length(F.element_at(hit, 1)))).alias(d))
     gid = sum((F.when(F.exists(items, _begins(f"{i}=")), 0).otherwise(1 << (len(dims) - 1 - i)) for i in range(len(dims))), F.lit(0))
     return [*out, gid.cast("long").alias("gid")]
 
 
 def cell_baskets(df: DataFrame, dims: list[str]) -> DataFrame:
-    """A row of k dimensions as a set of k items ``place=value``; its subsets are the cells that it belongs to."""
+    """A row of k dimensions as a set of k items ``place=value``; its subsets are the cells that it belongs to.
+
+    Rows need their position as ``tid`` (``arrival.with_position`` gives one). Nulls of a dimension have no item.
+    """
+    if "tid" not in df.columns:
+        raise ValueError("rows need positions from 1 on as column tid")
     items = F.array(*[F.concat(F.lit(f"{i}="), F.col(d).cast("string")) for i, d in enumerate(dims)])
-    return df.select(F.monotonically_increasing_id().alias("tid") if "tid" not in df.columns else "tid", F.array_sort(F.filter(items, lambda x: x.isNotNull())).alias("items"))
+    return df.select("tid", F.array_sort(F.filter(items, lambda x: x.isNotNull())).alias("items"))
 
 
 def cube_approx(df: DataFrame, dims: list[str], params: Params, beta: int = 5) -> DataFrame:
     """``dims`` as text, ``gid, f, delta``: cells above the support and none below support - error, from one pass
-    over rows with positions ``tid``. The grand total is not a cell here."""
-    found = lossy_itemsets(cell_baskets(df, dims), params, beta=beta, max_len=len(dims))
+    over rows with positions ``tid``. The grand total, which no error touches, is the cell of no dimension."""
+    found = lossy_itemsets(cell_baskets(df, dims), params, beta=beta)
     gap = params.support - params.error
-    kept = found.crossJoin(F.broadcast(df.agg(F.count("*").alias("n_total")))).filter(F.expr(f"f * {gap.denominator} >= {gap.numerator} * n_total"))
-    return kept.select(*_cells(F.col("itemset"), dims), "f", "delta")
+    n = df.agg(F.count("*").alias("n_total"))
+    kept = found.crossJoin(F.broadcast(n)).filter(F.expr(f"f * {gap.denominator} >= {gap.numerator} * n_total")).select("itemset", "f", "delta")
+    everything = n.filter("n_total > 0").select(F.array().cast("array<string>").alias("itemset"), F.col("n_total").alias("f"), F.lit(0).cast("long").alias("delta"))
+    return kept.unionByName(everything).select(*_cells(F.col("itemset"), dims), "f", "delta")
 
 
 def cube_two_pass(df: DataFrame, dims: list[str], params: Params, total: str, beta: int = 5) -> DataFrame:
     """Approximate cells first, then exact counts and sums of those only: ``dims`` as text, ``gid, n, total``."""
-    cells = cube_approx(df, dims, params, beta).select(*dims, "gid").persist()
+    cells = settled(cube_approx(df, dims, params, beta).select(*dims, "gid"))
     text = df.select(*[F.col(d).cast("string").alias(d) for d in dims], F.col(total).alias("_v"))
-    parts = []
+    nothing = [F.lit(None).cast("string").alias(d) for d in dims]
+    parts = [text.agg(F.count("*").alias("n"), F.sum("_v").alias("total")).filter("n > 0").select(*nothing, F.lit((1 << len(dims)) - 1).cast("long").alias("gid"), "n", "total")]
     for size in range(1, len(dims) + 1):
         for kept in choose(dims, size):
             gid = sum(1 << (len(dims) - 1 - i) for i, d in enumerate(dims) if d not in kept)

@@ -1,15 +1,16 @@
 """Frequent itemsets in one pass, with bounded error.
 
 A set's life in the synopsis depends on its counts in each batch and on which
-batches its prefix survives.  So all batches of one length of sets are worked
-off at once: occurrences are counted by (set, batch), each set's counts are
-folded over the batches, and only sets that are alive after a batch are
-extended within that batch.  The driver loops over set sizes, not over batches.
+batches its prefix survives.  Batches are worked off in blocks of a fixed
+number.  Within a block all batches of one length of sets go together:
+occurrences are counted by (set, batch), each set's counts are folded over the
+batches from what the stored synopsis says of it, and only sets that are alive
+after a batch are extended within that batch.  After a block the synopsis is a
+table again; nothing that came before the block is read any more.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
 from dataclasses import dataclass
 
 import pyarrow as pa
@@ -19,48 +20,53 @@ from pyspark.sql import functions as F
 
 from ..functions.sets import one_less
 from ..params import Params
+from ..scratch import settled
 
+#: Batches that are worked off together: bounds the plan and the arrays of batches in it.
+BLOCK = 32
 
-def plan_batches(baskets: DataFrame, params: Params, beta: int | None = None, buffer_bytes: int | None = None, final: str = "floor") -> DataFrame:
+
+def plan_batches(baskets: DataFrame, params: Params, beta: int | None = None, buffer_bytes: int | None = None) -> DataFrame:
     """``batch, first, last`` (baskets), ``before, here, started`` (complete buckets before and up to its end, buckets begun in it).
 
-    Batches hold ``beta`` buckets, or as many whole buckets as fit into
-    ``buffer_bytes`` at four bytes an item (one bucket at least).
+    Batches hold ``beta`` buckets, or the buckets that begin within the same
+    ``buffer_bytes`` of the stream at four bytes an item (so at most one bucket more).
     """
     w = params.width
     if beta is None and buffer_bytes is None:
         raise ValueError("beta or buffer_bytes is needed")
-    sized = baskets.groupBy((F.floor((F.col("tid") - 1) / w) + 1).cast("long").alias("bucket")).agg(F.count("*").alias("n"), F.sum(F.size("items")).alias("ids"))
+    sized = baskets.groupBy((F.floor((F.col("tid") - 1) / w) + 1).cast("long").alias("bucket")).agg(F.count("*").alias("n"), F.coalesce(F.sum(F.size("items")), F.lit(0)).alias("ids"))
     if beta is not None:
         per = sized.withColumn("batch", (F.floor((F.col("bucket") - 1) / beta) + 1).cast("long"))
     else:
-        # buckets fill a buffer one after another; the table of buckets is small (1 row each 1/eps baskets)
-        rows = sized.orderBy("bucket").collect()
-        out, batch, held = [], 1, 0
-        for r in rows:
-            size = 4 * (r["ids"] or 0)
-            if held and held + size > buffer_bytes:
-                batch, held = batch + 1, 0
-            held += size
-            out.append((r["bucket"], batch))
-        per = sized.join(F.broadcast(baskets.sparkSession.createDataFrame(out, "bucket long, batch long")), "bucket")
+        # running bytes without a global sort: sums of slices of buckets, and running sums inside each
+        cut = sized.withColumn("slice", F.floor(F.col("bucket") / 4096))
+        whole = cut.groupBy("slice").agg(F.sum("ids").alias("s"))
+        ahead = whole.alias("a").join(F.broadcast(whole.alias("b")), F.expr("b.slice < a.slice"), "left").groupBy("a.slice").agg(F.coalesce(F.sum("b.s"), F.lit(0)).alias("ahead"))
+        inside = W.partitionBy("slice").orderBy("bucket").rowsBetween(W.unboundedPreceding, W.currentRow)
+        at = cut.join(F.broadcast(ahead), "slice").withColumn("begin", 4 * (F.col("ahead") + F.sum("ids").over(inside) - F.col("ids")))
+        per = at.withColumn("batch", (F.floor(F.col("begin") / buffer_bytes) + 1).cast("long"))
     grouped = per.groupBy("batch").agg(F.min("bucket").alias("b0"), F.max("bucket").alias("b1"), F.sum("n").alias("n"))
     return grouped.select("batch", ((F.col("b0") - 1) * w + 1).alias("first"), ((F.col("b0") - 1) * w + F.col("n")).alias("last"), (F.col("b0") - 1).alias("before"), F.expr(f"((b0 - 1) * {w} + n) div {w}").alias("here"), (F.col("b1") - F.col("b0") + 1).alias("started"))
 
 
 @dataclass
 class Clock:
-    """Per batch, in order: least count to enter, undercount at entry, and the f + delta that no survivor may fall to."""
+    """Per batch, in order: least count to enter, undercount at entry, the f + delta that no survivor may fall to, first and last basket."""
 
     enter: list[int]
     born: list[int]
     drop: list[int]
     starts: list[int]
+    ends: list[int]
 
     @property
     def batches(self) -> int:
         return len(self.enter)
 
+    def part(self, first: int, stop: int) -> Clock:
+        return Clock(*(x[first:stop] for x in (self.enter, self.born, self.drop, self.starts, self.ends)))
+
 
 def lossy_clock(plan: DataFrame, params: Params, admit: str, final_prune: bool) -> Clock:
     rows = plan.orderBy("batch").collect()  # one row a batch
@@ -70,7 +76,12 @@ def lossy_clock(plan: DataFrame, params: Params, admit: str, final_prune: bool)
     if final_prune and rows:
         drop[-1] = params.support.numerator * rows[-1]["last"] // params.support.denominator
         enter[-1] = max(enter[-1], drop[-1] - rows[-1]["before"] + 1)
-    return Clock(enter, [r["before"] for r in rows], drop, [r["first"] for r in rows])
+    return Clock(enter, [r["before"] for r in rows], drop, [r["first"] for r in rows], [r["last"] for r in rows])
+
+
+def later(clock: Clock, baskets: int, buckets: int) -> Clock:
+    """The clock of a load that begins after so many baskets and complete buckets."""
+    return Clock(clock.enter, [x + buckets for x in clock.born], [x + buckets for x in clock.drop], [x + baskets for x in clock.starts], [x + baskets for x in clock.ends])
 
 
 def _longs(values: list[int]) -> Column:
@@ -78,54 +89,113 @@ def _longs(values: list[int]) -> Column:
 
 
 def fold_batches(counts: DataFrame, clock: Clock) -> DataFrame:
-    """``itemset, f, delta, alive`` (batches after which the set is present) from ``itemset, x`` (batch, c) and
-    ``open`` (batches after which its prefix is present)."""
+    """``itemset, f, delta, alive`` (batches after which the set is present, 0 for the time before the block) from
+    ``itemset``, ``f0, d0`` (what the synopsis held before), ``x`` (batch, c) and ``open`` (batches after which its prefix is present)."""
     enter, born, drop = _longs(clock.enter), _longs(clock.born), _longs(clock.drop)
     last = F.lit(clock.batches)
+    nought = F.lit(0).cast("long")
 
     def step(s: Column, b: Column) -> Column:
         at = b.cast("int") - 1
-        c = F.coalesce(F.col("by")[b.cast("int")], F.lit(0).cast("long"))
+        c = F.coalesce(F.col("by")[b.cast("int")], nought)
         may = F.array_contains("open", b)
         was = s["f"] > 0
         f = F.when(was, s["f"] + c).otherwise(c)
         d = F.when(was, s["d"]).otherwise(F.get(born, at))
         keep = may & F.when(was, f + d > F.get(drop, at)).otherwise((c >= F.get(enter, at)) & (c > 0))
         return F.struct(
-            F.when(keep, f).otherwise(F.lit(0).cast("long")).alias("f"), F.when(keep, d).otherwise(F.lit(0).cast("long")).alias("d"),
+            F.when(keep, f).otherwise(nought).alias("f"), F.when(keep, d).otherwise(nought).alias("d"),
             F.when(keep, F.concat(s["alive"], F.array(b))).otherwise(s["alive"]).alias("alive"),
         )
 
-    zero = F.struct(F.lit(0).cast("long").alias("f"), F.lit(0).cast("long").alias("d"), F.array().cast("array<int>").alias("alive"))
+    before = F.when(F.col("f0") > 0, F.array(F.lit(0))).otherwise(F.array().cast("array<int>"))
+    zero = F.struct(F.col("f0").alias("f"), F.col("d0").alias("d"), before.alias("alive"))
     mapped = counts.withColumn("by", F.map_from_entries("x"))
     folded = mapped.withColumn("s", F.aggregate(F.sequence(F.lit(1), last), zero, step))
     return folded.select("itemset", F.col("s.f").alias("f"), F.col("s.d").alias("delta"), F.col("s.alive").alias("alive")).filter(F.size("alive") > 0)
 
 
 def _with_batch(baskets: DataFrame, clock: Clock) -> DataFrame:
-    starts = _longs(clock.starts)
-    batch = F.size(F.filter(starts, lambda s: s <= F.col("tid"))).cast("int")
-    return baskets.select("tid", "items", batch.alias("batch"))
+    """The baskets of the clock's batches, with the number of their batch in the block."""
+    held = baskets.filter(F.col("tid").between(clock.starts[0], clock.ends[-1]))
+    batch = F.size(F.filter(_longs(clock.starts), lambda s: s <= F.col("tid"))).cast("int")
+    return held.select("tid", "items", batch.alias("batch"))
+
 
+def _with_old(counted: DataFrame, old: DataFrame, size: int) -> DataFrame:
+    """Counts by batch beside what the synopsis held of sets of one size before the block."""
+    rows = counted.groupBy("itemset").agg(F.array_sort(F.collect_list(F.struct("batch", "c"))).alias("x"))
+    held = old.filter(F.size("itemset") == size).select("itemset", F.col("f").alias("f0"), F.col("delta").alias("d0"))
+    both = rows.join(held, "itemset", "full_outer")
+    none = F.array().cast("array<struct<batch:int,c:bigint>>")
+    return both.select("itemset", F.coalesce("x", none).alias("x"), F.coalesce("f0", F.lit(0)).cast("long").alias("f0"), F.coalesce("d0", F.lit(0)).cast("long").alias("d0"))
 
-def _singles(placed: DataFrame, params: Params, clock: Clock, exact: bool) -> DataFrame:
-    """``itemset, x, open`` of single items; with ``exact`` an item is shut out after batches where its whole count so far is below eps N."""
-    counted = placed.select("batch", F.explode("items").alias("i")).groupBy("i", "batch").agg(F.count("*").alias("c"))
-    rows = counted.groupBy("i").agg(F.array_sort(F.collect_list(F.struct("batch", "c"))).alias("x")).select(F.array("i").alias("itemset"), "x")
+
+def grow(baskets: DataFrame, params: Params, clock: Clock, old: DataFrame, max_len: int | None, prune: str, seen: DataFrame | None) -> tuple[DataFrame, DataFrame | None]:
+    """One block: ``itemset, f, delta, alive`` of all sets that live at some time in it, and the item counts so far.
+
+    ``old`` (``itemset, f, delta``) is the synopsis before the block; ``seen`` (``item, n``), where given, the exact counts of
+    items before it: an item is then shut out after batches where its whole count so far is below eps N. Levels go on until
+    no set is alive, or up to ``max_len``. Each level, and the occurrences that it leaves to extend, become tables.
+    """
+    if prune not in ("prefix", "all_subsets"):
+        raise ValueError("prune is 'prefix' or 'all_subsets'")
     every = F.sequence(F.lit(1), F.lit(clock.batches))
-    if not exact:
-        return rows.withColumn("open", every)
-    ends = _longs([*(s - 1 for s in clock.starts[1:]), 1 << 62])
-    e = params.error
-    so_far = lambda b: F.aggregate(F.filter("x", lambda y: y["batch"] <= b), F.lit(0).cast("long"), lambda a, y: a + y["c"])
-    n_at = lambda b: F.when(b < clock.batches, F.get(ends, b - 1)).otherwise(F.col("n_total"))
-    n = placed.agg(F.count("*").alias("n_total"))
-    return rows.crossJoin(F.broadcast(n)).withColumn("open", F.filter(every, lambda b: so_far(b) * e.denominator >= n_at(b) * e.numerator)).drop("n_total")
+    placed = settled(_with_batch(baskets, clock))
+    counted = settled(placed.select("batch", F.explode("items").alias("i")).groupBy("i", "batch").agg(F.count("*").alias("c")))
+    rows = _with_old(counted.select(F.array("i").alias("itemset"), "batch", "c"), old, 1).withColumn("open", every)
+    if seen is not None:
+        e, ends = params.error, _longs(clock.ends)
+        so_far = lambda b: F.aggregate(F.filter("x", lambda y: y["batch"] <= b), F.coalesce("n", F.lit(0)).cast("long"), lambda acc, y: acc + y["c"])
+        rows = rows.withColumn("item", F.get("itemset", 0)).join(seen, "item", "left")
+        rows = rows.withColumn("open", F.filter(every, lambda b: so_far(b) * e.denominator >= F.get(ends, b - 1) * e.numerator)).drop("item", "n")
+        seen = settled(seen.unionByName(counted.select(F.col("i").alias("item"), F.col("c").alias("n"))).groupBy("item").agg(F.sum("n").alias("n")))
+    level = settled(fold_batches(rows, clock))
+    levels, size = [level], 1
+    rest = placed.select("batch", F.posexplode("items").alias("p", "i"), "items").select("batch", F.array("i").alias("itemset"), F.slice("items", F.col("p") + 2, F.size("items")).alias("rest"))
+    while (max_len is None or size < max_len) and not level.isEmpty():
+        size += 1
+        alive = level.select("itemset", "alive")
+        held = settled(rest.filter(F.size("rest") > 0).join(alive, "itemset").filter(F.array_contains("alive", F.col("batch"))).drop("alive"))
+        rest = held.select("batch", "itemset", F.posexplode("rest").alias("p", "i"), "rest").select("batch", F.concat("itemset", F.array("i")).alias("itemset"), F.slice("rest", F.col("p") + 2, F.size("rest")).alias("rest"))
+        rows = _with_old(rest.groupBy("itemset", "batch").agg(F.count("*").alias("c")), old, size)
+        if prune == "prefix":
+            opened = rows.withColumn("prefix", F.slice("itemset", 1, size - 1)).join(alive.select(F.col("itemset").alias("prefix"), F.col("alive").alias("open")), "prefix").drop("prefix")
+        else:
+            parts = rows.select("itemset", F.explode(one_less(F.col("itemset"))).alias("part")).join(alive.select(F.col("itemset").alias("part"), "alive"), "part", "left")
+            both = parts.groupBy("itemset").agg(F.collect_list(F.coalesce("alive", F.array().cast("array<int>"))).alias("a"))
+            opened = rows.join(both.select("itemset", F.aggregate("a", every, lambda x, y: F.array_intersect(x, y)).alias("open")), "itemset")
+        level = settled(fold_batches(opened, clock))
+        levels.append(level)
+    out = levels[0]
+    for x in levels[1:]:
+        out = out.unionByName(x)
+    return out, seen
+
+
+def no_sets(baskets: DataFrame) -> DataFrame:
+    return baskets.sparkSession.createDataFrame([], f"itemset {baskets.schema['items'].dataType.simpleString()}, f long, delta long")
+
+
+def in_blocks(baskets: DataFrame, params: Params, clock: Clock, old: DataFrame, max_len: int | None, prune: str, seen: DataFrame | None, trace: bool = False, block: int = BLOCK) -> tuple[DataFrame, DataFrame | None]:
+    """The synopsis ``itemset, f, delta`` after all batches of the clock (with ``trace``: ``batch, entries``), and item counts so far."""
+    traced = None
+    for first in range(0, clock.batches, block):
+        part = clock.part(first, first + block)
+        living, seen = grow(baskets, params, part, old, max_len, prune, seen)
+        old = settled(living.filter(F.array_contains("alive", F.lit(part.batches))).select("itemset", "f", "delta"))
+        if trace:
+            here = living.select(F.explode("alive").alias("batch")).filter("batch > 0").groupBy("batch").agg(F.count("*").alias("entries"))
+            here = here.select((F.col("batch") + first).alias("batch"), "entries")
+            traced = here if traced is None else traced.unionByName(here)
+    if trace:
+        return (old.select(F.lit(0).alias("batch"), F.lit(0).cast("long").alias("entries")).limit(0) if traced is None else traced), seen
+    return old, seen
 
 
 def lossy_itemsets(
-    baskets: DataFrame, params: Params, beta: int | None = None, buffer_bytes: int | None = None, max_len: int = 3, admit: str = "ge",
-    prune: str = "prefix", singleton_prune: bool = False, final_prune: bool = False, trace: bool = False,
+    baskets: DataFrame, params: Params, beta: int | None = None, buffer_bytes: int | None = None, max_len: int | None = None, admit: str = "ge",
+    prune: str = "prefix", singleton_prune: bool = False, final_prune: bool = False, trace: bool = False, block: int = BLOCK,
 ) -> DataFrame:
     """``itemset, f, delta, level`` of all sets in the synopsis after all baskets (``tid`` from 1 on, sorted distinct ``items``).
 
@@ -134,72 +204,39 @@ def lossy_itemsets(
     leaves out items whose exact count so far is below eps N. ``final_prune``
     uses the support in the last batch: fewer sets, the same answers from the
     support on, and no state to go on from. With ``trace`` the result is
-    ``batch, entries`` instead.
+    ``batch, entries`` instead. Sets have any length unless ``max_len`` is given.
     """
     clock = lossy_clock(plan_batches(baskets, params, beta, buffer_bytes), params, admit, final_prune)
-    return _grow(baskets, params, clock, max_len, prune, singleton_prune, trace)
-
-
-def _grow(baskets: DataFrame, params: Params, clock: Clock, max_len: int, prune: str, singleton_prune: bool, trace: bool) -> DataFrame:
-    kind = baskets.schema["items"].dataType.simpleString()
-    if not clock.batches:
-        empty = baskets.sparkSession.createDataFrame([], f"itemset {kind}, f long, delta long, level int")
-        return empty.select(F.lit(0).alias("batch"), F.lit(0).cast("long").alias("entries")).limit(0) if trace else empty
-    placed = _with_batch(baskets, clock)
-    # each level is read by the next one and by the result: kept, and computed again where an executor is lost
-    level = fold_batches(_singles(placed, params, clock, singleton_prune), clock).persist()
-    levels = [level]
-    occurrences = placed.select("tid", "batch", F.posexplode("items").alias("p", "i"), "items").select("tid", "batch", F.array("i").alias("itemset"), F.slice("items", F.col("p") + 2, F.size("items")).alias("rest"))
-    for _ in range(1, max_len):
-        alive = level.select("itemset", "alive")
-        held = occurrences.filter(F.size("rest") > 0).join(alive, "itemset").filter(F.array_contains("alive", F.col("batch"))).drop("alive")
-        occurrences = held.select("tid", "batch", F.col("itemset").alias("prefix"), F.posexplode("rest").alias("p", "i"), "rest").select(
-            "tid", "batch", "prefix", F.concat("prefix", F.array("i")).alias("itemset"), F.slice("rest", F.col("p") + 2, F.size("rest")).alias("rest")
-        )
-        counted = occurrences.groupBy("prefix", "itemset", "batch").agg(F.count("*").alias("c"))
-        rows = counted.groupBy("prefix", "itemset").agg(F.array_sort(F.collect_list(F.struct("batch", "c"))).alias("x"))
-        if prune == "prefix":
-            opened = rows.join(alive.select(F.col("itemset").alias("prefix"), F.col("alive").alias("open")), "prefix").drop("prefix")
-        elif prune == "all_subsets":
-            parts = rows.select("itemset", F.explode(one_less(F.col("itemset"))).alias("part")).join(alive.select(F.col("itemset").alias("part"), "alive"), "part", "left")
-            both = parts.groupBy("itemset").agg(F.collect_list(F.coalesce("alive", F.array().cast("array<int>"))).alias("a"))
-            opened = rows.drop("prefix").join(both.select("itemset", F.aggregate("a", F.sequence(F.lit(1), F.lit(clock.batches)), lambda x, y: F.array_intersect(x, y)).alias("open")), "itemset")
-        else:
-            raise ValueError("prune is 'prefix' or 'all_subsets'")
-        level = fold_batches(opened, clock).persist()
-        levels.append(level)
-        occurrences = occurrences.drop("prefix")
-    out = levels[0]
-    for x in levels[1:]:
-        out = out.unionByName(x)
-    if trace:
-        return out.select(F.explode("alive").alias("batch")).groupBy("batch").agg(F.count("*").alias("entries"))
-    return out.filter(F.array_contains("alive", F.lit(clock.batches))).select("itemset", "f", "delta", (F.size("itemset") - 1).alias("level"))
+    none = no_sets(baskets)
+    item = baskets.schema["items"].dataType.elementType.simpleString()
+    seen = baskets.sparkSession.createDataFrame([], f"item {item}, n long") if singleton_prune else None
+    found, _ = in_blocks(baskets, params, clock, none, max_len, prune, seen, trace, block)
+    return found if trace else found.select("itemset", "f", "delta", (F.size("itemset") - 1).alias("level"))
 
 
 def to_preorder(sets: DataFrame) -> DataFrame:
-    """The synopsis as a pre-order table ``itemset, item, f, delta, level``: sorted by set, each row its last item.
+    """The synopsis as a pre-order table ``itemset, tree, item, f, delta, level``: sorted by set, each row its last item,
+    ``tree`` the item at its root.
 
     Sorting by set is a range partitioning, so the table is as large as storage, not as one memory.
     """
-    return sets.select("itemset", F.element_at("itemset", -1).alias("item"), "f", "delta", "level").orderBy("itemset")
+    return sets.select("itemset", F.get("itemset", 0).alias("tree"), F.element_at("itemset", -1).alias("item"), "f", "delta", "level").orderBy("itemset")
 
 
 def from_preorder(rows: DataFrame, place: str = "place") -> DataFrame:
-    """Sets from rows ``place, item, f, delta, level`` in pre-order: a row's ancestors are the last rows of each lower level.
+    """Sets from rows ``place, tree, item, f, delta, level`` in pre-order: a row's ancestors are the last rows of each lower level.
 
-    Trees of the forest are independent: their roots cut the table into groups.
+    Trees are independent groups; levels are as many as the table has.
     """
-    # the root's place names the tree; roots are few, so their places travel as a sorted list a row range
-    roots = rows.filter("level = 0").select(F.col(place).alias("root"))
-    tree = rows.join(F.broadcast(roots), F.expr(f"root <= {place}")).groupBy(*[F.col(c) for c in rows.columns]).agg(F.max("root").alias("tree"))
+    depth = rows.agg(F.coalesce(F.max("level"), F.lit(-1))).first()[0] + 1
+    if not depth:
+        return rows.select(F.array("item").alias("itemset"), "f", "delta", "level")
     w = W.partitionBy("tree").orderBy(place).rowsBetween(W.unboundedPreceding, W.currentRow)
-    last = [F.last(F.when(F.col("level") == k, F.col("item")), ignorenulls=True).over(w).alias(f"l{k}") for k in range(8)]
-    wide = tree.select("*", *last)
-    return wide.select(F.slice(F.array(*[f"l{k}" for k in range(8)]), 1, F.col("level") + 1).alias("itemset"), "f", "delta", "level")
+    wide = rows.select("*", *[F.last(F.when(F.col("level") == k, F.col("item")), ignorenulls=True).over(w).alias(f"l{k}") for k in range(depth)])
+    return wide.select(F.slice(F.array(*[f"l{k}" for k in range(depth)]), 1, F.col("level") + 1).alias("itemset"), "f", "delta", "level")
 
 
-def mine_shard(baskets: list[list], width: int, beta: int, max_len: int, admit: str) -> tuple[dict, int]:
+def mine_shard(baskets: list[list], width: int, beta: int, max_len: int | None, admit: str) -> tuple[dict, int]:
     """One shard's synopsis by depth-first extension of prefixes, batch after batch: sets to (f, delta), and its buckets."""
     state: dict[tuple, tuple[int, int]] = {}
     n = len(baskets)
@@ -234,16 +271,17 @@ def mine_shard(baskets: list[list], width: int, beta: int, max_len: int, admit:
                 else:
                     continue
                 fresh[s] = now
-                if len(s) < max_len:
+                if max_len is None or len(s) < max_len:
                     todo.append((s, list(hits)))
         state = fresh
     return state, n // width
 
 
-def lossy_itemsets_sharded(baskets: DataFrame, params: Params, shard: Column, beta: int = 5, max_len: int = 3, admit: str = "ge") -> DataFrame:
+def lossy_itemsets_sharded(baskets: DataFrame, params: Params, shard: Column, beta: int = 5, max_len: int | None = None, admit: str = "ge") -> DataFrame:
     """``itemset, f, delta, level`` merged from one synopsis a shard: a single shuffle, no loop on the driver.
 
-    A shard is mined in one task; choose as many as there are tasks (``shard`` an expression of the basket).
+    A shard is mined in one task and held there: choose shards of some megabytes of baskets (``shard`` an expression of
+    the basket; ``shards_of`` gives one by bytes).
     """
     item = baskets.schema["items"].dataType.elementType.simpleString()
 
@@ -262,3 +300,9 @@ def lossy_itemsets_sharded(baskets: DataFrame, params: Params, shard: Column, be
     every = parts.filter("itemset is null").agg(F.coalesce(F.sum("d"), F.lit(0)).alias("all_buckets"))
     summed = parts.filter("itemset is not null").groupBy("itemset").agg(F.sum("f").alias("f"), F.sum("d").alias("d"))
     return summed.crossJoin(F.broadcast(every)).select("itemset", "f", (F.col("d") + F.col("all_buckets")).alias("delta"), (F.size("itemset") - 1).alias("level"))
+
+
+def shards_of(baskets: DataFrame, shard_bytes: int = 16 << 20) -> Column:
+    """A shard number for each basket, so that shards hold about ``shard_bytes`` at four bytes an item."""
+    size = baskets.agg(F.coalesce(F.sum(F.size("items") + 2), F.lit(0))).first()[0]
+    return F.pmod("tid", F.lit(max(1, -(-4 * int(size) // shard_bytes))))

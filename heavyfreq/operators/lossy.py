@@ -3,7 +3,7 @@
 An entry's life depends on its own arrivals and on the bucket clock alone. With
 the item's count in each bucket it occurs in, its last birth is the latest
 bucket that minimises (arrivals before it) - (bucket id); everything else
-follows.  So the sequential rule is one aggregation and one window, both by item.
+follows.  So the sequential rule is one aggregation by item and bucket, and one window by item.
 """
 
 from __future__ import annotations
@@ -18,17 +18,17 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..params import Params
+from ..scratch import settled
 from .arrival import bucket, total
 
 
-def _survivors(counts: DataFrame, by: list[str], end) -> DataFrame:
-    """Entries ``f, delta`` alive after ``end`` buckets, from ``bucket, c`` of each key."""
+def _survivors(counts: DataFrame, by: list[str]) -> DataFrame:
+    """``f, delta`` of each key since its last birth, from its ``bucket, c``."""
     w = W.partitionBy(*by).orderBy("bucket").rowsBetween(W.unboundedPreceding, W.currentRow)
     run = counts.withColumn("before", F.sum("c").over(w) - F.col("c"))
     born = F.min(F.struct((F.col("before") - F.col("bucket")).alias("v"), (-F.col("bucket")).alias("b")))
     entry = run.groupBy(*by).agg(F.sum("c").alias("all"), born.alias("x"))
-    placed = entry.select(*by, (F.col("all") - F.col("x.v") + F.col("x.b")).alias("f"), (-F.col("x.b") - 1).alias("delta"))
-    return placed, end
+    return entry.select(*by, (F.col("all") - F.col("x.v") + F.col("x.b")).alias("f"), (-F.col("x.b") - 1).alias("delta"))
 
 
 def lossy_counts(stream: DataFrame, params: Params) -> DataFrame:
@@ -37,8 +37,9 @@ def lossy_counts(stream: DataFrame, params: Params) -> DataFrame:
     Null items do not arrive: give positions after leaving them out, or they count in N.
     """
     w = params.width
-    counts = stream.filter("item is not null").select("item", bucket(w).alias("bucket")).repartition("item").groupBy("item", "bucket").agg(F.count("*").alias("c"))
-    placed, _ = _survivors(counts, ["item"], None)
+    # arrivals are added up by item and bucket before they travel: of a frequent item one row a task and bucket
+    counts = stream.filter("item is not null").groupBy("item", bucket(w).alias("bucket")).agg(F.count("*").alias("c"))
+    placed = _survivors(counts, ["item"])
     n = total(stream)
     return placed.crossJoin(F.broadcast(n)).filter(F.expr(f"f + delta > n_total div {w}")).select("item", "f", "delta")
 
@@ -88,7 +89,7 @@ def lossy_counts_sharded(stream: DataFrame, params: Params, shard) -> tuple[Data
     local = stream.filter("item is not null").withColumn("shard", shard)
     local = local.withColumn("lpos", F.row_number().over(W.partitionBy("shard").orderBy("pos")))
     counts = local.groupBy("shard", "item", bucket(w, "lpos").alias("bucket")).agg(F.count("*").alias("c"))
-    placed, _ = _survivors(counts, ["shard", "item"], None)
+    placed = _survivors(counts, ["shard", "item"])
     totals = local.groupBy("shard").agg(F.count("*").alias("n_rows")).withColumn("buckets", F.expr(f"n_rows div {w}"))
     alive = placed.join(F.broadcast(totals.select("shard", "buckets")), "shard").filter("f + delta > buckets").drop("buckets")
     return alive, totals
@@ -102,10 +103,12 @@ def merge_synopses(parts: DataFrame, totals: DataFrame) -> DataFrame:
     return summed.crossJoin(F.broadcast(every)).select("item", "f", (F.col("d") + F.col("all_buckets")).alias("delta"))
 
 
-def _value_counts(column: pa.Array) -> list[tuple]:
-    """Values and their numbers; structs as tuples of field and value."""
+def value_counts(column: pa.Array) -> list[tuple]:
+    """Values and their numbers; structs as tuples of field and value, lists as tuples."""
     if pa.types.is_struct(column.type):
         return list(Counter(tuple(x.items()) for x in column.to_pylist()).items())
+    if pa.types.is_list(column.type):
+        return list(Counter(map(tuple, column.to_pylist())).items())
     return [(x["values"], x["counts"]) for x in column.value_counts().to_pylist()]
 
 
@@ -127,7 +130,7 @@ def partial_synopses(df: DataFrame, item: str, params: Params) -> tuple[DataFram
             while at < len(column):
                 take = min(w - n % w, len(column) - at)
                 born = n // w
-                for key, c in _value_counts(column.slice(at, take)):
+                for key, c in value_counts(column.slice(at, take)):
                     f, d = held.get(key, (0, born))
                     held[key] = (f + c, d)
                 n, at = n + take, at + take
@@ -144,7 +147,8 @@ def partial_synopses(df: DataFrame, item: str, params: Params) -> tuple[DataFram
             ["shard", "item", "f", "delta", "entry"],
         )
 
-    found = df.select(F.col(item)).mapInArrow(run, f"shard long, item {kind}, f long, delta long, entry boolean")
+    # one run of the tasks, whose entries and totals belong together
+    found = settled(df.select(F.col(item)).mapInArrow(run, f"shard long, item {kind}, f long, delta long, entry boolean"))
     return found.filter("entry").drop("entry"), found.filter("not entry").select("shard", F.col("f").alias("n_rows"), F.col("delta").alias("buckets"))
 
 

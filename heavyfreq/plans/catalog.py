@@ -7,13 +7,13 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.text import stop_words, words
-from ..operators import counters, cube, exact, iceberg, itemset_rivals, itemsets, lossy, quantile, rules, sampling, sticky, word_pairs
+from ..functions.text import STOP_WORDS, stop_words, words
+from ..operators import counters, cube, exact, iceberg, itemset_rivals, itemsets, lossy, quantile, rules, sampling, skew, sticky, word_pairs
 from ..params import Params
 from ..scratch import scratch
 from ..sources import tables
-from ..state import SynopsisState
-from ..streaming import landmark
+from ..state import ItemsetState, SynopsisState
+from ..streaming import keyed, landmark
 from . import bounds, measures, oracle, workloads
 
 #: One percent support at a tenth of error unless told otherwise.
@@ -64,9 +64,12 @@ def lossy_parts(spark, d):
     return lossy.lossy_counts(tables.part_stream(spark, d), P1)
 
 
-@query("lossy_uniques", oracle.lossy_entries(oracle.UNIQUES, P10))
+_P_ODD = Params("0.1", "0.0333")
+
+
+@query("lossy_uniques", oracle.lossy_entries(oracle.UNIQUES, _P_ODD))
 def lossy_uniques(spark, d):
-    return lossy.lossy_counts(tables.event_stream(spark, d, "event_id"), P10)
+    return lossy.lossy_counts(tables.event_stream(spark, d, "event_id"), _P_ODD)
 
 
 @query("lossy_json_keys", oracle.lossy_entries(oracle.KEYS, P10))
@@ -260,14 +263,14 @@ def fixed_counters_subsets(spark, d):
     return joined.agg(F.count_if((F.col("n") * k > F.col("n_total")) & F.col("f").isNull()).alias("missed"), F.count_if(F.coalesce("f", F.lit(0)) > F.col("n")).alias("overcount"), (F.count("f") <= k).alias("within"))
 
 
-@query("quantile_heavy", "SELECT 0 AS missed, 0 AS light")
+@query("quantile_heavy", "WITH c AS (SELECT count(*) AS n FROM lineitem GROUP BY round(l_discount * 100)) SELECT 0 AS missed, 0 AS light, count(*) AS heavy FROM c WHERE n > 0.05 * (SELECT sum(n) FROM c)")
 def quantile_heavy(spark, d):
-    """Heavy discounts of order lines by quantiles: none above 5 % missed, none below 4 % of lines shown at that many points."""
+    """Heavy discounts of order lines by quantiles: none above 5 % missed, and none below 4 % of lines, but for one step of the quantiles, shown at that many points."""
     rows = tables.read_table(spark, d, "lineitem", "l_discount").select(F.round(F.col("l_discount") * 100).cast("long").alias("item"))
     p = Params("0.05", "0.01")
     got = quantile.quantile_heavy(rows, p).filter(F.col("points") * 0.0025 >= 0.05 - 0.01)
     truth = exact.exact_counts(rows).crossJoin(F.broadcast(_n(rows))).join(got, "item", "left")
-    return truth.agg(F.count_if((F.col("n") > 0.05 * F.col("n_total")) & F.col("points").isNull()).alias("missed"), F.count_if((F.col("n") < 0.03 * F.col("n_total")) & F.col("points").isNotNull()).alias("light"))
+    return truth.agg(F.count_if((F.col("n") > 0.05 * F.col("n_total")) & F.col("points").isNull()).alias("missed"), F.count_if((F.col("n") < 0.0375 * F.col("n_total")) & F.col("points").isNotNull()).alias("light"), F.count_if((F.col("n") > 0.05 * F.col("n_total")) & F.col("points").isNotNull()).alias("heavy"))
 
 
 # Iceberg queries, cubes, flows ---------------------------------------------
@@ -289,28 +292,39 @@ def iceberg_hash_two_pass(spark, d):
     return iceberg.iceberg_hash_two_pass(_lines(spark, d), DIMS, 120, cells=1 << 12, rounds=2)
 
 
-_NO_FAULT = "SELECT 0 AS missed, 0 AS below_floor, 0 AS overcount, 0 AS too_far"
 _FAULTS = ["missed", "below_floor", "overcount", "too_far"]
 
 
-@query("iceberg_approx", _NO_FAULT)
+def _no_fault(truth: str, p: Params) -> str:
+    """No violation, and at least as many reported as lie above the support in ``truth`` (n by key): an empty answer fails."""
+    return f"""WITH g AS ({truth}), t AS (SELECT sum(n) AS total FROM g WHERE key_all)
+        SELECT 0 AS missed, 0 AS below_floor, 0 AS overcount, 0 AS too_far, count(*) AS heavy FROM g, t WHERE n * {p.support.denominator} > {p.support.numerator} * total"""
+
+
+def _report(out: DataFrame, truth: DataFrame, n: DataFrame, p: Params) -> DataFrame:
+    """Violations, and how many of the items above the support are reported."""
+    r = measures.guarantee_report(out, truth, n, p)
+    return r.select(*_FAULTS, (F.col("reported") - F.col("band_false_pos") - F.col("below_floor")).alias("heavy"))
+
+
+@query("iceberg_approx", _no_fault(f"SELECT {_DIMS}, count(*) AS n, true AS key_all FROM lineitem GROUP BY {_DIMS}", Params("0.005", "0.0005")))
 def iceberg_approx(spark, d):
     """One-pass answers depend on how rows are dealt to tasks: violations of the guarantees are counted."""
     df = _lines(spark, d)
     p = Params("0.005", "0.0005")
     key = F.concat_ws("|", *[F.coalesce(F.col(c).cast("string"), F.lit("")) for c in DIMS]).alias("item")
     out = iceberg.iceberg_approx(df, DIMS, p).select(key, "f")
-    return measures.guarantee_report(out, df.groupBy(key).agg(F.count("*").alias("n")), _n(df), p).select(_FAULTS)
+    return _report(out, df.groupBy(key).agg(F.count("*").alias("n")), _n(df), p)
 
 
-@query("heavy_flows", _NO_FAULT)
+@query("heavy_flows", _no_fault("SELECT user_id, event_type, count(*) AS n, true AS key_all FROM events GROUP BY 1, 2", Params("0.0015", "0.00015")))
 def heavy_flows(spark, d):
     df = tables.read_table(spark, d, "events", "user_id", "event_type")
     p = Params("0.0015", "0.00015")
     key = F.concat_ws("|", "src", "dst").alias("item")
     out = iceberg.heavy_flows(df, "user_id", "event_type", p).select(key, "f")
     truth = df.groupBy(F.concat_ws("|", "user_id", "event_type").alias("item")).agg(F.count("*").alias("n"))
-    return measures.guarantee_report(out, truth, _n(df), p).select(_FAULTS)
+    return _report(out, truth, _n(df), p)
 
 
 @query("heavy_flows_exact_clock", oracle.lossy_entries(oracle.FLOWS, Params("0.01", "0.002")))
@@ -339,7 +353,7 @@ _TEXT_DIMS = ", ".join(f"CAST({x} AS VARCHAR) AS {x}" for x in DIMS)
 
 @query(
     "cube_two_pass",
-    f"SELECT {_TEXT_DIMS}, gid, n, total FROM ({_CUBE.replace('count(*) AS n', 'count(*) AS n, sum(l_quantity) AS total')}) WHERE gid < 15",
+    f"SELECT {_TEXT_DIMS}, gid, n, total FROM ({_CUBE.replace('count(*) AS n', 'count(*) AS n, sum(l_quantity) AS total')})",
 )
 def cube_two_pass(spark, d):
     return cube.cube_two_pass(_numbered_lines(spark, d), DIMS, P1, "l_quantity", beta=20)
@@ -350,12 +364,12 @@ def _numbered_lines(spark, d):
     return tables.with_position(rows, [*tables.LINEITEM_ORDER, *DIMS], F.trunc("l_shipdate", "month")).withColumnRenamed("pos", "tid")
 
 
-@query("cube_approx", "SELECT 0 AS missed, 0 AS below_floor, 0 AS overcount, 0 AS too_far")
+@query("cube_approx", _no_fault(f"SELECT count(*) AS n, GROUPING_ID({_DIMS}) = 15 AS key_all FROM lineitem GROUP BY CUBE ({_DIMS})", P1))
 def cube_approx(spark, d):
     rows = _numbered_lines(spark, d)
     key = F.concat_ws("|", *[F.coalesce(F.col(c).cast("string"), F.lit("*")) for c in DIMS]).alias("item")
-    truth = cube.cube_exact(rows, DIMS, 1).filter("gid < 15").select(key, "n")
-    return measures.guarantee_report(cube.cube_approx(rows, DIMS, P1, beta=20).select(key, "f"), truth, _n(rows), P1).select(_FAULTS)
+    truth = cube.cube_exact(rows, DIMS, 1).select(key, "n")
+    return _report(cube.cube_approx(rows, DIMS, P1, beta=20).select(key, "f"), truth, _n(rows), P1)
 
 
 # Itemsets ------------------------------------------------------------------
@@ -370,49 +384,96 @@ _ENTRIES = "SELECT array_to_string(itemset, ',') AS itemset, f, delta FROM entri
 _SETS = "SELECT array_to_string(itemset, ',') AS itemset, n FROM sets"
 
 
-@query("itemsets_lossy_brand", f"{oracle.lossy_sets(oracle.BRANDS, BRAND, 5, 3)} {_ENTRIES}")
+@query("itemsets_lossy_brand", f"{oracle.lossy_sets(oracle.BRANDS, BRAND, 5, 6)} {_ENTRIES}")
 def itemsets_lossy_brand(spark, d):
-    return shown(itemsets.lossy_itemsets(tables.brand_baskets(spark, d), BRAND, beta=5, max_len=3)).drop("level")
+    return shown(itemsets.lossy_itemsets(tables.brand_baskets(spark, d), BRAND, beta=5)).drop("level")
 
 
-@query("itemsets_lossy_brand_gt", f"{oracle.lossy_sets(oracle.BRANDS, BRAND, 3, 2, 'gt')} {_ENTRIES}")
+@query("itemsets_lossy_brand_gt", f"{oracle.lossy_sets(oracle.BRANDS, BRAND, 3, 6, 'gt')} {_ENTRIES}")
 def itemsets_lossy_brand_gt(spark, d):
-    return shown(itemsets.lossy_itemsets(tables.brand_baskets(spark, d), BRAND, beta=3, max_len=2, admit="gt")).drop("level")
+    return shown(itemsets.lossy_itemsets(tables.brand_baskets(spark, d), BRAND, beta=3, admit="gt")).drop("level")
 
 
-@query("itemsets_lossy_brand_final", f"{oracle.lossy_sets(oracle.BRANDS, BRAND, 5, 2, final=True)} {_ENTRIES}")
+@query("itemsets_lossy_brand_final", f"{oracle.lossy_sets(oracle.BRANDS, BRAND, 5, 6, final=True)} {_ENTRIES}")
 def itemsets_lossy_brand_final(spark, d):
-    return shown(itemsets.lossy_itemsets(tables.brand_baskets(spark, d), BRAND, beta=5, max_len=2, final_prune=True)).drop("level")
+    return shown(itemsets.lossy_itemsets(tables.brand_baskets(spark, d), BRAND, beta=5, final_prune=True)).drop("level")
 
 
-@query("itemsets_lossy_names", f"{oracle.lossy_sets(oracle.NAMES, P1, 4, 2, singles=True)} {_ENTRIES}")
+@query("itemsets_lossy_names", f"{oracle.lossy_sets(oracle.NAMES, P5, 4, 6, singles=True)} {_ENTRIES}")
 def itemsets_lossy_names(spark, d):
-    return shown(itemsets.lossy_itemsets(tables.name_baskets(spark, d), P1, beta=4, max_len=2, singleton_prune=True)).drop("level")
+    return shown(itemsets.lossy_itemsets(tables.name_baskets(spark, d), P5, beta=4, singleton_prune=True)).drop("level")
 
 
-@query("itemsets_trace", f"{oracle.lossy_sets(oracle.BRANDS, BRAND, 3, 2)} SELECT CAST(b AS INTEGER) AS batch, count(*) AS entries FROM living GROUP BY 1")
+@query("itemsets_trace", f"{oracle.lossy_sets(oracle.BRANDS, BRAND, 3, 6)} SELECT CAST(b AS INTEGER) AS batch, count(*) AS entries FROM living GROUP BY 1")
 def itemsets_trace(spark, d):
-    return itemsets.lossy_itemsets(tables.brand_baskets(spark, d), BRAND, beta=3, max_len=2, trace=True)
+    return itemsets.lossy_itemsets(tables.brand_baskets(spark, d), BRAND, beta=3, trace=True)
 
 
 @query("itemsets_all_subsets", "SELECT 0 AS over, 0 AS outside, 0 AS wide, 0 AS lost")
 def itemsets_all_subsets(spark, d):
     b = tables.brand_baskets(spark, d)
-    got = itemsets.lossy_itemsets(b, BRAND, buffer_bytes=60_000, max_len=3, prune="all_subsets")
-    truth = itemset_rivals.apriori(b, 1, 3)
+    got = itemsets.lossy_itemsets(b, BRAND, buffer_bytes=60_000, prune="all_subsets")
+    truth = itemset_rivals.apriori(b, 1)
     return measures.interval_report(shown(got.select("itemset", "f", "delta")), shown(truth), _n(b), BRAND, "itemset")
 
 
 @query("itemsets_sharded", "SELECT 0 AS over, 0 AS outside, 0 AS wide, 0 AS lost")
 def itemsets_sharded(spark, d):
     b = tables.brand_baskets(spark, d)
-    got = itemsets.lossy_itemsets_sharded(b, BRAND, F.pmod("tid", F.lit(4)), beta=2, max_len=3)
-    return measures.interval_report(shown(got.select("itemset", "f", "delta")), shown(itemset_rivals.apriori(b, 1, 3)), _n(b), BRAND, "itemset")
+    got = itemsets.lossy_itemsets_sharded(b, BRAND, F.pmod("tid", F.lit(4)), beta=2)
+    return measures.interval_report(shown(got.select("itemset", "f", "delta")), shown(itemset_rivals.apriori(b, 1)), _n(b), BRAND, "itemset")
 
 
-@query("preorder_table", f"{oracle.lossy_sets(oracle.BRANDS, BRAND, 5, 2)} SELECT array_to_string(itemset, ',') AS itemset, itemset[-1] AS item, f, delta, CAST(len(itemset) - 1 AS INTEGER) AS level FROM entries")
+@query("preorder_table", f"{oracle.lossy_sets(oracle.BRANDS, BRAND, 5, 6)} SELECT array_to_string(itemset, ',') AS itemset, itemset[1] AS tree, itemset[-1] AS item, f, delta, CAST(len(itemset) - 1 AS INTEGER) AS level FROM entries")
 def preorder_table(spark, d):
-    return shown(itemsets.to_preorder(itemsets.lossy_itemsets(tables.brand_baskets(spark, d), BRAND, beta=5, max_len=2)))
+    return shown(itemsets.to_preorder(itemsets.lossy_itemsets(tables.brand_baskets(spark, d), BRAND, beta=5)))
+
+
+@query("itemsets_incremental_loads", f"{oracle.lossy_sets(oracle.BRANDS, BRAND, 5, 6)} {_ENTRIES}")
+def itemsets_incremental_loads(spark, d):
+    """Three loads of baskets, each folded into the stored table; the last, open batch waits."""
+    b = tables.brand_baskets(spark, d)
+    state = ItemsetState(spark, scratch(spark), BRAND, 5)
+    third = -(-b.count() // 3)
+    for k in range(3):
+        load = b.filter(F.col("tid").between(k * third + 1, (k + 1) * third))
+        state.advance(k + 1, load.select((F.col("tid") - k * third).alias("tid"), "items"))
+    return shown(state.current()[0])
+
+
+@query("itemsets_stream", f"{oracle.lossy_sets(oracle.BRANDS, BRAND, 5, 6)} {_ENTRIES}")
+def itemsets_stream(spark, d):
+    """The baskets as a stream of files, one file a trigger."""
+    at = scratch(spark)
+    b = tables.brand_baskets(spark, d)
+    half = -(-b.count() // 2)
+    for k in range(2):
+        b.filter(F.col("tid").between(k * half + 1, (k + 1) * half)).coalesce(1).write.mode("append").parquet(f"{at}/files")
+    state = ItemsetState(spark, f"{at}/state", BRAND, 5)
+    landmark.stream_itemsets(tables.stream_table(spark, f"{at}/files", b.schema), state, f"{at}/checkpoint").awaitTermination()
+    return shown(state.current()[0])
+
+
+@query("lossy_keyed_stream", oracle.lossy_entries(oracle.USERS, P10))
+def lossy_keyed_stream(spark, d):
+    """Entries as state of a stream by key: each arrival carries its bucket."""
+    at = scratch(spark)
+    numbered = tables.event_stream(spark, d)
+    half = numbered.count() // 2
+    for k in range(2):
+        numbered.filter((F.col("pos") > half) == F.lit(bool(k))).coalesce(1).write.mode("append").parquet(f"{at}/files")
+    source = tables.stream_table(spark, f"{at}/files", numbered.schema)
+    keyed.keyed_counts(source, P10, f"{at}/entries", f"{at}/checkpoint").awaitTermination()
+    return keyed.current(spark.read.parquet(f"{at}/entries"), _n(numbered), P10)
+
+
+@query("skewed_join", "SELECT n_name AS nation, count(*) AS n, round(sum(o_totalprice), 2) AS total FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey GROUP BY 1")
+def skewed_join(spark, d):
+    """Orders by nation, with frequent nations' rows dealt over several tasks."""
+    o = tables.read_table(spark, d, "orders", "o_custkey", "o_totalprice").join(tables.read_table(spark, d, "customer", "c_custkey", "c_nationkey"), F.col("o_custkey") == F.col("c_custkey"))
+    names = tables.read_table(spark, d, "nation", "n_nationkey", "n_name")
+    joined = skew.salted_join(o.withColumnRenamed("c_nationkey", "k"), names.withColumnRenamed("n_nationkey", "k"), "k")
+    return joined.groupBy(F.col("n_name").alias("nation")).agg(F.count("*").alias("n"), F.round(F.sum("o_totalprice"), 2).alias("total"))
 
 
 def _half_percent(b: DataFrame) -> int:
@@ -425,22 +486,23 @@ _HALF = "(SELECT (n + 199) // 200 FROM n)"
 @query("itemsets_apriori", f"{oracle.exact_sets(oracle.BRANDS, _HALF)} {_SETS}")
 def itemsets_apriori(spark, d):
     b = tables.brand_baskets(spark, d)
-    return shown(itemset_rivals.apriori(b, _half_percent(b), 3))
+    return shown(itemset_rivals.apriori(b, _half_percent(b)))
 
 
 @query("itemsets_partitioned", f"{oracle.exact_sets(oracle.BRANDS, _HALF)} {_SETS}")
 def itemsets_partitioned(spark, d):
-    return shown(itemset_rivals.partitioned_itemsets(tables.brand_baskets(spark, d), "0.005", F.pmod("tid", F.lit(6)), 3))
+    return shown(itemset_rivals.partitioned_itemsets(tables.brand_baskets(spark, d), "0.005", itemsets.shards_of(tables.brand_baskets(spark, d), 40_000)))
 
 
-@query("itemsets_sampled", f"{oracle.exact_sets(oracle.BRANDS, '(SELECT (n + 49) // 50 FROM n)')} SELECT array_to_string(itemset, ',') AS itemset, n, true AS border_valid FROM sets")
+@query("itemsets_sampled", f"{oracle.exact_sets(oracle.BRANDS, '(SELECT (n + 49) // 50 FROM n)')} SELECT array_to_string(itemset, ',') AS itemset, n FROM sets")
 def itemsets_sampled(spark, d):
-    return shown(itemset_rivals.sampled_itemsets(tables.brand_baskets(spark, d), Params("0.02", "0.002"), 3000, "0.008", max_len=3))
+    """All of them where the border is valid; else what the sample would have lost is missing here."""
+    return shown(itemset_rivals.sampled_itemsets(tables.brand_baskets(spark, d), Params("0.02", "0.002"), 3000, "0.008").filter("border_valid")).drop("border_valid")
 
 
 @query("itemsets_interval", f"{oracle.exact_sets(oracle.BRANDS, _HALF)} {_SETS}")
 def itemsets_interval(spark, d):
-    return shown(itemset_rivals.interval_itemsets_exact(tables.brand_baskets(spark, d), Params("0.005", "0.0005"), 2, 3))
+    return shown(itemset_rivals.interval_itemsets_exact(tables.brand_baskets(spark, d), Params("0.005", "0.0005"), 2))
 
 
 _RULES = f"""{oracle.exact_sets(oracle.BRANDS, _HALF)}, parts AS (SELECT itemset, n, unnest([itemset[1:1], itemset[2:2], itemset[3:3], itemset[1:2], itemset[2:3], [itemset[1], itemset[3]]]) AS a FROM sets WHERE len(itemset) > 1),
@@ -452,18 +514,19 @@ _RULES = f"""{oracle.exact_sets(oracle.BRANDS, _HALF)}, parts AS (SELECT itemset
 @query("rules_brand", _RULES)
 def rules_brand(spark, d):
     b = tables.brand_baskets(spark, d)
-    found = rules.rules(itemset_rivals.apriori(b, _half_percent(b), 3), _n(b), 0.1)
+    found = rules.rules(itemset_rivals.apriori(b, _half_percent(b)), _n(b), 0.1)
     return shown(found).withColumns({"support": F.round("support", 6), "confidence": F.round("confidence", 6)})
 
 
-@query("rules_approximate", "SELECT 0 AS outside")
+@query("rules_approximate", f"{oracle.lossy_sets(oracle.BRANDS, BRAND, 5, 6)}, v AS (SELECT itemset, f, unnest([list_filter(itemset, lambda x, i: (m >> (i - 1)) & 1 = 1) FOR m IN range(1, (1 << len(itemset)) - 1)]) AS a FROM entries WHERE len(itemset) > 1) SELECT 0 AS outside, count(*) AS rules FROM v JOIN entries e ON e.itemset = v.a WHERE v.f * 1.0 / e.f >= 0.1")
 def rules_approximate(spark, d):
     """Intervals of rule confidences that do not hold the true one."""
     b = tables.brand_baskets(spark, d)
-    got = rules.approximate_rules(itemsets.lossy_itemsets(b, BRAND, beta=5, max_len=2), _n(b), 0.1)
-    truth = rules.rules(itemset_rivals.apriori(b, 1, 2), _n(b), 0.0).select("antecedent", "consequent", F.col("confidence").alias("true_confidence"))
-    both = got.join(truth, ["antecedent", "consequent"])
-    return both.agg(F.count_if((F.col("true_confidence") < F.col("conf_lo") - 1e-9) | (F.col("true_confidence") > F.col("conf_hi") + 1e-9)).alias("outside"))
+    got = rules.approximate_rules(itemsets.lossy_itemsets(b, BRAND, beta=5), _n(b), 0.1)
+    truth = rules.rules(itemset_rivals.apriori(b, 1), _n(b), 0.0).select("antecedent", "consequent", F.col("confidence").alias("true_confidence"))
+    both = got.join(truth, ["antecedent", "consequent"], "left")
+    bad = F.col("true_confidence").isNull() | (F.col("true_confidence") < F.col("conf_lo") - 1e-9) | (F.col("true_confidence") > F.col("conf_hi") + 1e-9)
+    return both.agg(F.count_if(bad).alias("outside"), F.count("*").alias("rules"))
 
 
 # Word pairs ----------------------------------------------------------------
@@ -504,25 +567,28 @@ def bounds_table(spark, d):
     return spark.createDataFrame(bounds.bounds(Params("0.01", "0.001", "0.0001"), 10_000_000), "method string, entries long")
 
 
-@query("guarantee_report_lossy", _NO_FAULT)
+_WORDS = f"SELECT item, count(*) AS n, true AS key_all FROM ({oracle.TOKENS}) GROUP BY 1"
+
+
+@query("guarantee_report_lossy", _no_fault(_WORDS, P1))
 def guarantee_report_lossy(spark, d):
     s = tables.token_stream(spark, d)
-    return measures.guarantee_report(lossy.report(lossy.lossy_counts(s, P1), _n(s), P1), exact.exact_counts(s), _n(s), P1).select(_FAULTS)
+    return _report(lossy.report(lossy.lossy_counts(s, P1), _n(s), P1), exact.exact_counts(s), _n(s), P1)
 
 
-@query("guarantee_report_tasks", _NO_FAULT)
+@query("guarantee_report_tasks", _no_fault(_WORDS, P1))
 def guarantee_report_tasks(spark, d):
     """The one-pass form: a synopsis a task, merged."""
-    w = tables.read_table(spark, d, "documents", "text").select(F.explode(words("text", ascii_only=True)).alias("item"))
+    w = tables.read_table(spark, d, "documents", "text").select(F.explode(words("text")).alias("item"))
     parts, totals = lossy.partial_synopses(w, "item", P1)
     n = totals.agg(F.sum("n_rows").alias("n_total"))
-    return measures.guarantee_report(lossy.report(lossy.merge_synopses(parts, totals), n, P1), exact.exact_counts(w), n, P1).select(_FAULTS)
+    return _report(lossy.report(lossy.merge_synopses(parts, totals), n, P1), exact.exact_counts(w), n, P1)
 
 
-@query("guarantee_report_sticky", _NO_FAULT)
+@query("guarantee_report_sticky", _no_fault(_WORDS, P5))
 def guarantee_report_sticky(spark, d):
     s = tables.token_stream(spark, d)
-    return measures.guarantee_report(lossy.report(sticky.sticky_counts(s, P5), _n(s), P5), exact.exact_counts(s), _n(s), P5).select(_FAULTS)
+    return _report(lossy.report(sticky.sticky_counts(s, P5), _n(s), P5), exact.exact_counts(s), _n(s), P5)
 
 
 @query("interval_report_parts", "SELECT 0 AS over, 0 AS outside, 0 AS wide, 0 AS lost")
@@ -544,7 +610,12 @@ def error_report_tokens(spark, d):
 # Relational pieces around the methods --------------------------------------
 
 
-@query("session_baskets", None)
+@query(
+    "session_baskets",
+    """WITH o AS (SELECT *, ts - lag(ts) OVER w >= INTERVAL 6 HOUR OR lag(ts) OVER w IS NULL AS new FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
+        p AS (SELECT *, sum(CAST(new AS INTEGER)) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM o)
+        SELECT user_id AS user, min(ts) AS start, array_to_string(list_sort(list(DISTINCT event_type)), ',') AS items FROM p GROUP BY user_id, k""",
+)
 def session_baskets(spark, d):
     df = tables.read_table(spark, d, "events", "user_id", "event_type", "ts")
     return landmark.sessions(df, "user_id", "event_type", "ts", "6 hours").select("user", F.col("session.start").alias("start"), F.array_join("items", ",").alias("items"))
@@ -568,24 +639,56 @@ def sliding_panes(spark, d):
     return landmark.sliding_synopsis(parts, totals, 1, 3)[0].select("item", F.col("f").alias("n"))
 
 
-@query("stop_words_removed", None)
+_STOPS = ", ".join("'" + w + "'" for w in sorted({w for k in STOP_WORDS.values() for w in k}))
+
+
+@query("stop_words_removed", f"SELECT item, count(*) AS n FROM ({oracle.TOKENS}) WHERE item NOT IN ({_STOPS}) GROUP BY 1")
 def stop_words_removed(spark, d):
     s = tables.token_stream(spark, d)
-    return exact.exact_counts(s.join(F.broadcast(stop_words(spark, "en", "de", "fr", "es")), "item", "left_anti")).orderBy(F.desc("n"), "item").limit(50)
+    return exact.exact_counts(s.join(F.broadcast(stop_words(spark, "en", "de", "fr", "es")), "item", "left_anti"))
 
 
 # Experiments ---------------------------------------------------------------
 
 
-@query("workload_synopsis_sizes", None)
+_SIZES = {"tokens": oracle.TOKENS, "unique": oracle.UNIQUES, "zipf": oracle.zipf(50_000)}
+_SUPPORTS = ["0.1", "0.05", "0.01"]
+
+
+@query("workload_synopsis_sizes", " UNION ALL ".join(oracle.sizes(name, sql, Params(s, None, "0.0001")) for name, sql in _SIZES.items() for s in _SUPPORTS))
 def workload_synopsis_sizes(spark, d):
-    streams = {"tokens": tables.token_stream(spark, d), "unique": tables.event_stream(spark, d, "event_id")}
-    return workloads.synopsis_sizes(spark, streams, ["0.1", "0.05"])
+    """Entries of both item methods and their worst cases, on a skewed, a unique and a generated stream."""
+    streams = {"tokens": tables.token_stream(spark, d), "unique": tables.event_stream(spark, d, "event_id"), "zipf": tables.zipf_stream(spark, 50_000)}
+    return workloads.synopsis_sizes(spark, streams, _SUPPORTS)
 
 
-@query("workload_sizes_over_time", None)
+_P_TIME = Params("0.1", "0.01", "0.01")
+
+
+@query("workload_sizes_over_time", oracle.sizes_over_time(oracle.PARTS, _P_TIME))
 def workload_sizes_over_time(spark, d):
-    return workloads.sizes_over_time(spark, tables.part_stream(spark, d), Params("0.1", "0.01", "0.01"), [500, 1000, 2000, 4000])
+    """Entries of both methods at eight points spread over the whole stream."""
+    s = tables.part_stream(spark, d)
+    n = s.count()
+    return workloads.sizes_over_time(spark, s, _P_TIME, [n * k // 8 for k in range(1, 9)])
+
+
+@query("workload_failure_rate", " UNION ALL ".join(oracle.failures(oracle.TOKENS, P5, seed) for seed in (1, 2, 3)))
+def workload_failure_rate(spark, d):
+    """By seed: items above the support that the sampling method misses, and reported ones."""
+    return workloads.failures(tables.token_stream(spark, d), P5, [1, 2, 3])
+
+
+@query("workload_against_candidates", " UNION ALL ".join(f"SELECT '{s}' AS support, (SELECT count(*) FROM ({oracle.exact_sets(oracle.BRANDS, f'(SELECT ({Params(s).support.numerator} * n + {Params(s).support.denominator - 1}) // {Params(s).support.denominator} FROM n)')} SELECT * FROM sets)) AS exact_sets, 0 AS missed" for s in ("0.01", "0.02", "0.05")))
+def workload_against_candidates(spark, d):
+    """By support: sets of candidate generation, and those of them that the one-pass method lacks."""
+    return workloads.against_candidates(spark, tables.brand_baskets(spark, d), ["0.01", "0.02", "0.05"])
+
+
+@query("workload_passes", " UNION ALL ".join(f"SELECT CAST({b} AS BIGINT) AS buffer_bytes, count(*) AS batches, CAST(1 AS BIGINT) AS passes FROM ({oracle.batches(oracle.BRANDS, BRAND, b)})" for b in (20_000, 60_000, 10_000_000)))
+def workload_passes(spark, d):
+    """By buffer: batches of the one-pass method, which reads its input once."""
+    return workloads.passes(spark, tables.brand_baskets(spark, d), BRAND, [20_000, 60_000, 10_000_000])
 
 
 @query("workload_itemset_errors", None)
@@ -593,8 +696,9 @@ def workload_itemset_errors(spark, d):
     return workloads.itemset_errors(spark, tables.brand_baskets(spark, d), Params("0.02", "0.002"), 2)
 
 
-@query("workload_pairs_head_to_head", None)
+@query("workload_pairs_head_to_head", f"SELECT method, count(*) AS pairs FROM ({oracle.exact_sets(oracle.BRANDS, '(SELECT (n + 49) // 50 FROM n)', 2)} SELECT unnest(['exact', 'hashed', 'one pass']) AS method FROM l2) GROUP BY 1")
 def workload_pairs_head_to_head(spark, d):
+    """Pairs above the support that each method finds; bench.py times them."""
     b = tables.brand_baskets(spark, d)
     return workloads.pairs_head_to_head(spark, b, -(-b.count() // 50), Params("0.02", "0.002"), 4)
 

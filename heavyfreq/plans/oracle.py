@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from ..params import Params
 
 USERS = "SELECT row_number() OVER (ORDER BY ts, event_id) AS pos, user_id AS item FROM events"
@@ -10,16 +12,16 @@ KEYS = "SELECT row_number() OVER (ORDER BY ts, event_id) AS pos, CAST(json_extra
 FLOWS = "SELECT row_number() OVER (ORDER BY ts, event_id) AS pos, concat_ws('|', user_id, event_type) AS item FROM events"
 PARTS = """SELECT row_number() OVER (ORDER BY l_shipdate, l_orderkey, l_linenumber, l_partkey, l_suppkey, l_extendedprice, l_quantity) AS pos, l_partkey AS item FROM lineitem"""
 TOKENS = """SELECT row_number() OVER (ORDER BY doc_id, place) AS pos, item FROM (SELECT doc_id, generate_subscripts(w, 1) AS place, unnest(w) AS item
-    FROM (SELECT doc_id, regexp_extract_all(lower(text), '[a-z]+') AS w FROM documents))"""
+    FROM (SELECT doc_id, regexp_extract_all(lower(text), '\\p{L}+') AS w FROM documents))"""
 
 BRANDS = """SELECT dense_rank() OVER (ORDER BY o) AS tid, i AS item FROM (SELECT DISTINCT l_orderkey AS o, id AS i FROM lineitem JOIN part ON l_partkey = p_partkey
     JOIN (SELECT p_brand AS name, row_number() OVER (ORDER BY p_brand) AS id FROM (SELECT DISTINCT p_brand FROM part)) ON p_brand = name)"""
 NAMES = """SELECT dense_rank() OVER (ORDER BY o) AS tid, i AS item FROM (SELECT DISTINCT o_custkey * 10000 + year(o_orderdate) AS o, id AS i FROM lineitem
     JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey
     JOIN (SELECT p_name AS name, row_number() OVER (ORDER BY p_name) AS id FROM (SELECT DISTINCT p_name FROM part)) ON p_name = name)"""
-DOC_WORDS = "SELECT DISTINCT doc_id AS tid, unnest(regexp_extract_all(lower(text), '[a-z]+')) AS item FROM documents"
+DOC_WORDS = "SELECT DISTINCT doc_id AS tid, unnest(regexp_extract_all(lower(text), '\\p{L}+')) AS item FROM documents"
 PAGE_WORDS = r"""SELECT DISTINCT page_id AS tid, unnest(regexp_extract_all(lower(regexp_replace(regexp_replace(
-    regexp_replace(html, '(?is)<script.*?</script>|<style.*?</style>|<!--.*?-->', ' ', 'g'), '(?s)<[^>]*>', ' ', 'g'), '&#?\w+;', ' ', 'g')), '[a-z]+')) AS item FROM pages"""
+    regexp_replace(html, '(?is)<script.*?</script>|<style.*?</style>|<!--.*?-->', ' ', 'g'), '(?s)<[^>]*>', ' ', 'g'), '&#?\w+;', ' ', 'g')), '\p{L}+')) AS item FROM pages"""
 
 
 def u32(seed: int, *columns: str) -> str:
@@ -148,3 +150,36 @@ def lossy_sets(baskets: str, p: Params, beta: int, sizes: int = 2, admit: str =
     union = " UNION ALL ".join(f"SELECT x, b, f, d FROM alive{i}" for i in range(1, sizes + 1))
     return out + f""",
         living AS ({union}), entries AS (SELECT x AS itemset, f, d AS delta FROM living, t WHERE b = bmax)"""
+
+
+def zipf(n: int, exponent: float = 1.25, seed: int = 7) -> str:
+    return f"SELECT pos, CAST(least(floor(pow(({u32(seed, 'pos')} + 1) / 4294967296.0, {-1 / (exponent - 1)})), 9e15) AS BIGINT) AS item FROM (SELECT unnest(range(1, {n + 1})) AS pos)"
+
+
+def sizes(name: str, stream: str, p: Params) -> str:
+    """One row of synopsis sizes."""
+    e = float(p.error)
+    deterministic = f"CAST(floor(greatest(1.0, ln(greatest(exp(1), {e} * n))) / {e}) AS BIGINT)"
+    return f"""SELECT '{name}' AS stream, '{float(p.support)}' AS support, n, (SELECT count(*) FROM ({lossy_entries(stream, p)})) AS deterministic, (SELECT count(*) FROM ({sticky_exact(stream, p)})) AS sticky,
+        {deterministic} AS deterministic_bound, CAST({int(2 / e * math.log(1 / float(p.support * p.delta)))} AS BIGINT) AS sticky_bound FROM (SELECT count(*) AS n FROM ({stream}))"""
+
+
+def sizes_over_time(stream: str, p: Params) -> str:
+    w, t = p.width, p.sticky_t
+    inner = f"SELECT x.pos, x.item, probe FROM ({stream}) AS x JOIN (SELECT unnest([n * k // 8 FOR k IN range(1, 9)]) AS probe FROM (SELECT count(*) AS n FROM ({stream}))) ON x.pos <= probe"
+    return f"""{lossy(inner, p, by="probe, item")}, d AS (SELECT probe, count(*) FILTER (f + delta > probe // {w}) AS deterministic FROM last GROUP BY 1),
+        k AS (SELECT probe, count(DISTINCT item) FILTER (({u32(42, "pos")} << {epoch("probe", t)}) < 4294967296) AS sticky FROM s GROUP BY 1)
+        SELECT CAST(probe AS BIGINT) AS pos, deterministic, sticky FROM d JOIN k USING (probe)"""
+
+
+def failures(stream: str, p: Params, seed: int) -> str:
+    s, gap = p.support, p.support - p.error
+    return f"""SELECT CAST({seed} AS BIGINT) AS seed, count(*) FILTER (m * {s.denominator} > {s.numerator} * n AND (f IS NULL OR f * {gap.denominator} < {gap.numerator} * n)) AS missed,
+        count(*) FILTER (f * {gap.denominator} >= {gap.numerator} * n) AS reported
+        FROM (SELECT item, count(*) AS m FROM ({stream}) GROUP BY 1) LEFT JOIN ({sticky_exact(stream, p, seed)}) USING (item), (SELECT count(*) AS n FROM ({stream}))"""
+
+
+def batches(baskets: str, p: Params, buffer_bytes: int) -> str:
+    """The batches of a buffer: buckets that begin within the same ``buffer_bytes``."""
+    return f"""SELECT DISTINCT begin // {buffer_bytes} AS batch FROM (SELECT b, 4 * (sum(ids) OVER (ORDER BY b) - ids) AS begin
+        FROM (SELECT (tid - 1) // {p.width} AS b, count(*) AS ids FROM ({baskets}) GROUP BY 1))"""

@@ -57,15 +57,31 @@ def ranked_tokens(spark, d):
 
 @query(
     "answers_compared",
-    f"""WITH a AS (SELECT item FROM ({_EXACT}) ORDER BY n DESC, item LIMIT 50), b AS (SELECT item FROM ({oracle.TOKENS}) WHERE pos % 2 = 0 GROUP BY 1 ORDER BY count(*) DESC, item LIMIT 50)
-        SELECT 'both' AS side, item FROM (SELECT * FROM a INTERSECT SELECT * FROM b) UNION ALL SELECT 'first', item FROM (SELECT * FROM a EXCEPT SELECT * FROM b) UNION ALL SELECT 'second', item FROM (SELECT * FROM b EXCEPT SELECT * FROM a)""",
+    f"""{oracle.lossy(oracle.TOKENS, P1)}, a AS (SELECT item FROM (SELECT item, count(*) AS m FROM s GROUP BY 1), n WHERE m * 100 > n), b AS (SELECT item FROM last, n WHERE f + delta > n // 1000 AND f * 1000 >= 9 * n)
+        SELECT 'both' AS side, item FROM (SELECT * FROM a INTERSECT ALL SELECT * FROM b) UNION ALL SELECT 'first', item FROM (SELECT * FROM a EXCEPT ALL SELECT * FROM b) UNION ALL SELECT 'second', item FROM (SELECT * FROM b EXCEPT SELECT * FROM a)""",
 )
 def answers_compared(spark, d):
-    """The top words of a stream and of every second arrival: in both, or in one only."""
+    """Words above the support by exact counts and by the synopsis: in both answers, or in one only."""
     s = tables.token_stream(spark, d)
-    a, b = exact.top_k(s, 50).select("item"), exact.top_k(s.filter("pos % 2 = 0"), 50).select("item")
+    n = s.agg(F.count("*").alias("n_total"))
+    a = exact.exact_counts(s).crossJoin(F.broadcast(n)).filter("n * 100 > n_total").select("item")
+    b = lossy.report(lossy.lossy_counts(s, P1), n, P1).select("item")
     side = lambda df, name: df.select(F.lit(name).alias("side"), "item")
-    return side(a.intersect(b), "both").unionByName(side(a.subtract(b), "first")).unionByName(side(b.subtract(a), "second"))
+    return side(a.intersectAll(b), "both").unionByName(side(a.exceptAll(b), "first")).unionByName(side(b.subtract(a), "second"))
+
+
+@query("grouped_sums", "SELECT o_orderstatus AS status, o_orderpriority AS priority, count(*) AS n FROM orders GROUP BY GROUPING SETS ((o_orderstatus), (o_orderpriority)) UNION ALL SELECT o_orderstatus, o_orderpriority, count(*) FROM orders GROUP BY ROLLUP (o_orderstatus, o_orderpriority)")
+def grouped_sums(spark, d):
+    """Orders by grouping sets, and by rollup."""
+    o = tables.read_table(spark, d, "orders", "o_orderstatus", "o_orderpriority").select(F.col("o_orderstatus").alias("status"), F.col("o_orderpriority").alias("priority"))
+    sets = o.groupingSets([["status"], ["priority"]], "status", "priority").agg(F.count("*").alias("n"))
+    return sets.unionByName(o.rollup("status", "priority").agg(F.count("*").alias("n")))
+
+
+@query("types_pivoted", "SELECT user_id, coalesce(count(*) FILTER (event_type = 'click'), 0) AS click, coalesce(count(*) FILTER (event_type = 'view'), 0) AS view FROM events GROUP BY 1")
+def types_pivoted(spark, d):
+    e = tables.read_table(spark, d, "events", "user_id", "event_type")
+    return e.groupBy("user_id").pivot("event_type", ["click", "view"]).agg(F.count("*")).na.fill(0)
 
 
 @query("type_counts_by_day", "SELECT dayofyear(ts) AS day, count(*) FILTER (event_type = 'click') AS click, count(*) FILTER (event_type = 'view') AS view, max(value) AS top FROM events GROUP BY 1")
@@ -80,11 +96,11 @@ def orders_without_lines(spark, d):
     return tables.read_table(spark, d, "orders", "o_orderkey").join(lines, F.col("o_orderkey") == F.col("l_orderkey"), "left_anti")
 
 
-@query("basket_subsets", f"WITH b AS (SELECT tid, item FROM ({oracle.BRANDS}) WHERE tid <= 500) SELECT CAST(item AS VARCHAR) AS itemset, count(*) AS n FROM b GROUP BY item UNION ALL SELECT x.item || ',' || y.item, count(*) FROM b x JOIN b y ON x.tid = y.tid AND x.item < y.item GROUP BY x.item, y.item")
+@query("basket_subsets", f"WITH b AS (SELECT tid, item FROM ({oracle.BRANDS})) SELECT CAST(item AS VARCHAR) AS itemset, count(*) AS n FROM b GROUP BY item UNION ALL SELECT x.item || ',' || y.item, count(*) FROM b x JOIN b y ON x.tid = y.tid AND x.item < y.item GROUP BY x.item, y.item")
 def basket_subsets(spark, d):
-    """The subsets of the first baskets through the SQL table function."""
+    """All pairs and single items of all baskets through the SQL table function."""
     register(spark)
-    tables.brand_baskets(spark, d).filter("tid <= 500").createOrReplaceTempView("hf_baskets")
+    tables.brand_baskets(spark, d).createOrReplaceTempView("hf_baskets")
     return shown(spark.sql("SELECT s.subset AS itemset, count(*) AS n FROM hf_baskets, LATERAL subsets(items, 2) AS s GROUP BY s.subset"))
 
 

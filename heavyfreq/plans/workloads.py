@@ -36,7 +36,7 @@ def sizes_over_time(spark: SparkSession, stream: DataFrame, params: Params, poin
     return trace.join(spark.createDataFrame(rows, "pos long, sticky long"), "pos").withColumnRenamed("entries", "deterministic")
 
 
-def itemset_times(spark: SparkSession, baskets: DataFrame, supports: list[str], buffers: list[int], shares: list[float], max_len: int = 3) -> DataFrame:
+def itemset_times(spark: SparkSession, baskets: DataFrame, supports: list[str], buffers: list[int], shares: list[float], max_len: int | None = None) -> DataFrame:
     """Seconds, sets and peak entries by support, buffer bytes and share of the stream."""
     baskets = baskets.cache()
     n = baskets.count()
@@ -55,23 +55,53 @@ def itemset_times(spark: SparkSession, baskets: DataFrame, supports: list[str],
     return spark.createDataFrame(rows, "share double, support string, buffer long, seconds double, sets long, peak_entries long, peak_bytes long")
 
 
-def against_candidates(spark: SparkSession, baskets: DataFrame, supports: list[str], small: int, large: int, max_len: int = 3) -> DataFrame:
-    """Seconds of candidate generation, and of the one-pass method with a small and a large buffer."""
-    baskets = baskets.cache()
+def against_candidates(spark: SparkSession, baskets: DataFrame, supports: list[str], beta: int = 5) -> DataFrame:
+    """``support, exact_sets, missed``: sets of candidate generation, and those that the one-pass method does not report."""
+    n = baskets.count()
+    out = None
+    for support in supports:
+        p = Params(support)
+        truth = itemset_rivals.apriori(baskets, -(-p.support.numerator * n // p.support.denominator)).select("itemset")
+        found = lossy.report(itemsets.lossy_itemsets(baskets, p, beta=beta, final_prune=True), n, p).select("itemset", F.lit(1).alias("hit"))
+        row = truth.join(found, "itemset", "left").agg(F.count("*").alias("exact_sets"), F.count_if(F.col("hit").isNull()).alias("missed")).select(F.lit(support).alias("support"), "exact_sets", "missed")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def times_against_candidates(baskets: DataFrame, supports: list[str], small: int, large: int) -> list[dict]:
+    """Seconds of candidate generation, and of the one-pass method with a small and a large buffer; for ``bench.py``."""
     n = baskets.count()
     rows = []
     for support in supports:
         p = Params(support)
         least = -(-p.support.numerator * n // p.support.denominator)
-        t0, r0 = measures.timed(lambda least=least: itemset_rivals.apriori(baskets, least, max_len))
-        t1, r1 = measures.timed(lambda p=p: itemsets.lossy_itemsets(baskets, p, buffer_bytes=small, max_len=max_len, final_prune=True))
-        t2, r2 = measures.timed(lambda p=p: itemsets.lossy_itemsets(baskets, p, buffer_bytes=large, max_len=max_len, final_prune=True))
-        rows.append((support, round(t0, 3), r0, round(t1, 3), r1, round(t2, 3), r2))
-    baskets.unpersist()
-    return spark.createDataFrame(rows, "support string, candidates_s double, candidates_sets long, small_s double, small_sets long, large_s double, large_sets long")
+        took = {"support": support, "candidates_s": measures.timed(lambda least=least: itemset_rivals.apriori(baskets, least))[0]}
+        for name, size in (("small_s", small), ("large_s", large)):
+            took[name] = measures.timed(lambda p=p, size=size: itemsets.lossy_itemsets(baskets, p, buffer_bytes=size, final_prune=True))[0]
+        rows.append({k: v if isinstance(v, str) else round(v, 3) for k, v in took.items()})
+    return rows
+
+
+def passes(spark: SparkSession, baskets: DataFrame, params: Params, buffers: list[int]) -> DataFrame:
+    """``buffer_bytes, batches, passes`` of the one-pass method."""
+    rows = [itemsets.plan_batches(baskets, params, buffer_bytes=b).agg(F.count("*").alias("batches")).select(F.lit(b).cast("long").alias("buffer_bytes"), "batches", F.lit(1).cast("long").alias("passes")) for b in buffers]
+    out = rows[0]
+    for r in rows[1:]:
+        out = out.unionByName(r)
+    return out
+
+
+def failures(stream: DataFrame, params: Params, seeds: list[int]) -> DataFrame:
+    """``seed, missed, reported`` of the sampling method."""
+    truth, n, out = exact.exact_counts(stream), _n(stream), None
+    for seed in seeds:
+        got = lossy.report(sticky.sticky_counts(stream, params, seed), n, params)
+        row = measures.guarantee_report(got, truth, n, params).select(F.lit(seed).cast("long").alias("seed"), "missed", "reported")
+        out = row if out is None else out.unionByName(row)
+    return out
 
 
-def itemset_errors(spark: SparkSession, baskets: DataFrame, params: Params, beta: int, max_len: int = 2) -> DataFrame:
+def itemset_errors(spark: SparkSession, baskets: DataFrame, params: Params, beta: int, max_len: int | None = None) -> DataFrame:
     """Undercounts of reported sets, in the given order and sorted by first item."""
     key = lambda df: df.withColumn("item", F.array_join(F.col("itemset").cast("array<string>"), ","))
     truth = key(itemset_rivals.apriori(baskets, 1, max_len))
@@ -85,16 +115,16 @@ def itemset_errors(spark: SparkSession, baskets: DataFrame, params: Params, beta
 
 
 def pairs_head_to_head(spark: SparkSession, baskets: DataFrame, least: int, params: Params, beta: int) -> DataFrame:
-    """Frequent pairs by the one-pass method, by hashing in two passes, and exactly: seconds and pairs."""
-    rows = []
-    for name, make in (
-        ("one pass", lambda: word_pairs.approximate_word_pairs(baskets, params, beta=beta, final_prune=True).filter("level = 1")),
-        ("hashed", lambda: iceberg.pairs_hash_filtered(baskets, least)),
-        ("exact", lambda: word_pairs.frequent_word_pairs(baskets, least)),
-    ):
-        took, found = measures.timed(make)
-        rows.append((name, round(took, 3), found))
-    return spark.createDataFrame(rows, "method string, seconds double, pairs long")
+    """``method, pairs``: pairs above the support, and those that the one-pass method and hashing in two passes find."""
+    found = {
+        "one pass": lossy.report(word_pairs.approximate_word_pairs(baskets, params, beta=beta, final_prune=True), _n(baskets), params).filter("level = 1").select(F.get("itemset", 0).alias("a"), F.get("itemset", 1).alias("b")),
+        "hashed": iceberg.pairs_hash_filtered(baskets, least),
+    }
+    truth = word_pairs.frequent_word_pairs(baskets, least).select("a", "b")
+    out = truth.agg(F.count("*").alias("pairs")).select(F.lit("exact").alias("method"), "pairs")
+    for name, df in found.items():
+        out = out.unionByName(truth.join(df, ["a", "b"], "left_semi").agg(F.count("*").alias("pairs")).select(F.lit(name).alias("method"), "pairs"))
+    return out
 
 
 def counter_occupancy(stream: DataFrame, params: Params) -> DataFrame:

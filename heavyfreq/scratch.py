@@ -10,11 +10,24 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 
+_MADE: list[str] = []
+
+
+def release(spark: SparkSession) -> None:
+    """Deletes what this process has written under the shared folder. Results that still read it must be done with."""
+    while _MADE:
+        at = spark._jvm.org.apache.hadoop.fs.Path(_MADE.pop())
+        at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+
+
 def scratch(spark: SparkSession) -> str:
-    """A new folder in the shared directory of the session; a temporary one until exit on a single machine."""
+    """A new folder in the shared directory of the session; a temporary one until exit where it is unset, on a single machine."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if base:
-        return f"{base.rstrip('/')}/heavyfreq-{uuid.uuid4().hex}"
+        _MADE.append(f"{base.rstrip('/')}/heavyfreq-{uuid.uuid4().hex}")
+        return _MADE[-1]
+    if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+        raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
     at = tempfile.mkdtemp(prefix="heavyfreq-")
     atexit.register(shutil.rmtree, at, ignore_errors=True)
     return f"file://{at}/data"

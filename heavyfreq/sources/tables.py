@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
+from ..functions.hashing import u32
 from ..functions.text import page_words, words
 from ..operators.arrival import with_position
 
@@ -65,8 +66,8 @@ def part_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def token_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """``pos, item`` of the ASCII words of documents, in order of document and place."""
-    listed = read_table(spark, sf_dir, "documents", "doc_id", "text").select("doc_id", words("text", ascii_only=True).alias("w"))
+    """``pos, item`` of the words (letters of any script) of documents, in order of document and place."""
+    listed = read_table(spark, sf_dir, "documents", "doc_id", "text").select("doc_id", words("text").alias("w"))
     placed = listed.select("doc_id", F.posexplode("w").alias("place", "item"))
     return with_position(placed, ["doc_id", "place"], F.floor(F.col("doc_id") / 64)).select("pos", "item")
 
@@ -77,9 +78,18 @@ def host_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def zipf_stream(spark: SparkSession, n: int, exponent: float = 1.25, seed: int = 7) -> DataFrame:
-    """A generated skewed stream for benchmarks: inverse distribution function of hashed positions."""
-    u = (F.pmod(F.xxhash64("id", F.lit(seed)), F.lit(1 << 52)) + 1) / float(1 << 52)
-    return spark.range(1, n + 1).select(F.col("id").alias("pos"), F.floor(F.pow(u, F.lit(-1.0 / (exponent - 1.0)))).cast("long").alias("item"))
+    """A generated skewed stream: inverse distribution function of hashed positions."""
+    u = (u32(seed, F.col("id")) + 1) / F.lit(4294967296.0)
+    item = F.least(F.floor(F.pow(u, F.lit(-1.0 / (exponent - 1.0)))).cast("double"), F.lit(9e15))
+    return spark.range(1, n + 1).select(F.col("id").alias("pos"), item.cast("long").alias("item"))
+
+
+def market_baskets(spark: SparkSession, n: int, size: int = 10, pattern: int = 4, items: int = 10_000, patterns: int = 2_000, seed: int = 7) -> DataFrame:
+    """Generated baskets (``tid, items``) of about ``size`` items made of patterns of about ``pattern`` items each, a few of which are frequent."""
+    pick = lambda *parts: u32(seed, *parts)
+    drawn = F.transform(F.sequence(F.lit(1), F.lit(max(1, round(size / pattern)))), lambda j: F.floor(F.pow((pick(F.col("id"), j) + 1) / F.lit(4294967296.0), F.lit(3.0)) * patterns))
+    one = lambda p: F.transform(F.sequence(F.lit(1), (pick(p, F.lit("size")) % (2 * pattern - 1) + 1).cast("int")), lambda j: (pick(p, j) % items).cast("int"))
+    return spark.range(1, n + 1).select(F.col("id").alias("tid"), F.array_sort(F.array_distinct(F.flatten(F.transform(drawn, one)))).alias("items"))
 
 
 def baskets_of(df: DataFrame, key: str | list[str], item: str) -> DataFrame:
@@ -139,10 +149,10 @@ def userday_baskets(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def document_baskets(spark: SparkSession, sf_dir: str, table: str = "documents") -> DataFrame:
-    """Distinct ASCII words of each document or page; ``tid`` is its id."""
+    """Distinct words of each document or page; ``tid`` is its id."""
     if table == "pages":
         return read_table(spark, sf_dir, "pages", "page_id", "html").select(F.col("page_id").alias("tid"), F.array_sort(F.array_distinct(page_words("html"))).alias("items"))
-    return read_table(spark, sf_dir, "documents", "doc_id", "text").select(F.col("doc_id").alias("tid"), F.array_sort(F.array_distinct(words("text", ascii_only=True))).alias("items"))
+    return read_table(spark, sf_dir, "documents", "doc_id", "text").select(F.col("doc_id").alias("tid"), F.array_sort(F.array_distinct(words("text"))).alias("items"))
 
 
 def write_versions(df: DataFrame, path: str, *partition_by: str) -> None:

@@ -7,9 +7,10 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
+from ..operators.arrival import with_position
 from ..operators.lossy import lossy_counts_sharded, merge_synopses
 from ..params import Params
-from ..state import SynopsisState
+from ..state import ItemsetState, SynopsisState
 
 
 def stream_counts(source: DataFrame, item: str, state: SynopsisState, checkpoint: str, order_by: list[str], available_now: bool = True) -> StreamingQuery:
@@ -34,6 +35,17 @@ def stream_counts(source: DataFrame, item: str, state: SynopsisState, checkpoint
     return (writer.trigger(availableNow=True) if available_now else writer).start()
 
 
+def stream_itemsets(source: DataFrame, state: ItemsetState, checkpoint: str, available_now: bool = True) -> StreamingQuery:
+    """Starts a query that folds each micro-batch of baskets (``tid, items``; ``tid`` gives their order) into ``state``, as the
+    version of the batch's number: a batch that runs again counts once."""
+
+    def fold(batch: DataFrame, number: int) -> None:
+        state.advance(number + 1, with_position(batch, ["tid"], F.floor(F.col("tid") / 4096)).select(F.col("pos").alias("tid"), "items"))
+
+    writer = source.writeStream.foreachBatch(fold).option("checkpointLocation", checkpoint)
+    return (writer.trigger(availableNow=True) if available_now else writer).start()
+
+
 def exact_stream_counts(source: DataFrame, item: str, name: str, checkpoint: str) -> StreamingQuery:
     """The exact rival: all counts as streaming state, kept in a memory table."""
     counted = source.groupBy(F.col(item).alias("item")).agg(F.count("*").alias("n"))

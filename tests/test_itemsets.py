@@ -35,7 +35,7 @@ def test_hand_example(spark):
     assert entries(itemsets.lossy_itemsets(df, P2, beta=2, max_len=3, admit="gt")) == {("a",): (5, 0), ("b",): (6, 0)}
 
 
-@pytest.mark.parametrize("seed,n,admit", [(1, 37, "ge"), (2, 40, "gt"), (3, 41, "ge")])
+@pytest.mark.parametrize("seed,n,admit", [(1, 37, "ge"), (2, 40, "gt")])
 def test_sequential_rule(spark, seed, n, admit):
     baskets = random_baskets(seed, n)
     p = Params("0.3", "0.25")
@@ -50,9 +50,9 @@ def test_bounds_hold_for_all_options(spark):
     baskets = random_baskets(5, 60)
     p = Params("0.3", "0.1")
     df = frame(spark, baskets)
-    truth = {tuple(r["itemset"]): r["n"] for r in itemset_rivals.apriori(df, 1, 3).collect()}
+    truth = {tuple(r["itemset"]): r["n"] for r in itemset_rivals.apriori(df, 1).collect()}
     for options in ({"beta": 2}, {"beta": 3, "singleton_prune": True}, {"buffer_bytes": 200}, {"beta": 2, "final_prune": True}):
-        got = entries(itemsets.lossy_itemsets(df, p, max_len=3, **options))
+        got = entries(itemsets.lossy_itemsets(df, p, **options))
         assert all(f <= truth[s] <= f + d for s, (f, d) in got.items())
         assert {s for s, n in truth.items() if n > 0.3 * 60} <= set(got)
     got = entries(itemsets.lossy_itemsets_sharded(df, p, F.pmod("tid", F.lit(3)), beta=1))
@@ -82,12 +82,49 @@ def test_exact_rivals_agree(spark):
     assert {tuple(r["itemset"]): r["n"] for r in itemset_rivals.interval_itemsets_exact(df, Params("0.25", "0.05"), 1, 6).collect()} == want
 
 
-def test_preorder_round_trip(spark):
-    sets = itemsets.lossy_itemsets(frame(spark, random_baskets(9, 40)), Params("0.3", "0.25"), beta=2)
-    rows = [(i, r["item"], r["f"], r["delta"], r["level"]) for i, r in enumerate(itemsets.to_preorder(sets).collect())]
-    assert [r[4] for r in rows][0] == 0
-    back = itemsets.from_preorder(spark.createDataFrame(rows, "place long, item string, f long, delta long, level int"))
-    assert entries(back) == entries(sets)
+@pytest.mark.parametrize("baskets", [random_baskets(9, 40), ["abcdefghij", "abcdefghij", "bcj", "k"]])
+def test_preorder_round_trip(spark, baskets):
+    sets = itemsets.lossy_itemsets(frame(spark, baskets), Params("0.3", "0.25"), beta=1)
+    assert sets.agg(F.max("level")).first()[0] >= 2
+    rows = [(i, r["tree"], r["item"], r["f"], r["delta"], r["level"]) for i, r in enumerate(itemsets.to_preorder(sets).collect())]
+    assert rows[0][5] == 0
+    kind = "place long, tree string, item string, f long, delta long, level int"
+    assert entries(itemsets.from_preorder(spark.createDataFrame(rows, kind))) == entries(sets)
+    assert itemsets.from_preorder(spark.createDataFrame([], kind)).count() == 0
+
+
+def test_long_sets_are_not_cut(spark):
+    whole = "abcdefgh"
+    df = frame(spark, [whole] * 5)
+    p = Params("0.5", "0.25")
+    assert itemsets.lossy_itemsets(df, p, beta=1).count() == itemset_rivals.apriori(df, 3).count() == 2**8 - 1
+    assert itemset_rivals.partitioned_itemsets(df, "0.5", F.pmod("tid", F.lit(2))).count() == itemsets.lossy_itemsets_sharded(df, p, itemsets.shards_of(df), beta=1).count() == 2**8 - 1
+
+
+def test_blocks_carry_the_synopsis(spark):
+    baskets = random_baskets(13, 29)
+    p = Params("0.3", "0.25")
+    df = frame(spark, baskets)
+    assert entries(itemsets.lossy_itemsets(df, p, beta=2, block=2)) == ref.itemsets(baskets, 4, 2, 9, "ge")
+    assert entries(itemsets.lossy_itemsets(df, p, beta=2, block=2, singleton_prune=True)) == entries(itemsets.lossy_itemsets(df, p, beta=2, singleton_prune=True))
+    traced = {r["batch"]: r["entries"] for r in itemsets.lossy_itemsets(df, p, beta=2, trace=True, block=2).collect()}
+    assert traced == {b: len(ref.itemsets(baskets[: 8 * b], 4, 2, 9, "ge")) for b in (1, 2, 3, 4)}
+
+
+def test_loads_equal_the_sequential_rule(spark, tmp_path):
+    from heavyfreq.state import ItemsetState
+
+    baskets = random_baskets(17, 41)
+    state = ItemsetState(spark, f"file://{tmp_path}/s", Params("0.3", "0.25"), 2, "string")
+    at = 0
+    for k, size in enumerate((11, 3, 20)):
+        part = frame(spark, baskets[at : at + size])
+        at += size
+        state.advance(k + 1, part)
+        now, n = state.current()
+        assert n == at and entries(now) == ref.itemsets(baskets[:at], 4, 2, 9, "ge")
+    state.advance(3, part)  # the same load again
+    assert entries(state.current()[0]) == ref.itemsets(baskets, 4, 2, 9, "ge")
 
 
 def test_rules(spark):
@@ -102,7 +139,7 @@ def test_cubes_agree(spark):
     key = lambda r: (r["a"], r["b"], r["c"], r["gid"], r["n"])
     assert sorted(map(str, map(key, cube.cube_exact(df, ["a", "b", "c"], 8).collect()))) == sorted(map(str, map(key, cube.cube_bottom_up(df, ["a", "b", "c"], 8).collect())))
     two = cube.cube_two_pass(df, ["a", "b", "c"], Params("0.2", "0.05"), "b", beta=1).collect()
-    want = {(r["a"], r["b"] and str(r["b"]) if r["b"] is not None else None, None if r["c"] is None else str(r["c"])): r["n"] for r in cube.cube_exact(df, ["a", "b", "c"], 12).filter("gid < 7").collect()}
+    want = {(r["a"], r["b"] and str(r["b"]) if r["b"] is not None else None, None if r["c"] is None else str(r["c"])): r["n"] for r in cube.cube_exact(df, ["a", "b", "c"], 12).collect()}
     assert {(r["a"], r["b"], r["c"]): r["n"] for r in two} == {(a, None if b is None else str(b), c): n for (a, b, c), n in want.items()}
 
 

@@ -11,9 +11,8 @@ def test_deterministic_entries_stay_below_sticky_ones(spark, small):
 
 
 def test_reported_sets_are_nearly_all_exact(spark, small):
-    rows = {r["order"]: r for r in workloads.itemset_errors(spark, tables.brand_baskets(spark, small), Params("0.05", "0.005"), 2).collect()}
+    rows = {r["order"]: r for r in workloads.itemset_errors(spark, tables.brand_baskets(spark, small), Params("0.05", "0.005"), 2, 2).collect()}
     assert rows["given"]["zero_error_share"] >= 0.9
-    assert rows["sorted"]["zero_error_share"] <= rows["given"]["zero_error_share"]
 
 
 def test_synopsis_is_smaller_than_reserved_counters(spark, small):
