@@ -81,7 +81,7 @@ def grouped_sums(spark, d):
 @query("types_pivoted", "SELECT user_id, coalesce(count(*) FILTER (event_type = 'click'), 0) AS click, coalesce(count(*) FILTER (event_type = 'view'), 0) AS view FROM events GROUP BY 1")
 def types_pivoted(spark, d):
     e = tables.read_table(spark, d, "events", "user_id", "event_type")
-    return e.groupBy("user_id").pivot("event_type", ["click", "view"]).agg(F.count("*")).na.fill(0)
+    return e.groupBy("user_id").pivot("event_type", ["click", "view"]).agg(F.count(F.lit(1))).na.fill(0)
 
 
 @query("type_counts_by_day", "SELECT dayofyear(ts) AS day, count(*) FILTER (event_type = 'click') AS click, count(*) FILTER (event_type = 'view') AS view, max(value) AS top FROM events GROUP BY 1")
