@@ -1,3 +1,5 @@
+from pyspark.sql import functions as F
+
 import corpus_pipeline
 from heavyfreq.llm.shared import table
 
@@ -27,3 +29,23 @@ def test_stage_columns_and_empty_tables(spark, small):
     docs = table(spark, small, "documents")
     for _, stage in corpus_pipeline.STAGES[:-1]:
         assert stage(spark, docs.limit(0), small).columns == docs.columns
+
+
+ROWS = [
+    (1, "one two three four five six seven", "en"), (1, "one two three four five six seven", "en"), (2, "one two three four five six seven", None), (None, "one two three four five six seven", "en"),
+    (7, "alpha beta gamma delta epsilon zeta eta theta", "en"), (7, "quite another text of some ten words for this test", "en"), (9, "quite another text of some ten words for this test", "en"),
+    (3, None, "en"), (4, "", "en"), (5, "12 34", None), (6, "x" * 200_000, "en"),
+]
+
+
+def test_stages_take_odd_rows(spark, small):
+    docs = spark.createDataFrame([(*r, "kept", 1) for r in ROWS], "doc_id long, text string, lang string, spans string, n_tokens int")
+    stage = dict(corpus_pipeline.STAGES)
+    out = {k: [(r["doc_id"], (r["text"] or "")[:3]) for r in f(spark, docs, small).collect()] for k, f in stage.items() if k != "bpe"}
+    assert sorted(out["exact_dedup"], key=str) == sorted([(2, "one"), (7, "alp"), (9, "qui"), (4, ""), (5, "12 "), (6, "xxx")], key=str)
+    assert sorted(out["jaccard_join"], key=str) == sorted([(None, "one"), (7, "alp"), (7, "qui"), (3, ""), (4, ""), (5, "12 "), (6, "xxx")], key=str)
+    assert len(out["decontamination"]) == len(ROWS)
+    assert sorted(out["language_id"], key=str) == sorted([(r[0], r[1][:3]) for r in ROWS if r[1] and any(c.isalpha() for c in r[1])], key=str)
+    assert stage["language_id"](spark, docs.withColumn("lang", F.lit(None).cast("string")), small).count() == len(out["language_id"])
+    coded = stage["bpe"](spark, docs, small)
+    assert set(coded.columns) == {"doc_id", "lang", "spans", "n_tokens", "ids", "decoded"} and coded.count() == len(ROWS)
