@@ -29,6 +29,8 @@ ORDER = 5
 PER_LANG = 2000
 #: A text is rejected from so many standard deviations above the calibration mean on.
 REJECT_Z = 10.0
+#: Least deviation of a text of one word: a key or a number may stand in any text, and in a short one it weighs much.
+LEAST_SPREAD = 1.0
 #: Characters of a text depend on each other: n of them count as this many times sqrt(n) independent ones in the score.
 EVIDENCE = 5.0
 #: Scored words that a task remembers before it starts anew.
@@ -269,7 +271,7 @@ def fit(docs: DataFrame, per_lang: int = PER_LANG, order: int = ORDER) -> Models
         j = languages.index(lang)
         # squared deviation = drift^2 + spread^2 / words, by least squares; neither part is negative
         slope = max(both / own, 0.0) if own else 0.0
-        models.mean[j], models.drift[j], models.spread[j] = mean, max(np.sqrt(max(r - slope * x, 0.0)), 0.02), max(np.sqrt(slope), 0.5)
+        models.mean[j], models.drift[j], models.spread[j] = mean, max(np.sqrt(max(r - slope * x, 0.0)), 0.02), max(np.sqrt(slope), LEAST_SPREAD)
     return models
 
 
