@@ -28,8 +28,8 @@ def linked_components(entries: DataFrame, tokens: DataFrame, members: DataFrame,
 
     ``entries`` (``gid, token`` and what ``match`` needs) has a row for each
     token of each group, ``tokens`` (``gid, tokens``) an array of them in an
-    order that is the same for all groups, ``members`` (``rep, gid`` and what
-    ``plausible`` needs) what belongs to a group. ``verify`` keeps the true
+    order that is the same for all groups, ``members`` (``rep, gid, head`` and what
+    ``plausible`` needs) what belongs to a group, ``head`` being its smallest member. ``verify`` keeps the true
     links of a table of pairs (``a, b``). ``match`` is a condition on
     entries x and y that holds, at the first token they have in common, for any
     two groups with a link, ``plausible`` one on members x and y that holds for
@@ -38,11 +38,9 @@ def linked_components(entries: DataFrame, tokens: DataFrame, members: DataFrame,
     picks = F.array_distinct(F.array(*[F.min_by("gid", F.xxhash64("gid", F.lit(j))) for j in range(STARS)]))
     centre = entries.groupBy("token").agg(picks.alias("b"), F.count("*").alias("m")).filter("m > 1").select("token", F.explode("b").alias("b"))
     stars = entries.join(centre, "token").filter("gid <> b").select(F.greatest("gid", "b").alias("ga"), F.least("gid", "b").alias("gb")).distinct()
-    # a group's head is its smallest member
-    named = members.join(members.groupBy("gid").agg(F.min("rep").alias("head")), "gid")
-    x, y = named.filter("rep = head").alias("x"), named.filter("rep = head").alias("y")
+    x, y = members.filter("rep = head").alias("x"), members.filter("rep = head").alias("y")
     stars = stars.join(x, F.expr("ga = x.gid")).join(y, F.expr(f"gb = y.gid and {plausible}")).selectExpr("x.rep as a", "y.rep as b")
-    own = named.filter("rep <> head").alias("x").join(y, F.expr(f"x.gid = y.gid and {plausible}")).selectExpr("x.rep as a", "y.rep as b")
+    own = members.filter("rep <> head").alias("x").join(y, F.expr(f"x.gid = y.gid and {plausible}")).selectExpr("x.rep as a", "y.rep as b")
     stars = stars.union(own).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).filter("a <> b").distinct()
     found = written(verify(stars), "star-links")
     tied = written(components(found), "tied")
@@ -62,4 +60,5 @@ def linked_components(entries: DataFrame, tokens: DataFrame, members: DataFrame,
     sides = crossed.join(x, F.expr("ga = x.gid and ca = x.comp")).join(y, F.expr(f"gb = y.gid and cb = y.comp and {plausible}"))
     pairs = sides.selectExpr("x.rep as a", "y.rep as b").union(inner).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).filter("a <> b").distinct()
     late = written(verify(pairs), "cross-links")
-    return components(found.union(late))
+    # what is tied already needs one link a member
+    return components(tied.filter("node <> component").select(F.col("node").alias("a"), F.col("component").alias("b")).union(late))

@@ -2,14 +2,15 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from .shared import written
 
 
 def _contract(links: DataFrame, large: bool) -> DataFrame:
-    """Re-hangs links (a > b) on the smallest neighbour: of larger neighbours, or of the node and its smaller ones."""
+    """Re-hangs links (a > b) on the smallest neighbour: of larger neighbours, or of the node and its smaller ones.
+    A link gives one link at most, so repeated ones need not be taken out before the round's end."""
     both = links.select(F.col("a").alias("u"), F.col("b").alias("v"))
     if large:
         both = both.union(links.select(F.col("b").alias("u"), F.col("a").alias("v")))
@@ -19,22 +20,24 @@ def _contract(links: DataFrame, large: bool) -> DataFrame:
         out = hung.filter("v > u").select(F.col("v").alias("a"), F.col("m").alias("b"))
     else:
         out = hung.filter("v <> m").select(F.col("v").alias("a"), F.col("m").alias("b")).union(least.select(F.col("u").alias("a"), F.col("m").alias("b")))
-    return out.filter("a <> b").distinct()
+    return out.filter("a <> b")
 
 
 def components(links: DataFrame) -> DataFrame:
     """``node, component`` for every node of ``links`` (columns ``a``, ``b`` of an orderable type); the component is its smallest node.
 
     Links may repeat, point either way or at themselves; an empty table gives an
-    empty result. Each round ends in a table of the shared folder; rounds grow
-    with the logarithm of the longest chain. Only a count and a checksum reach the driver.
+    empty result. ``links`` is read more than once: give a table. Each round
+    ends in a table of the shared folder; rounds grow with the logarithm of the
+    longest chain. Only a count and a checksum, taken while a round is written,
+    reach the driver.
     """
-    now = written(links.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).filter("a <> b").distinct(), "links")
-    state = None
+    now, state = links.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).filter("a <> b"), None
     while True:
-        seen = now.agg(F.count("*"), F.sum(F.hash("a", "b").cast("decimal(20,0)"))).first()
-        if seen == state or not seen[0]:
+        seen = Observation()
+        contracted = _contract(_contract(now, True), False).distinct()
+        now = written(contracted.observe(seen, F.count("*").alias("n"), F.sum(F.hash("a", "b").cast("decimal(20,0)")).alias("total")), "links")
+        if seen.get == state or not seen.get["n"]:
             break
-        state = seen
-        now = written(_contract(_contract(now, True), False), "links")
+        state = seen.get
     return now.select(F.col("a").alias("node"), F.col("b").alias("component")).union(now.select("b", "b").distinct())

@@ -18,6 +18,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -257,12 +258,16 @@ def fit(docs: DataFrame, per_lang: int = PER_LANG, order: int = ORDER) -> Models
             split_up = split_up | (F.col("lang") == lang)
     learn = sample.filter(~(split_up & F.col("aside"))).select("text", "lang")
     counted = learn.mapInArrow(_word_counts, "lang string, word string, n long").groupBy("lang", "word").agg(F.sum("n").alias("n")).toArrow()
-    by = {lang: (g["word"].tolist(), g["n"].to_numpy()) for lang, g in counted.to_pandas().sort_values(["lang", "word"]).groupby("lang")}
-    if not by:
+    languages = sorted(counted["lang"].unique().to_pylist())
+    if not languages:
         return None
-    languages = sorted(by)
-    alphabet = len({c for ws, _ in by.values() for x in ws for c in x.lower()}) + 2
-    models = Models(languages, [fit_language(*by[x], order) for x in languages], alphabet, order)
+    fitted, letters = [], set()
+    for lang in languages:
+        own = counted.filter(pc.equal(counted["lang"], lang)).sort_by("word")
+        words = own["word"].to_pylist()
+        letters.update(*map(str.lower, words))
+        fitted.append(fit_language(words, own["n"].to_numpy(), order))
+    models = Models(languages, fitted, len(letters) + 2, order)
     shared = spark.sparkContext.broadcast(models)
     seen = sample.filter(split_up & F.col("aside")).select("text", "lang").mapInArrow(_calibrator(shared), "lang string, h double, x double")
     around = seen.join(F.broadcast(seen.groupBy("lang").agg(F.avg("h").alias("mean"))), "lang").withColumn("r", F.pow(F.col("h") - F.col("mean"), 2))

@@ -148,6 +148,8 @@ def line_classes(lines: DataFrame, k: int = THRESHOLD) -> DataFrame:
         wanted = F.broadcast(wanted)
     texts = lines.select(F.expr("xxhash64(line) & -2L").alias("gid"), "line", "n").join(wanted, "gid", "left_semi").distinct()
     texts = written(texts.select(F.unhex(F.md5("line")).alias("rep"), "gid", "line", "n"), "line-texts")
+    # a group is one line, unless hashes of two lines meet
+    members = texts.join(texts.groupBy("gid").agg(F.min("rep").alias("head")), "gid")
 
     def verify(pairs: DataFrame) -> DataFrame:
         side = lambda c: texts.select(F.col("rep").alias(c), F.col("line").alias("l" + c))
@@ -157,7 +159,7 @@ def line_classes(lines: DataFrame, k: int = THRESHOLD) -> DataFrame:
     # candidates of large families are verified where they meet
     match = F.expr(plausible(k)) & within("x.line", "y.line", k)
     tokens = entries.groupBy("gid").agg(F.array_sort(F.collect_set("token")).alias("tokens"))  # a fixed number of keys a line
-    return linked_components(entries.join(texts.select("gid", "line", "n"), "gid"), tokens, texts, verify, match, plausible(k))
+    return linked_components(entries.join(texts.select("gid", "line", "n"), "gid"), tokens, members, verify, match, plausible(k))
 
 
 def duplicate_lines(docs: DataFrame, k: int = THRESHOLD, least: int = LEAST_CHARS) -> DataFrame:

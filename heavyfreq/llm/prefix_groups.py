@@ -89,7 +89,7 @@ def similar_components(docs: DataFrame, width: int = WIDTH, num: int = NUM, den:
     # groups of one size and prefix; gid is the member that stands for it
     named = sets.select("rep", "n", "alone", "prefix", "bits", F.xxhash64("n", "prefix").alias("h"))
     heads = written(named.groupBy("h", "n", "prefix").agg(F.min("rep").alias("gid"), F.first("alone").alias("alone")), "heads")
-    members = written(named.join(heads.select("h", "n", "prefix", "gid"), ["h", "n", "prefix"]).select("rep", "gid", "n", "alone", "bits"), "members")
+    members = written(named.join(heads.select("h", "n", "prefix", "gid"), ["h", "n", "prefix"]).select("rep", "gid", F.col("gid").alias("head"), "n", "alone", "bits"), "members")
     entries = written(heads.select("gid", "n", F.posexplode("prefix").alias("pos", "token"), "alone").select("gid", "n", "token", (F.col("alone") + F.col("pos")).alias("at")), "entries")
 
     final = linked_components(entries, heads.select("gid", F.col("prefix").alias("tokens")), members, lambda pairs: _verified(pairs, sets, num, den), F.expr(_bounds(num, den)), _plausible(num, den))
