@@ -9,8 +9,7 @@ from .shared import written
 
 
 def _contract(links: DataFrame, large: bool) -> DataFrame:
-    """Re-hangs links (a > b) on the smallest neighbour: of larger neighbours, or of the node and its smaller ones.
-    A link gives one link at most, so repeated ones need not be taken out before the round's end."""
+    """Re-hangs links (a > b) on the smallest neighbour: of larger neighbours, or of the node and its smaller ones."""
     both = links.select(F.col("a").alias("u"), F.col("b").alias("v"))
     if large:
         both = both.union(links.select(F.col("b").alias("u"), F.col("a").alias("v")))
@@ -20,7 +19,7 @@ def _contract(links: DataFrame, large: bool) -> DataFrame:
         out = hung.filter("v > u").select(F.col("v").alias("a"), F.col("m").alias("b"))
     else:
         out = hung.filter("v <> m").select(F.col("v").alias("a"), F.col("m").alias("b")).union(least.select(F.col("u").alias("a"), F.col("m").alias("b")))
-    return out.filter("a <> b")
+    return out.filter("a <> b").distinct()  # else all links of a node may have become the same one
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -35,7 +34,7 @@ def components(links: DataFrame) -> DataFrame:
     now, state = links.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).filter("a <> b"), None
     while True:
         seen = Observation()
-        contracted = _contract(_contract(now, True), False).distinct()
+        contracted = _contract(_contract(now, True), False)
         now = written(contracted.observe(seen, F.count("*").alias("n"), F.sum(F.hash("a", "b").cast("decimal(20,0)")).alias("total")), "links")
         if seen.get == state or not seen.get["n"]:
             break
