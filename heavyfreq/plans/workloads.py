@@ -36,23 +36,26 @@ def sizes_over_time(spark: SparkSession, stream: DataFrame, params: Params, poin
     return trace.join(spark.createDataFrame(rows, "pos long, sticky long"), "pos").withColumnRenamed("entries", "deterministic")
 
 
-def itemset_times(spark: SparkSession, baskets: DataFrame, supports: list[str], buffers: list[int], shares: list[float], max_len: int | None = None) -> DataFrame:
-    """Seconds, sets and peak entries by support, buffer bytes and share of the stream."""
-    baskets = baskets.cache()
-    n = baskets.count()
-    rows = []
-    for share in shares:
+def itemset_times(baskets: DataFrame, settings: list[tuple[float, str, int]], max_len: int | None = None) -> DataFrame:
+    """Seconds, sets and peak entries for each share of the stream, support and buffer bytes."""
+    n, rows = baskets.count(), []
+    for share, support, size in settings:
         part = baskets.filter(F.col("tid") <= int(n * share))
-        for support in supports:
-            for size in buffers:
-                began = time.perf_counter()
-                p = Params(support)
-                found = itemsets.lossy_itemsets(part, p, buffer_bytes=size, max_len=max_len, final_prune=True).count()
-                took = time.perf_counter() - began
-                peak = itemsets.lossy_itemsets(part, p, buffer_bytes=size, max_len=max_len, final_prune=True, trace=True).agg(F.max("entries")).first()[0]
-                rows.append((share, support, size, round(took, 3), found, peak or 0, 16 * (peak or 0)))
-    baskets.unpersist()
-    return spark.createDataFrame(rows, "share double, support string, buffer long, seconds double, sets long, peak_entries long, peak_bytes long")
+        p = Params(support)
+        began = time.perf_counter()
+        found = itemsets.lossy_itemsets(part, p, buffer_bytes=size, max_len=max_len, final_prune=True).count()
+        took = time.perf_counter() - began
+        peak = itemsets.lossy_itemsets(part, p, buffer_bytes=size, max_len=max_len, final_prune=True, trace=True).agg(F.max("entries")).first()[0]
+        rows.append((share, support, size, round(took, 3), found, peak or 0, 16 * (peak or 0)))
+    return baskets.sparkSession.createDataFrame(rows, "share double, support string, buffer long, seconds double, sets long, peak_entries long, peak_bytes long")
+
+
+def pairs_by_support(baskets: DataFrame, percents: list[int]) -> DataFrame:
+    """``percent, pairs``: word pairs in at least so many of a hundred baskets; one count of the pairs above the least support serves all."""
+    n = baskets.count()
+    found = word_pairs.frequent_word_pairs(baskets, -(-min(percents) * n // 100))
+    counts = found.agg(*[F.count_if(F.col("n") * 100 >= s * n).alias(str(s)) for s in percents])
+    return counts.select(F.explode(F.array(*[F.struct(F.lit(s).alias("percent"), F.col(str(s)).alias("pairs")) for s in percents])).alias("row")).select("row.*")
 
 
 def against_candidates(spark: SparkSession, baskets: DataFrame, supports: list[str], beta: int = 5) -> DataFrame:

@@ -63,6 +63,11 @@ def windowed_counts(source: DataFrame, item: str, time: str, width: str, late: s
     return _timed(source, time).withWatermark(time, late).groupBy(window.alias("window"), F.col(item).alias("item")).agg(F.count("*").alias("n"))
 
 
+def late_rows(query: StreamingQuery) -> int:
+    """Rows that a query has dropped behind its watermark, as far as its recent progress tells."""
+    return sum(op["numRowsDroppedByWatermark"] for p in query.recentProgress for op in p["stateOperators"])
+
+
 def deduplicated(source: DataFrame, key: str, time: str, late: str) -> DataFrame:
     """Each key once within the watermark."""
     return _timed(source, time).withWatermark(time, late).dropDuplicatesWithinWatermark([key])

@@ -91,3 +91,17 @@ def test_stream_joins(spark, tmp_path, small):
     a, b = events.filter("event_type = 'click'").alias("a"), events.filter("event_type = 'view'").alias("b")
     want = a.join(b, F.expr("a.user_id = b.user_id and b.ts between a.ts and a.ts + interval 1 hour")).count()
     assert spark.table("matched").count() == want
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    at = f"file://{tmp_path}"
+    day = lambda *hours: spark.createDataFrame([(f"2024-01-02 {h:02d}:00:00", "a") for h in hours], "ts string, item string").select(F.to_timestamp("ts").alias("ts"), "item")
+    late = 0
+    for hours in ([1, 2, 10], [1, 2, 11]):
+        day(*hours).coalesce(1).write.mode("append").parquet(f"{at}/in")
+        source = tables.stream_table(spark, f"{at}/in", "ts timestamp, item string")
+        counted = landmark.windowed_counts(source, "item", "ts", "1 hour", "1 hour")
+        query = counted.writeStream.outputMode("append").format("noop").option("checkpointLocation", f"{at}/checkpoint").trigger(availableNow=True).start()
+        query.awaitTermination()
+        late += landmark.late_rows(query)
+    assert late == 2
