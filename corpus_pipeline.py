@@ -15,7 +15,7 @@ from heavyfreq.llm.content_sort import kept_rows
 from heavyfreq.llm.decontamination import contaminated_spans
 from heavyfreq.llm.prefix_groups import similar_components
 from heavyfreq.llm.queries import vocabulary
-from heavyfreq.llm.shared import mark, release, table, written
+from heavyfreq.llm.shared import mark, release, shuffled, table, written
 from heavyfreq.llm.word_bpe import encode_texts
 
 
@@ -53,9 +53,9 @@ def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     row = F.xxhash64(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.coalesce(F.col("text").cast("string"), F.lit("")))
     found = similar_components(docs.select(row.alias("doc_id"), "text"))
     named = docs.groupBy(row.alias("_node")).agg(F.min(F.coalesce(F.col("doc_id").cast("long"), F.lit(-(2**63)))).alias("_id"))
-    groups = found.select(F.col("doc_id").alias("_node"), F.col("component_id").alias("_group")).join(named, "_node")
+    groups = found.select(F.col("doc_id").alias("_node"), F.col("component_id").alias("_group")).join(shuffled(named), "_node")
     first = groups.groupBy("_group").agg(F.min(F.struct(F.col("_id").alias("i"), F.col("_node").alias("n"))).alias("first"))
-    return docs.withColumn("_stay", row).join(first.select(F.col("first.n").alias("_stay")), "_stay", "left_semi").drop("_stay").select(*[F.col(f"`{c}`") for c in docs.columns])
+    return docs.withColumn("_stay", row).join(shuffled(first.select(F.col("first.n").alias("_stay"))), "_stay", "left_semi").drop("_stay").select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

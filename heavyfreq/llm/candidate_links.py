@@ -17,7 +17,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .components import components
-from .shared import written
+from .shared import shuffled, written
 
 #: Groups of each token that all its other groups are compared with at first.
 STARS = 4
@@ -37,27 +37,27 @@ def linked_components(entries: DataFrame, tokens: DataFrame, members: DataFrame,
     """
     picks = F.array_distinct(F.array(*[F.min_by("gid", F.xxhash64("gid", F.lit(j))) for j in range(STARS)]))
     centre = entries.groupBy("token").agg(picks.alias("b"), F.count("*").alias("m")).filter("m > 1").select("token", F.explode("b").alias("b"))
-    stars = entries.join(centre, "token").filter("gid <> b").select(F.greatest("gid", "b").alias("ga"), F.least("gid", "b").alias("gb")).distinct()
+    stars = entries.join(shuffled(centre), "token").filter("gid <> b").select(F.greatest("gid", "b").alias("ga"), F.least("gid", "b").alias("gb")).distinct()
     x, y = members.filter("rep = head").alias("x"), members.filter("rep = head").alias("y")
-    stars = stars.join(x, F.expr("ga = x.gid")).join(y, F.expr(f"gb = y.gid and {plausible}")).selectExpr("x.rep as a", "y.rep as b")
-    own = members.filter("rep <> head").alias("x").join(y, F.expr(f"x.gid = y.gid and {plausible}")).selectExpr("x.rep as a", "y.rep as b")
+    stars = stars.join(shuffled(x), F.expr("ga = x.gid")).join(shuffled(y), F.expr(f"gb = y.gid and {plausible}")).selectExpr("x.rep as a", "y.rep as b")
+    own = members.filter("rep <> head").alias("x").join(shuffled(y), F.expr(f"x.gid = y.gid and {plausible}")).selectExpr("x.rep as a", "y.rep as b")
     stars = stars.union(own).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).filter("a <> b").distinct()
     found = written(verify(stars), "star-links")
     tied = written(components(found), "tied")
 
-    at = written(members.join(tied, members["rep"] == tied["node"], "left").select(*[F.col(c) for c in members.columns], F.coalesce("component", "rep").alias("comp")), "placed")
+    at = written(members.join(shuffled(tied), members["rep"] == tied["node"], "left").select(*[F.col(c) for c in members.columns], F.coalesce("component", "rep").alias("comp")), "placed")
     cells = at.groupBy("gid", "comp").agg(F.count("*").alias("size"))
-    spread = written(entries.join(cells.select("gid", "comp"), "gid"), "spread")
+    spread = written(entries.join(shuffled(cells.select("gid", "comp")), "gid"), "spread")
     main = spread.groupBy("token", "comp").count().groupBy("token").agg(F.max_by("comp", "count").alias("main"), F.count("*").alias("comps")).filter("comps > 1")
-    mixed = spread.join(main.select("token", "main"), "token")
-    mixed = written(mixed.join(tokens, "gid"), "mixed")
+    mixed = spread.join(shuffled(main.select("token", "main")), "token")
+    mixed = written(mixed.join(shuffled(tokens), "gid"), "mixed")
     # every pair of components at a token has a side outside the token's largest component: that side looks for partners
     once = "(y.comp = y.main or (x.gid, x.comp) < (y.gid, y.comp)) and element_at(array_intersect(x.tokens, y.tokens), 1) = x.token"
-    crossed = mixed.filter("comp <> main").alias("x").join(mixed.alias("y"), F.expr(f"x.token = y.token and x.comp <> y.comp and {once}") & match)
+    crossed = mixed.filter("comp <> main").alias("x").join(shuffled(mixed.alias("y")), F.expr(f"x.token = y.token and x.comp <> y.comp and {once}") & match)
     crossed = crossed.selectExpr("x.gid as ga", "x.comp as ca", "y.gid as gb", "y.comp as cb")
     x, y = at.alias("x"), at.alias("y")
-    inner = x.join(y, F.expr(f"x.gid = y.gid and x.comp < y.comp and {plausible}")).selectExpr("x.rep as a", "y.rep as b")
-    sides = crossed.join(x, F.expr("ga = x.gid and ca = x.comp")).join(y, F.expr(f"gb = y.gid and cb = y.comp and {plausible}"))
+    inner = x.join(shuffled(y), F.expr(f"x.gid = y.gid and x.comp < y.comp and {plausible}")).selectExpr("x.rep as a", "y.rep as b")
+    sides = crossed.join(shuffled(x), F.expr("ga = x.gid and ca = x.comp")).join(shuffled(y), F.expr(f"gb = y.gid and cb = y.comp and {plausible}"))
     pairs = sides.selectExpr("x.rep as a", "y.rep as b").union(inner).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).filter("a <> b").distinct()
     late = written(verify(pairs), "cross-links")
     # what is tied already needs one link a member

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
-from .shared import written
+from .shared import shuffled, written
 
 
 def _contract(links: DataFrame, large: bool) -> DataFrame:
@@ -14,7 +14,7 @@ def _contract(links: DataFrame, large: bool) -> DataFrame:
     if large:
         both = both.union(links.select(F.col("b").alias("u"), F.col("a").alias("v")))
     least = both.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"))
-    hung = both.join(least, "u")
+    hung = both.join(shuffled(least), "u")
     if large:
         out = hung.filter("v > u").select(F.col("v").alias("a"), F.col("m").alias("b"))
     else:

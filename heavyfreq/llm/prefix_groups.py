@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .candidate_links import linked_components
-from .shared import parts, small_batches, written
+from .shared import parts, shuffled, small_batches, written
 from .shingle_frequency import CELLS, ordered_sets
 
 WIDTH, NUM, DEN = 5, 80, 100
@@ -46,7 +46,7 @@ def _overlap(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def _verified(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
     """Pairs (a, b) of set ids whose whole sets are similar enough."""
     side = lambda k: sets.select(F.col("rep").alias(k), F.col("n").alias("n" + k), F.col("body").alias("x" + k))
-    both = pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "na", "nb", "xa", "xb")
+    both = pairs.join(shuffled(side("a")), "a").join(shuffled(side("b")), "b").select("a", "b", "na", "nb", "xa", "xb")
     counted = both.mapInArrow(_overlap, "a long, b long, shared long, united long")
     return counted.filter(F.col("shared") * den >= F.col("united") * num).select("a", "b")
 
@@ -89,13 +89,13 @@ def similar_components(docs: DataFrame, width: int = WIDTH, num: int = NUM, den:
     # groups of one size and prefix; gid is the member that stands for it
     named = sets.select("rep", "n", "alone", "prefix", "bits", F.xxhash64("n", "prefix").alias("h"))
     heads = written(named.groupBy("h", "n", "prefix").agg(F.min("rep").alias("gid"), F.first("alone").alias("alone")), "heads")
-    members = written(named.join(heads.select("h", "n", "prefix", "gid"), ["h", "n", "prefix"]).select("rep", "gid", F.col("gid").alias("head"), "n", "alone", "bits"), "members")
+    members = written(named.join(shuffled(heads.select("h", "n", "prefix", "gid")), ["h", "n", "prefix"]).select("rep", "gid", F.col("gid").alias("head"), "n", "alone", "bits"), "members")
     entries = written(heads.select("gid", "n", F.posexplode("prefix").alias("pos", "token"), "alone").select("gid", "n", "token", (F.col("alone") + F.col("pos")).alias("at")), "entries")
 
     final = linked_components(entries, heads.select("gid", F.col("prefix").alias("tokens")), members, lambda pairs: _verified(pairs, sets, num, den), F.expr(_bounds(num, den)), _plausible(num, den))
 
     classes = rows.filter("n > 0").groupBy("sig").agg(F.min("doc_id").alias("rep"))
-    classes = classes.join(final, classes["rep"] == final["node"], "left").select("sig", F.coalesce("component", "rep").alias("comp"))
-    out = rows.select("doc_id", "n", F.when(F.col("n") > 0, F.col("sig")).alias("sig")).join(classes, "sig", "left")
+    classes = classes.join(shuffled(final), classes["rep"] == final["node"], "left").select("sig", F.coalesce("component", "rep").alias("comp"))
+    out = rows.select("doc_id", "n", F.when(F.col("n") > 0, F.col("sig")).alias("sig")).join(shuffled(classes), "sig", "left")
     shown = lambda c: F.when(c != F.lit(_NO_ID), c)
     return out.select(shown(F.col("doc_id")).alias("doc_id"), F.col("n").cast("long").alias("n_shingles"), shown(F.coalesce("comp", "doc_id")).alias("component_id"))

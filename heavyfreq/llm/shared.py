@@ -64,6 +64,12 @@ def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFra
     return df.select(*columns) if columns else df
 
 
+def shuffled(df: DataFrame) -> DataFrame:
+    """``df`` as a side of a join that is sorted and merged even where it turns out small. Adaptive execution would
+    otherwise collect each such side, after its shuffle, to the driver, which hashes and keeps it until it collects its garbage."""
+    return df.hint("merge")
+
+
 def parts(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 

@@ -49,3 +49,15 @@ def test_stages_take_odd_rows(spark, small):
     assert stage["language_id"](spark, docs.withColumn("lang", F.lit(None).cast("string")), small).count() == len(out["language_id"])
     coded = stage["bpe"](spark, docs, small)
     assert set(coded.columns) == {"doc_id", "lang", "spans", "n_tokens", "ids", "decoded"} and coded.count() == len(ROWS)
+
+
+def test_near_copies_leave_no_side_of_a_join_on_the_driver(spark):
+    docs = spark.createDataFrame([(i, " ".join(f"w{i // 3}x{k}" for k in range(40)) + f" end{i % 3}") for i in range(30)], "doc_id long, text string")
+    bus, plans = spark.sparkContext._jsc.sc().listenerBus(), spark._jsparkSession.sharedState().statusStore()
+    bus.waitUntilEmpty(30_000)
+    last = plans.executionsList().apply(plans.executionsList().size() - 1).executionId() if plans.executionsCount() else -1
+    assert sorted(r["doc_id"] for r in corpus_pipeline.near_dedup(spark, docs, "").collect()) == list(range(0, 30, 3))
+    bus.waitUntilEmpty(30_000)
+    found = plans.executionsList()
+    ran = [x.physicalPlanDescription() for x in (found.apply(i) for i in range(found.size())) if x.executionId() > last]
+    assert len(ran) > 10 and any("SortMergeJoin" in x for x in ran) and not any("BroadcastExchange" in x.split("== Initial Plan ==")[0] for x in ran)
