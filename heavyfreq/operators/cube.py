@@ -58,14 +58,18 @@ def cube_approx(df: DataFrame, dims: list[str], params: Params, beta: int = 5) -
 def cube_two_pass(df: DataFrame, dims: list[str], params: Params, total: str, beta: int = 5) -> DataFrame:
     """Approximate cells first, then exact counts and sums of those only: ``dims`` as text, ``gid, n, total``."""
     cells = settled(cube_approx(df, dims, params, beta).select(*dims, "gid"))
-    text = df.select(*[F.col(d).cast("string").alias(d) for d in dims], F.col(total).alias("_v"))
+    finest = [F.count("*").alias("_n"), F.sum(total).alias("_v")]
+    # rows are read once; all coarser cells are sums of the finest ones
+    text = settled(df.groupBy(*[F.col(d).cast("string").alias(d) for d in dims]).agg(*finest))
+    kind = text.schema["_v"].dataType
+    sums = [F.coalesce(F.sum("_n"), F.lit(0)).alias("n"), F.sum("_v").cast(kind).alias("total")]
     nothing = [F.lit(None).cast("string").alias(d) for d in dims]
-    parts = [text.agg(F.count("*").alias("n"), F.sum("_v").alias("total")).filter("n > 0").select(*nothing, F.lit((1 << len(dims)) - 1).cast("long").alias("gid"), "n", "total")]
+    parts = [text.agg(*sums).filter("n > 0").select(*nothing, F.lit((1 << len(dims)) - 1).cast("long").alias("gid"), "n", "total")]
     for size in range(1, len(dims) + 1):
         for kept in choose(dims, size):
             gid = sum(1 << (len(dims) - 1 - i) for i, d in enumerate(dims) if d not in kept)
             wanted = cells.filter(F.col("gid") == gid).select(*kept)
-            hit = text.join(wanted, list(kept), "left_semi").groupBy(*kept).agg(F.count("*").alias("n"), F.sum("_v").alias("total"))
+            hit = text.join(wanted, list(kept), "left_semi").groupBy(*kept).agg(*sums)
             parts.append(hit.select(*[F.col(d) if d in kept else F.lit(None).cast("string").alias(d) for d in dims], F.lit(gid).cast("long").alias("gid"), "n", "total"))
     out = parts[0]
     for p in parts[1:]:
