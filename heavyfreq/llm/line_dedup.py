@@ -14,15 +14,16 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .candidate_links import linked_components
-from .shared import parts, written
+from .shared import parts, shuffled, written
 
 THRESHOLD = 2
 #: Shorter lines are duplicates of equal lines only; blank ones never are.
 LEAST_CHARS = 20
 #: Lines whose texts are fetched by sending their ids to all tasks (8 bytes each); more of them are fetched by a shuffle.
 SENT_IDS = 2_000_000
-#: Parts of a line that the check before the distance looks for.
+#: Parts of a line that the check before the distance looks for, and those that it looks for first: a third of a line holds one of them at most.
 BLOCKS = 8
+FIRST_BLOCKS = (0, 2, 5, 7)
 _NO_ID = -(2**63)
 
 
@@ -32,11 +33,15 @@ def segment_keys(lines: DataFrame, k: int) -> DataFrame:
     The places of all segments and probes are rows of a constant table that each
     line is joined to on the spot, so that one short piece of code makes all keys.
     Of a line of ``size`` characters the last ``size % (k+1)`` segments are one longer.
+    A probe of the line's own length that is not moved is its index key. Of two lines of one length
+    within two edits either agree in an unmoved segment, or lie a deletion before and an insertion
+    behind the middle segment: one of them then finds the other's a place to its right, so no line looks to its left.
     """
     specs = [(i, 0, 0, 1) for i in range(k + 1)]
     for shorter in range(k + 1):
         for i in range(k + 1):
-            specs += [(i, shorter, move, 0) for move in range(max(-i, shorter - (k - i)), min(i, shorter + (k - i)) + 1)]
+            moves = range(max(-i, shorter - (k - i)), min(i, shorter + (k - i)) + 1)
+            specs += [(i, shorter, move, 0) for move in moves if shorter or move > 0 or (move < 0 and k > 2)]
     table = F.array(*[F.struct(*[F.lit(v).alias(c) for v, c in zip(x, ("i", "shorter", "move", "indexed"), strict=True)]) for x in specs])
     # bytes are cut faster than characters, and are the same in lines of ASCII only
     bare = F.when(F.octet_length("line") == F.col("n"), F.col("line").cast("binary"))
@@ -88,8 +93,9 @@ def plausible(k: int) -> str:
     k stand in y, moved by k places at most. (An edit spoils one block; the others move by the edits before them.)"""
     start, stop = f"cast(x.n * j div {BLOCKS} as int)", f"cast(x.n * (j + 1) div {BLOCKS} as int)"
     window = f"substring(y.line, greatest({start} - {k}, 0) + 1, {stop} + {k} - greatest({start} - {k}, 0))"
-    held = f"filter(sequence(0, {BLOCKS - 1}), j -> instr({window}, substring(x.line, {start} + 1, {stop} - {start})) > 0)"
-    return f"abs(x.n - y.n) <= {k} and size({held}) >= {BLOCKS - k}"
+    held = lambda blocks: f"size(filter(array({', '.join(map(str, blocks))}), j -> instr({window}, substring(x.line, {start} + 1, {stop} - {start})) > 0)) >= {len(blocks) - k}"
+    # most lines that share a segment only fail at the first half
+    return f"abs(x.n - y.n) <= {k} and {held(FIRST_BLOCKS)} and {held(range(BLOCKS))}"
 
 
 def _let(value: Column, then) -> Column:
@@ -149,17 +155,17 @@ def line_classes(lines: DataFrame, k: int = THRESHOLD) -> DataFrame:
     texts = lines.select(F.expr("xxhash64(line) & -2L").alias("gid"), "line", "n").join(wanted, "gid", "left_semi").distinct()
     texts = written(texts.select(F.unhex(F.md5("line")).alias("rep"), "gid", "line", "n"), "line-texts")
     # a group is one line, unless hashes of two lines meet
-    members = texts.join(texts.groupBy("gid").agg(F.min("rep").alias("head")), "gid")
+    members = texts.join(shuffled(texts.groupBy("gid").agg(F.min("rep").alias("head"))), "gid")
 
     def verify(pairs: DataFrame) -> DataFrame:
         side = lambda c: texts.select(F.col("rep").alias(c), F.col("line").alias("l" + c))
-        both = pairs.join(side("a"), "a").join(side("b"), "b")
+        both = pairs.join(shuffled(side("a")), "a").join(shuffled(side("b")), "b")
         return both.filter(within("la", "lb", k)).select("a", "b")
 
     # candidates of large families are verified where they meet
     match = F.expr(plausible(k)) & within("x.line", "y.line", k)
     tokens = entries.groupBy("gid").agg(F.array_sort(F.collect_set("token")).alias("tokens"))  # a fixed number of keys a line
-    return linked_components(entries.join(texts.select("gid", "line", "n"), "gid"), tokens, members, verify, match, plausible(k))
+    return linked_components(entries.join(shuffled(texts.select("gid", "line", "n")), "gid"), tokens, members, verify, match, plausible(k))
 
 
 def duplicate_lines(docs: DataFrame, k: int = THRESHOLD, least: int = LEAST_CHARS) -> DataFrame:
@@ -180,9 +186,9 @@ def duplicate_lines(docs: DataFrame, k: int = THRESHOLD, least: int = LEAST_CHAR
     at = lines_of(docs, 1).select("doc_id", "line_no", F.unhex(F.md5("line")).alias("id"), place.alias("place"))
     # copies of a line are added up before they meet, so that a line of a third of all rows is one row a task
     each = at.groupBy("id").agg(F.min("place").alias("lo"), F.count("*").alias("m"))
-    each = each.join(classes, each["id"] == classes["node"], "left").select("id", "lo", "m", F.coalesce("component", "id").alias("class"))
+    each = each.join(shuffled(classes), each["id"] == classes["node"], "left").select("id", "lo", "m", F.coalesce("component", "id").alias("class"))
     first = each.groupBy("class").agg(F.min("lo").alias("first"), F.sum("m").alias("all")).filter("all > 1").select("class", "first")
-    again = written(each.join(first, "class").select("id", "m", "first"), "line-classes")
+    again = written(each.join(shuffled(first), "class").select("id", "m", "first"), "line-classes")
     # rows of the most frequent lines are dealt over several tasks; as many lines as this are in the list at most
     spark = docs.sparkSession
     share = 4 * parts(spark)
@@ -193,7 +199,7 @@ def duplicate_lines(docs: DataFrame, k: int = THRESHOLD, least: int = LEAST_CHAR
     rows = at.join(mark, F.col("id") == F.col("hot"), "left").select("doc_id", "line_no", "id", "place", dealt.alias("deal"))
     each_deal = F.when(F.col("hot").isNotNull(), F.sequence(F.lit(0), F.lit(share - 1))).otherwise(F.array(F.lit(0)))
     firsts = again.join(mark, F.col("id") == F.col("hot"), "left").select("id", "first", F.explode(each_deal).alias("deal"))
-    return rows.join(firsts, ["id", "deal"]).filter("place > first").select("doc_id", "line_no")
+    return rows.join(shuffled(firsts), ["id", "deal"]).filter("place > first").select("doc_id", "line_no")
 
 
 def line_report(docs: DataFrame, k: int = THRESHOLD) -> DataFrame:
@@ -201,7 +207,7 @@ def line_report(docs: DataFrame, k: int = THRESHOLD) -> DataFrame:
     light = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(_NO_ID)).alias("doc_id"), F.size(F.split(F.coalesce(F.col("text").cast("string"), F.lit("")), "\n")).cast("long").alias("n"))
     counted = light.groupBy("doc_id").agg(F.sum("n").alias("n_lines"))
     gone = duplicate_lines(docs, k).groupBy("doc_id").agg(F.array_sort(F.collect_set("line_no")).alias("gone"))
-    out = counted.join(gone, "doc_id", "left").withColumn("gone", F.coalesce("gone", F.array().cast("array<int>")))
+    out = counted.join(shuffled(gone), "doc_id", "left").withColumn("gone", F.coalesce("gone", F.array().cast("array<int>")))
     return out.select(
         F.when(F.col("doc_id") != F.lit(_NO_ID), F.col("doc_id")).alias("doc_id"), "n_lines", F.size("gone").cast("long").alias("n_dropped"), F.array_join(F.transform("gone", lambda x: x.cast("string")), ",").alias("dropped")
     )

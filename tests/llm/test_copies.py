@@ -112,3 +112,33 @@ def test_banded_distance(spark):
         df = spark.createDataFrame([p for p in pairs if abs(len(p[0]) - len(p[1])) <= k], "a string, b string")
         for row in df.select("a", "b", banded_distance(F.col("a"), F.col("b"), k).alias("d"), F.levenshtein("a", "b").alias("w")).collect():
             assert (row["d"] if row["w"] <= k else row["d"] > k) == (row["w"] if row["w"] <= k else True), row
+
+
+def test_segment_keys_are_few_and_lose_no_pair(spark):
+    import random
+
+    from heavyfreq.llm.line_dedup import segment_keys
+
+    draw, lines = random.Random(5), []
+    for n in (20, 21, 22, 23, 40):
+        for _ in range(12):
+            line = [draw.choice("ab") for _ in range(n)]
+            lines.append("".join(line))
+            for _ in range(6):
+                near = list(line)
+                if draw.random() < 0.7:
+                    near.pop(draw.randrange(n))
+                    near.insert(draw.randrange(n), draw.choice("cd"))
+                else:
+                    near[draw.randrange(n)], near[draw.randrange(n)] = "e", "f"
+                lines.append("".join(near))
+    df = spark.createDataFrame([(x, len(x)) for x in dict.fromkeys(lines)], "line string, n int")
+    keys = segment_keys(df, 2)
+    assert keys.count() == 11 * df.count() and keys.select("token", "gid", "indexed").distinct().count() == keys.count()
+    by_line = {}
+    for r in keys.join(df.selectExpr("xxhash64(line) as gid", "line"), "gid").collect():
+        by_line.setdefault(r["line"], {})[r["token"]] = by_line.get(r["line"], {}).get(r["token"], 0) | r["indexed"]
+    for x in by_line:
+        for y in by_line:
+            if x < y and len(x) == len(y) and h.near(x, y, 2):
+                assert any(by_line[x][t] | by_line[y][t] for t in by_line[x].keys() & by_line[y].keys()), (x, y)
