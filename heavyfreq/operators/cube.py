@@ -13,9 +13,13 @@ from .itemsets import lossy_itemsets
 
 
 def cube_exact(df: DataFrame, dims: list[str], least: int, total: str | None = None) -> DataFrame:
-    """``dims`` (null where rolled up), ``gid, n`` and, if asked, ``total``."""
-    aggs = [F.grouping_id().alias("gid"), F.count("*").alias("n")] + ([F.sum(total).alias("total")] if total else [])
-    return df.cube(*dims).agg(*aggs).filter(F.col("n") >= least)
+    """``dims`` (null where rolled up), ``gid, n`` and, if asked, ``total``.
+
+    Rows are added up to the finest cells first, so that only those are taken to all groupings.
+    """
+    finest = df.groupBy(*dims).agg(F.count("*").alias("_n"), *([F.sum(total).alias("_v")] if total else []))
+    aggs = [F.grouping_id().alias("gid"), F.sum("_n").alias("n")] + ([F.sum("_v").cast(finest.schema["_v"].dataType).alias("total")] if total else [])
+    return finest.cube(*dims).agg(*aggs).filter(F.col("n") >= least)
 
 
 def _begins(mark: str):
