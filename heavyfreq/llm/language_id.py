@@ -14,6 +14,7 @@ language), about a quarter of which is set aside for calibration.
 
 from __future__ import annotations
 
+import pickle
 from collections.abc import Iterator
 
 import numpy as np
@@ -215,6 +216,21 @@ def _word_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([pa.array([names[i] for i in (found // max(1, len(head))).tolist()], pa.string()), pa.array(cells, pa.string()), pa.array(n, pa.int64())], ["lang", "word", "n"])
 
 
+def _learner(order: int):
+    def run(counted: pa.Table) -> pa.Table:
+        languages = sorted(counted["lang"].unique().to_pylist())
+        fitted, letters = [], set()
+        for lang in languages:
+            own = counted.filter(pc.equal(counted["lang"], lang)).sort_by("word")
+            words = own["word"].to_pylist()
+            letters.update(*map(str.lower, words))
+            fitted.append(fit_language(words, own["n"].to_numpy(), order))
+        models = Models(languages, fitted, len(letters) + 2, order)
+        return pa.table({"models": pa.array([pickle.dumps(models)], pa.binary())})
+
+    return run
+
+
 def _calibrator(shared):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         models = shared.value
@@ -257,17 +273,13 @@ def fit(docs: DataFrame, per_lang: int = PER_LANG, order: int = ORDER) -> Models
         if a and b:
             split_up = split_up | (F.col("lang") == lang)
     learn = sample.filter(~(split_up & F.col("aside"))).select("text", "lang")
-    counted = learn.mapInArrow(_word_counts, "lang string, word string, n long").groupBy("lang", "word").agg(F.sum("n").alias("n")).toArrow()
-    languages = sorted(counted["lang"].unique().to_pylist())
-    if not languages:
+    counted = learn.mapInArrow(_word_counts, "lang string, word string, n long").groupBy("lang", "word").agg(F.sum("n").alias("n"))
+    # the sample is bounded: one task learns from it, and the driver gets no words
+    built = counted.groupBy(F.lit(0).alias("all")).applyInArrow(_learner(order), "models binary").collect()
+    if not built:
         return None
-    fitted, letters = [], set()
-    for lang in languages:
-        own = counted.filter(pc.equal(counted["lang"], lang)).sort_by("word")
-        words = own["word"].to_pylist()
-        letters.update(*map(str.lower, words))
-        fitted.append(fit_language(words, own["n"].to_numpy(), order))
-    models = Models(languages, fitted, len(letters) + 2, order)
+    models = pickle.loads(built[0][0])
+    languages = models.languages
     shared = spark.sparkContext.broadcast(models)
     seen = sample.filter(split_up & F.col("aside")).select("text", "lang").mapInArrow(_calibrator(shared), "lang string, h double, x double")
     around = seen.join(F.broadcast(seen.groupBy("lang").agg(F.avg("h").alias("mean"))), "lang").withColumn("r", F.pow(F.col("h") - F.col("mean"), 2))

@@ -198,6 +198,20 @@ def test_rare_languages_are_not_rejected_unmeasured(spark):
     assert not any(got[i]["rejected"] for i in range(200))
 
 
+def test_language_models_are_not_learned_by_the_driver(spark, monkeypatch):
+    import os
+
+    driver, learn = os.getpid(), language_id.fit_language
+
+    def elsewhere(*a):
+        assert os.getpid() != driver
+        return learn(*a)
+
+    monkeypatch.setattr(language_id, "fit_language", elsewhere)
+    models = language_id.fit(spark.createDataFrame(labelled(), "doc_id long, text string, lang string"))
+    assert models.languages and len(models.grams) == len(models.share) == len(models.passed) > 0
+
+
 def test_language_id_without_labels(spark):
     rows = spark.createDataFrame([(1, "abc", None), (2, None, None)], "doc_id long, text string, lang string")
     assert {r["lang_pred"] for r in language_id.language_report(rows).collect()} == {"und"}
